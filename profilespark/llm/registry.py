@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from profilespark.llm import exact_dedup, mixing, simhash
+from profilespark.llm import bpe, exact_dedup, mixing, simhash, toxicity
 
 QUERIES = {
     "op1_simhash": simhash.op1_simhash,
     "op2_mix": mixing.op2_mix,
+    "op3_bpe": bpe.op3_bpe,
+    "op7_toxicity": toxicity.op7_toxicity,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
 }
 
