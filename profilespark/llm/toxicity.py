@@ -26,6 +26,8 @@ NEIGHBOURS = 15
 BLOCK = 32
 FOLDS = 3
 THRESHOLD = 0.3
+#: What the calibration sees of a text without telling terms.
+NOTHING = np.array([1.0, 0.0, 0.0, 0.0])
 WORDS = re.compile(r"[^\W\d_]+")
 LONG_TEXT = 1 << 20
 
@@ -77,15 +79,15 @@ class Model:
     starts: np.ndarray
     peaks: np.ndarray
     prior: float
-    slope: np.ndarray = field(default_factory=lambda: np.zeros(3))
+    slope: np.ndarray = field(default_factory=lambda: np.zeros(4))
     cache: dict = field(default_factory=dict)
 
-    def vector(self, counts: dict[int, int]) -> tuple[np.ndarray, np.ndarray, float]:
-        """Term ids, unit weights and the length before scaling."""
+    def vector(self, counts: dict[int, int]) -> tuple[np.ndarray, np.ndarray, float, int]:
+        """Term ids, unit weights, the length before scaling and the number of telling words."""
         ids = np.fromiter(counts, np.int64, len(counts))
         w = self.weight[ids] * (1 + np.log(np.fromiter(counts.values(), float, len(counts))))
         norm = float(np.sqrt(w @ w))
-        return ids, w / norm if norm else w, norm
+        return ids, w / norm if norm else w, norm, sum(counts.values())
 
     def nearest(self, ids: np.ndarray, w: np.ndarray, k: int = NEIGHBOURS) -> list[tuple[float, int]]:
         """The k largest cosines (value, example), ties to the smaller example: blocks by falling bound, until none can enter."""
@@ -101,14 +103,13 @@ class Model:
             best = sorted(best + [(-v, b * BLOCK + j) for j, v in enumerate(score) if v > 0])[:k]
         return [(-v, int(j)) for v, j in best]
 
-    def inputs(self, ids: np.ndarray, w: np.ndarray, norm: float) -> np.ndarray:
+    def inputs(self, near: list[tuple[float, int]], norm: float, total: int) -> np.ndarray:
         """What the calibration sees: the neighbours' weighted vote, and how much evidence the text holds."""
-        near = self.nearest(ids, w) if len(ids) else []
         sim = np.array([v for v, _ in near])
         rows = [j for _, j in near]
         share = sim**2 * self.mass[rows] if rows else np.zeros(0)
         vote = (float(share @ self.label[rows]) + 0.05 * self.prior) / (float(share.sum()) + 0.05) if rows else 0.0
-        return np.array([1.0, vote, vote * np.log1p(norm)])
+        return np.array([1.0, vote, vote * np.log1p(norm), vote * np.log1p(total)])
 
     def score(self, x: np.ndarray) -> float:
         return float(1 / (1 + np.exp(-np.clip(x @ self.slope, -30, 30))))
@@ -117,9 +118,10 @@ class Model:
         """The calibrated score, and the evidence: the nearest examples as (cosine, doc_id)."""
         counts = self.counts(text)
         if not counts:
-            return self.score(np.array([1.0, 0.0, 0.0])), []
-        ids, w, norm = self.vector(counts)
-        return self.score(self.inputs(ids, w, norm)), [(v, int(self.examples[j])) for v, j in self.nearest(ids, w)]
+            return self.score(NOTHING), []
+        ids, w, norm, total = self.vector(counts)
+        near = self.nearest(ids, w)
+        return self.score(self.inputs(near, norm, total)), [(v, int(self.examples[j])) for v, j in near]
 
     def counts(self, text: str) -> dict[int, int]:
         cache, out = self.cache, {}
@@ -182,7 +184,7 @@ def build(names: list[str], pos: np.ndarray, neg: np.ndarray, n1: int, n0: int,
 
 def calibrate(xs: np.ndarray, ys: np.ndarray, ws: np.ndarray) -> np.ndarray:
     """Logistic regression by Newton steps, lightly held to zero."""
-    beta, ridge = np.zeros(xs.shape[1]), np.diag([1e-3, 1e-2, 1e-2])
+    beta, ridge = np.zeros(xs.shape[1]), np.diag([1e-3, 1e-2, 1e-2, 1e-2])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(xs @ beta, -30, 30)))
         grad = xs.T @ (ws * (ys - p)) - ridge @ beta
@@ -256,13 +258,14 @@ def fit(docs: DataFrame, labels: DataFrame, per_label: int = EXAMPLES_PER_LABEL)
         for _, y, f, c in rows:
             if f == held:
                 own = {part.terms[names[i]]: k for i, k in c.items() if names[i] in part.terms}
-                xs.append(part.inputs(*part.vector(own)) if own else np.array([1.0, 0.0, 0.0]))
+                ids, w, norm, total = part.vector(own)
+                xs.append(part.inputs(part.nearest(ids, w), norm, total) if own else NOTHING)
                 ys.append(y)
                 ws.append(1 / rates[y])
     if taken[0] and taken[1]:
         final.slope = calibrate(np.array(xs), np.array(ys, float), np.array(ws))
     else:
-        final.slope = np.array([-30.0 if not taken[1] else 30.0, 0.0, 0.0])
+        final.slope = NOTHING * (-30.0 if not taken[1] else 30.0)
     return final
 
 
