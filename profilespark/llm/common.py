@@ -48,6 +48,11 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def packed(docs: DataFrame) -> DataFrame:
+    """Each row of docs as one struct ``row``, so that working columns cannot clash with its own; undo with select("row.*")."""
+    return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-case A-Z only. Pure ASCII texts take the built-in's fast path, which is the same there."""
     return F.when(F.octet_length(c) == F.char_length(c), F.lower(c)).otherwise(

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import ascii_lower, scratch, small, table
+from profilespark.llm.common import ascii_lower, packed, scratch, small, table
 
 
 class DigestIndex:
@@ -116,12 +116,13 @@ def drop_exact_duplicates(docs: DataFrame, keep: str = "max") -> DataFrame:
     copies; rows repeated under the kept doc_id are reduced to one.
     """
     verdicts = exact_dedup(docs, keep)
-    body = ascii_lower(F.coalesce(F.col("text"), F.lit("")))
-    marked = docs.withColumn("_sha", F.sha2(body.cast("binary"), 256))
-    lost = verdicts.filter("not kept").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_key"), (F.col("doc_id").eqNullSafe(F.col("keep_id"))).alias("_same")).distinct()
-    joined = marked.join(lost, F.col("_id").eqNullSafe(F.col("doc_id")) & (F.col("_key") == F.col("_sha")), "left")
-    alone = joined.filter("_key is null").select(docs.columns)
-    repeated = joined.filter("_same").repartition("_sha").dropDuplicates(["_sha"]).select(docs.columns)
+    body = ascii_lower(F.coalesce(F.col("row.text"), F.lit("")))
+    marked = packed(docs).withColumn("sha", F.sha2(body.cast("binary"), 256))
+    # Per (doc_id, digest): whether its rows go, or are repeats of the kept one.
+    lost = verdicts.filter("not kept").select("doc_id", F.col("text_sha256").alias("key"), (F.col("doc_id").eqNullSafe(F.col("keep_id"))).alias("same")).distinct()
+    joined = marked.join(lost, F.col("doc_id").eqNullSafe(F.col("row.doc_id")) & (F.col("key") == F.col("sha")), "left")
+    alone = joined.filter("key is null").select("row.*")
+    repeated = joined.filter("same").repartition("sha").dropDuplicates(["sha"]).select("row.*")
     return alone.unionByName(repeated)
 
 

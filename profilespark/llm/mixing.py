@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import WORD, cut, table
+from profilespark.llm.common import WORD, cut, packed, table
 
 #: Weights of the sources in code-point order, repeating.
 WEIGHTS = (5, 2, 1)
@@ -94,11 +94,11 @@ def mixed_rows(docs: DataFrame, seed: int = 42) -> DataFrame:
     Rows are matched to decisions by doc_id; where a doc_id repeats, its rows share the largest number of
     times taken under that doc_id and source. Documents without words pass once, they cost no budget.
     """
-    takes = mix_sources(docs, seed).groupBy("doc_id", "source").agg(F.max(F.col("epochs") + F.col("chosen").cast("long")).alias("_times"), F.max("size").alias("_size"))
-    takes = takes.withColumnsRenamed({"doc_id": "_id", "source": "_src"})
-    joined = docs.join(takes, F.col("doc_id").eqNullSafe(F.col("_id")) & F.col("source").cast("string").eqNullSafe(F.col("_src")))
-    times = F.when(F.col("_size") == 0, F.lit(1)).otherwise(F.col("_times")).cast("int")
-    return joined.withColumn("_copy", F.explode(F.array_repeat(F.lit(0), times))).select(docs.columns)
+    times = F.max(F.col("epochs") + F.col("chosen").cast("long"))
+    takes = mix_sources(docs, seed).groupBy("doc_id", "source").agg(times.alias("times"), F.max("size").alias("size"))
+    joined = packed(docs).join(takes, F.col("row.doc_id").eqNullSafe(F.col("doc_id")) & F.col("row.source").cast("string").eqNullSafe(F.col("source")))
+    times = F.when(F.col("size") == 0, F.lit(1)).otherwise(F.col("times")).cast("int")
+    return joined.select("row", F.explode(F.array_repeat(F.lit(0), times))).select("row.*")
 
 
 def op2_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import cut, table
+from profilespark.llm.common import cut, packed, table
 from profilespark.llm.components import connected_components
 
 BITS = 64
@@ -220,8 +220,8 @@ def simhash_components(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
 
 def drop_near_duplicates(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
     """The rows of ``docs`` that stand for their group: the smallest doc_id of each, with all columns."""
-    keep = simhash_components(docs, radius).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(keep, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
+    keep = simhash_components(docs, radius).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
+    return packed(docs).join(keep, F.col("row.doc_id").eqNullSafe(F.col("doc_id")), "left_semi").select("row.*")
 
 
 def op1_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
