@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from profilespark.llm import bpe, chat, exact_dedup, line_dedup, mixing, simhash, topk, toxicity, url_filter
+from profilespark.llm import bpe, chat, exact_dedup, line_dedup, mixing, simhash, suffix, topk, toxicity, url_filter
 
 QUERIES = {
     "op1_simhash": simhash.op1_simhash,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_url_filter": url_filter.op6_url_filter,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+    "op9_suffix": suffix.op9_suffix,
     "op10_topk": topk.op10_topk,
 }
 
