@@ -23,10 +23,12 @@ from profilespark.llm.common import cut, small, table, written
 LENGTH = 400
 #: Bytes of a gram; a power of two, at most LENGTH.
 GRAM = 64
-#: Bytes of text whose anchors are found at once; longer texts are taken in segments.
-SEGMENT = 1 << 22
+#: Bytes of text whose anchors are found at once, so few that the arrays stay in a core's cache; longer texts are taken in segments.
+SEGMENT = 1 << 18
 #: Bytes of contexts sorted at once, and of one anchor's contexts; beyond the latter windows are counted by digest.
-SORT_BYTES, GROUP_BYTES = 1 << 21, 1 << 18
+SORT_BYTES, GROUP_BYTES = 1 << 19, 1 << 18
+#: Bytes of contexts that a task holds to send equal ones once.
+HELD_BYTES = 1 << 23
 #: Bits of the filter of repeated hashes at most (32 MB); more repeats only make it less selective.
 FILTER_BITS, PAGE_BITS = 28, 16
 BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -120,7 +122,7 @@ def suffix_array(x: np.ndarray) -> np.ndarray:
     one, two, zero = np.arange(1, n + (n % 3 == 1), 3), np.arange(2, n, 3), np.arange(0, n, 3)
     sample = np.concatenate([one, two])
     triple = (v[sample] << 2 * PACK) | (v[sample + 1] << PACK) | v[np.minimum(sample + 2, n + 2)]
-    order = np.argsort(triple, kind="stable")
+    order = np.argsort(triple)
     changes = np.ones(len(order), np.int64)
     changes[1:] = np.diff(triple[order]) != 0
     name = np.empty(len(order), np.int64)
@@ -130,7 +132,7 @@ def suffix_array(x: np.ndarray) -> np.ndarray:
     rank = np.zeros(n + 3, np.int64)
     rank[sample[order]] = np.arange(1, len(sample) + 1)
     sampled = sample[order]
-    rest = zero[np.argsort((v[zero] << PACK) | rank[zero + 1], kind="stable")]
+    rest = zero[np.argsort((v[zero] << PACK) | rank[zero + 1])]
     ones, twos = sampled[sampled % 3 == 1], sampled[sampled % 3 == 2]
     before = np.searchsorted((v[ones] << PACK) | rank[ones + 1], (v[rest] << PACK) | rank[rest + 1])
     before += np.searchsorted((v[twos] << 2 * PACK) | (v[twos + 1] << PACK) | rank[twos + 2], (v[rest] << 2 * PACK) | (v[rest + 1] << PACK) | rank[rest + 2])
@@ -164,7 +166,7 @@ def repeated_windows(contexts: list[bytes], length: int) -> list[np.ndarray]:
     a, b = order[:-1], order[1:]
     same = (left[a] >= length) & (left[b] >= length) & (hashed[a] == hashed[b])
     a, b = a[same], b[same]
-    by_place = np.argsort(a, kind="stable")
+    by_place = np.argsort(a)
     a, b = a[by_place], b[by_place]
     marks = np.zeros(len(x), bool)
     if len(a):
@@ -222,10 +224,32 @@ def repeat_filter(counts: DataFrame) -> tuple[np.ndarray, int]:
 
 
 def _contexts(filter_of, bits: int, length: int, gram: int):
-    """Rows of two kinds: contexts around anchors in the filter (once for each joined text), and the places they stand at."""
+    """Rows of two kinds: contexts around anchors in the filter (equal ones of a task once, as far as it holds them), and the places they stand at."""
+    names = ["hash", "digest", "n", "context", "doc_id", "uid", "places"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bitmap = filter_of.value
+        seen: dict[bytes, list] = {}
+        member: dict[tuple, list[int]] = {}
+        size = 0
+
+        def take() -> Iterator[pa.RecordBatch]:
+            if seen:
+                yield pa.record_batch(
+                    [pa.array([v[0] for v in seen.values()]), pa.array(list(seen)), pa.array([v[2] for v in seen.values()], pa.int64()), pa.array([v[1] for v in seen.values()], pa.binary())]
+                    + [pa.nulls(len(seen), t) for t in (pa.int64(), pa.int64(), pa.binary())],
+                    names=names,
+                )
+                keys = list(member)
+                yield pa.record_batch(
+                    [pa.nulls(len(keys), pa.int64()), pa.array([k[2] for k in keys]), pa.nulls(len(keys), pa.int64()), pa.nulls(len(keys), pa.binary())]
+                    + [pa.array([k[i] for k in keys], pa.int64()) for i in (0, 1)]
+                    + [pa.array([np.array(v, np.int64).tobytes() for v in member.values()])],
+                    names=names,
+                )
+            seen.clear()
+            member.clear()
+
         for x, ends, owners in joined_texts(batches, length):
             first, last, text, h = anchors(x, ends, length, gram)
             place = h & np.uint64((1 << bits) - 1)
@@ -233,30 +257,21 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
             first, last, text, h = first[hit], last[hit], text[hit], h[hit].view(np.int64)
             raw = x.tobytes()
             starts = np.concatenate(([0], ends[:-1]))
-            seen: dict[bytes, list] = {}
-            member: dict[tuple[int, bytes], list[int]] = {}
             for s, e, t, a in zip(first.tolist(), last.tolist(), text.tolist(), h.tolist()):
                 context = raw[s : e + length]
                 digest = xxhash.xxh3_128_digest(context)
                 found = seen.get(digest)
                 if found is None:
                     seen[digest] = [a, context, 1]
+                    size += len(context)
                 else:
                     found[2] += 1
-                member.setdefault((t, digest), []).append(s - int(starts[t]) + owners[t][2])
-            if seen:
-                yield pa.record_batch(
-                    [pa.array([v[0] for v in seen.values()]), pa.array(list(seen)), pa.array([v[2] for v in seen.values()], pa.int64()), pa.array([v[1] for v in seen.values()], pa.binary()), *(pa.nulls(len(seen), t) for t in (pa.int64(), pa.int64(), pa.binary()))],
-                    names=["hash", "digest", "n", "context", "doc_id", "uid", "places"],
-                )
-            if member:
-                keys = list(member)
-                yield pa.record_batch(
-                    [pa.nulls(len(keys), pa.int64()), pa.array([d for _, d in keys]), pa.nulls(len(keys), pa.int64()), pa.nulls(len(keys), pa.binary())]
-                    + [pa.array([owners[t][i] for t, _ in keys], pa.int64()) for i in (0, 1)]
-                    + [pa.array([np.array(member[k], np.int64).tobytes() for k in keys])],
-                    names=["hash", "digest", "n", "context", "doc_id", "uid", "places"],
-                )
+                doc_id, uid, at = owners[t]
+                member.setdefault((doc_id, uid, digest), []).append(s - int(starts[t]) + at)
+            if size >= HELD_BYTES or len(member) >= 1 << 16:
+                yield from take()
+                size = 0
+        yield from take()
 
     return run
 
