@@ -404,10 +404,9 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     rows = rows.withColumn("uid", F.xxhash64("text"))
-    spans = cut(repeated_spans(rows, length, gram)).withColumnsRenamed({"doc_id": "_id", "uid": "_uid"})
-    size = spans.agg(F.count("*"), F.sum(F.aggregate("starts", F.lit(0), lambda a, s: a + F.octet_length(s)))).first()
-    side = small(spans, 1, 64 * size[0] + (size[1] or 0))
-    joined = rows.join(side, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("uid") == F.col("_uid")), "left").select("doc_id", "text", "starts")
+    # The spans grow with the input, so they are never broadcast by hint; texts are shuffled once.
+    spans = repeated_spans(rows, length, gram).withColumnsRenamed({"doc_id": "_id", "uid": "_uid"})
+    joined = rows.join(spans.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("uid") == F.col("_uid")), "left").select("doc_id", "text", "starts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
