@@ -29,6 +29,8 @@ SEGMENT = 1 << 18
 SORT_BYTES, GROUP_BYTES = 1 << 19, 1 << 18
 #: Bytes of contexts that a task holds to send equal ones once.
 HELD_BYTES = 1 << 23
+#: Windows of a stretch, level by level, when an anchor's contexts are too many to be sorted together.
+WIDTHS = (32, 1)
 #: Bits of the filter of repeated hashes at most (32 MB); more repeats only make it less selective.
 FILTER_BITS, PAGE_BITS = 28, 16
 BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -62,10 +64,10 @@ def window_minima(key: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(backward[: n - width + 1], forward[width - 1 : n])
 
 
-def anchors(x: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Runs of windows with one anchor in the joined texts ``x`` (text k ends at ``ends[k]``): first and last window, text, hash."""
+def anchors(x: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
+    """Runs of windows with one anchor in the joined texts ``x`` (text k ends at ``ends[k]``): first and last window, text, hash, and the anchor's place."""
     if len(x) < length:
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),)
+        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64), np.zeros(0, np.int64))
     h = gram_hashes(x, gram)
     at = window_minima((h & ~LOW) | np.arange(len(h), dtype=np.uint64), length - gram + 1) & LOW
     starts = np.arange(len(at))
@@ -76,7 +78,8 @@ def anchors(x: np.ndarray, ends: np.ndarray, length: int, gram: int) -> tuple[np
     first = np.flatnonzero(new & inside)
     stop = np.flatnonzero(new | ~inside)
     last = np.append(stop, len(at))[np.searchsorted(stop, first, side="right")] - 1
-    return first, last, text[first], h[at[first].astype(np.int64)]
+    place = at[first].astype(np.int64)
+    return first, last, text[first], h[place], place
 
 
 def joined_texts(batches: Iterator[pa.RecordBatch], length: int) -> Iterator[tuple[np.ndarray, np.ndarray, list[tuple[int | None, int, int]]]]:
@@ -224,7 +227,8 @@ def repeat_filter(counts: DataFrame) -> tuple[np.ndarray, int]:
 
 
 def _contexts(filter_of, bits: int, length: int, gram: int):
-    """Rows of two kinds: contexts around anchors in the filter (equal ones of a task once, as far as it holds them), and the places they stand at."""
+    """Rows of two kinds: contexts around anchors in the filter (equal ones of a task once, as far as it holds them), with the
+    anchor's offset in place of a doc_id; and the places they stand at."""
     names = ["hash", "digest", "n", "context", "doc_id", "uid", "places"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -237,7 +241,7 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
             if seen:
                 yield pa.record_batch(
                     [pa.array([v[0] for v in seen.values()]), pa.array(list(seen)), pa.array([v[2] for v in seen.values()], pa.int64()), pa.array([v[1] for v in seen.values()], pa.binary())]
-                    + [pa.nulls(len(seen), t) for t in (pa.int64(), pa.int64(), pa.binary())],
+                    + [pa.array([v[3] for v in seen.values()], pa.int64()), pa.nulls(len(seen), pa.int64()), pa.nulls(len(seen), pa.binary())],
                     names=names,
                 )
                 keys = list(member)
@@ -251,18 +255,18 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
             member.clear()
 
         for x, ends, owners in joined_texts(batches, length):
-            first, last, text, h = anchors(x, ends, length, gram)
+            first, last, text, h, anchor = anchors(x, ends, length, gram)
             place = h & np.uint64((1 << bits) - 1)
             hit = (bitmap[(place >> np.uint64(3)).astype(np.int64)] >> (place & np.uint64(7)).astype(np.uint8)) & 1 == 1
-            first, last, text, h = first[hit], last[hit], text[hit], h[hit].view(np.int64)
+            first, last, text, h, anchor = first[hit], last[hit], text[hit], h[hit].view(np.int64), anchor[hit] - first[hit]
             raw = x.tobytes()
             starts = np.concatenate(([0], ends[:-1]))
-            for s, e, t, a in zip(first.tolist(), last.tolist(), text.tolist(), h.tolist()):
+            for s, e, t, a, o in zip(first.tolist(), last.tolist(), text.tolist(), h.tolist(), anchor.tolist()):
                 context = raw[s : e + length]
                 digest = xxhash.xxh3_128_digest(context)
                 found = seen.get(digest)
                 if found is None:
-                    seen[digest] = [a, context, 1]
+                    seen[digest] = [a, context, 1, o]
                     size += len(context)
                 else:
                     found[2] += 1
@@ -323,17 +327,83 @@ def _sorter(length: int):
     return run
 
 
-def _window_digests(length: int):
+def _split(length: int, width: int):
+    """Contexts cut into stretches of ``width`` windows, keyed by a hash of the bytes that all windows of a stretch share.
+
+    Equal windows of contexts with one anchor have equal offsets from it, so they fall into the same stretch, counted from the
+    anchor, whose offset comes with the context. The key covers the bytes that every window of the whole stretch
+    holds, which a context has even where it ends inside the stretch.
+    """
+    names = ["key", "part", "n", "context", "digest", "at"]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Every window of a context by a 128-bit digest, with its context and offset, packed by bucket of the digest."""
         for b in batches:
-            for digest, n, context in zip(*(b.column(c).to_pylist() for c in ("digest", "n", "context"))):
-                windows = [xxhash.xxh3_128_digest(context[i : i + length]) for i in range(len(context) - length + 1)]
-                yield pa.record_batch([pa.array(windows), pa.array([digest] * len(windows)), pa.array(range(len(windows)), pa.int64()), pa.array([n] * len(windows), pa.int64())], names=["window", "digest", "at", "n"])
+            seen: dict[bytes, list] = {}
+            links: list[tuple[bytes, bytes, int]] = []
+            for digest, n, offset, context in zip(*(b.column(c).to_pylist() for c in ("digest", "n", "anchor", "context"))):
+                windows = len(context) - length + 1
+                for s, e, whole in _stretches(windows, offset, width):
+                    part = context[s : e + length - 1]
+                    key = xxhash.xxh3_64_intdigest(context[whole + width - 1 : whole + length]) >> 1
+                    name = xxhash.xxh3_128_digest(part + key.to_bytes(8, "little"))
+                    found = seen.setdefault(name, [key, part, 0, offset - s])
+                    found[2] += n
+                    links.append((name, digest, s))
+            yield pa.record_batch(
+                [pa.array([v[0] for v in seen.values()], pa.int64()), pa.array(list(seen), pa.binary()), pa.array([v[2] for v in seen.values()], pa.int64()), pa.array([v[1] for v in seen.values()], pa.binary())]
+                + [pa.nulls(len(seen), pa.binary()), pa.array([v[3] for v in seen.values()], pa.int64())],
+                names=names,
+            )
+            yield pa.record_batch(
+                [pa.nulls(len(links), pa.int64()), pa.array([v[0] for v in links], pa.binary()), pa.nulls(len(links), pa.int64()), pa.nulls(len(links), pa.binary())]
+                + [pa.array([v[1] for v in links], pa.binary()), pa.array([v[2] for v in links], pa.int64())],
+                names=names,
+            )
 
     return run
 
 
+def _stretches(windows: int, anchor: int, width: int) -> Iterator[tuple[int, int, int]]:
+    """(from, to, whole) of the stretches: windows from ``from`` to before ``to``, of the ``width`` windows from ``whole`` on that the
+    stretch would hold if the context did not end. Borders stand where the distance to the anchor is a multiple of ``width``."""
+    s = 0
+    while s < windows:
+        end = anchor - (anchor - s) // width * width + 1
+        yield s, min(windows, end), end - width
+        s = end
+
+
+def _shift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        moved = [(np.frombuffer(r, np.int64) + at).tobytes() for r, at in zip(b.column("ranges").to_pylist(), b.column("at").to_pylist())]
+        yield pa.record_batch([b.column("digest"), pa.array(moved, pa.binary())], names=["digest", "ranges"])
+
+
+def solve(contexts: DataFrame, length: int, widths: tuple[int, ...] = WIDTHS) -> DataFrame:
+    """(digest, ranges) of the repeated windows of ``contexts(hash, digest, n, anchor, context)``; a digest may have several rows.
+
+    Hashes whose different contexts exceed GROUP_BYTES are not gathered: their contexts are cut into shorter
+    stretches that share more bytes, and those are solved in the same way. At width 1 a group holds equal
+    windows only, which are counted as they stream by, so no group is too large.
+    """
+    cols = ("hash", "digest", "n", "context")
+    order = lambda d: d.select(*cols).repartition("hash").sortWithinPartitions("hash", "digest").mapInArrow(_sorter(length), "digest binary, ranges binary")
+    if not widths:
+        return order(contexts)
+    per_context = contexts.select("hash", "digest", F.octet_length("context").alias("size")).distinct()
+    large = cut(per_context.groupBy("hash").agg(F.sum("size").alias("size")).filter(F.col("size") > GROUP_BYTES).select("hash"))
+    n_large = large.count()
+    if not n_large:
+        return order(contexts)
+    usual = order(contexts.join(small(large, n_large, 16), "hash", "left_anti"))
+    split = contexts.join(small(large, n_large, 16), "hash").mapInArrow(_split(length, widths[0]), "key long, part binary, n long, context binary, digest binary, at long")
+    split = written(split, "stretches")
+    parts = split.filter("context is not null").select(F.col("key").alias("hash"), F.col("part").alias("digest"), "n", F.col("at").alias("anchor"), "context")
+    links = split.filter("context is null").select("part", "digest", "at").distinct()
+    found = solve(parts, length, widths[1:]).withColumnRenamed("digest", "part")
+    return usual.unionByName(links.join(found, "part").mapInArrow(_shift, "digest binary, ranges binary"))
+
+
 def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """(doc_id, uid, starts): the places in each text at which a repeated string of ``length`` bytes starts, as packed (from, to) pairs.
 
@@ -343,30 +413,8 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> D
     bitmap, bits = repeat_filter(docs.mapInArrow(_hash_counts(length, gram), "hash long, n long"))
     shared = spark.sparkContext.broadcast(bitmap)
     rows = written(docs.mapInArrow(_contexts(shared, bits, length, gram), "hash long, digest binary, n long, context binary, doc_id long, uid long, places binary"), "contexts")
-    contexts = rows.filter("context is not null").select("hash", "digest", "n", "context")
-    # Anchors with very many different contexts are not gathered: their windows are counted one by one.
-    per_context = contexts.select("hash", "digest", F.octet_length("context").alias("size")).distinct()
-    large = cut(per_context.groupBy("hash").agg(F.sum("size").alias("size")).filter(F.col("size") > GROUP_BYTES).select("hash"))
-    n_large = large.count()
-    usual = contexts.join(small(large, n_large, 16), "hash", "left_anti") if n_large else contexts
-    found = usual.repartition("hash").sortWithinPartitions("hash", "digest").mapInArrow(_sorter(length), "digest binary, ranges binary")
-    if n_large:
-        once = contexts.join(small(large, n_large, 16), "hash").groupBy("digest").agg(F.sum("n").alias("n"), F.first("context").alias("context"))
-        windows = once.mapInArrow(_window_digests(length), "window binary, digest binary, at long, n long")
-        again = windows.groupBy("window").agg(F.sum("n").alias("total")).filter("total > 1").select("window")
-        hits = windows.join(again, "window").select("digest", "at").groupBy("digest").agg(F.array_sort(F.collect_set("at")).alias("at"))
-
-        def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                packed = []
-                for at in b.column("at"):
-                    p = at.values.to_numpy()
-                    marks = np.zeros(p.max() + 1, bool)
-                    marks[p] = True
-                    packed.append(ranges(marks).tobytes())
-                yield pa.record_batch([b.column("digest"), pa.array(packed, pa.binary())], names=["digest", "ranges"])
-
-        found = found.unionByName(hits.mapInArrow(pack, "digest binary, ranges binary"))
+    contexts = rows.filter("context is not null").select("hash", "digest", "n", F.col("doc_id").alias("anchor"), "context")
+    found = solve(contexts, length)
     members = rows.filter("context is null").select("digest", "doc_id", "uid", "places")
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -78,7 +78,7 @@ def test_small_segments():
     text = "".join(rng.choice("abc ") for _ in range(5000)).encode()
     x = np.frombuffer(text + text[:3000], np.uint8)
     ends = np.array([5000, 8000])
-    first, last, owner, h = suffix.anchors(x, ends, 100, 16)
+    first, last, owner, h, place = suffix.anchors(x, ends, 100, 16)
     covered = np.zeros(len(x), bool)
     for s, e, t in zip(first, last, owner):
         assert not covered[s : e + 1].any() and e + 100 <= ends[t]
