@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from collections.abc import Iterator
+
+import ahocorasick
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from profilespark import measures, models, sizing
 from profilespark.apps import detect as apps
 from profilespark.baselines import classic
-from profilespark.functions.correlation import corr, corr_sql, corr_to_dist, znorm
+from profilespark.functions.correlation import corr, corr_sql, corr_to_dist
 from profilespark.net import scheme
 from profilespark.operators import motifs, profile, tiles
 from profilespark.sizing import NetSpec
@@ -439,7 +443,7 @@ def altered(spark: SparkSession, sf: str, kind: str | None) -> DataFrame:
 _PTR = win_sql("r", "planted", M_DAYS, f"pos < {TRAIN}")
 
 
-@query(f"""WITH {PLANTED}, changed AS ({SQL['inject_reversed'].split(') SELECT', 1)[0] and f"SELECT series_id, (CASE WHEN pos >= {START} AND pos < {START + LENGTH} THEN {2 * START + LENGTH - 1} - pos ELSE pos END)::BIGINT AS pos, value FROM planted"}),
+@query(f"""WITH {PLANTED}, changed AS ({f"SELECT series_id, (CASE WHEN pos >= {START} AND pos < {START + LENGTH} THEN {2 * START + LENGTH - 1} - pos ELSE pos END)::BIGINT AS pos, value FROM planted"}),
 {_PTR}, {win_sql('q', 'changed', M_DAYS, f'pos >= {TRAIN}')}, prof AS ({best_sql(M_DAYS, 'q', 'r')})
 SELECT series_id, start, corr AS score, rank FROM (SELECT *, (row_number() OVER (ORDER BY corr, start))::INT AS rank FROM (SELECT *, arg_min(start, {{'c': corr, 's': start}}) OVER (ORDER BY start ROWS BETWEEN 72 PRECEDING AND 72 FOLLOWING) AS low FROM prof) WHERE low = start) WHERE rank <= 3""")
 def anomaly_rank(spark: SparkSession, sf: str) -> DataFrame:
@@ -461,17 +465,35 @@ def segment_arcs(spark: SparkSession, sf: str) -> DataFrame:
 def passages(spark: SparkSession, sf: str) -> DataFrame:
     """(event_id, series_id, item_id, first, last, weight): benchmark passages inside documents, weight 0 for the longest fifth.
 
-    A passage is found by its first line's leading words as an equi-join key, never by pairing all documents with all items."""
+    One automaton of all passages (a small table, whose size is checked) finds them in one pass over each text, and gives the
+    first place of each.
+    """
     docs = src.read(spark, sf, "documents").select(F.col("doc_id").cast("string").alias("series_id"), "text")
-    items = src.read(spark, sf, "benchmark").select("item_id", F.col("text").alias("passage")).filter(F.char_length("passage") > 0)
-    head = 24
-    spots = docs.select("series_id", "text", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.char_length("text") - head + 1, F.lit(1))), lambda i: F.substring(F.col("text"), i, F.lit(head))))).alias("key"))
-    hit = spots.join(F.broadcast(items.withColumn("key", F.substring("passage", 1, head))), "key").filter(F.contains("text", "passage"))
+    items = src.read(spark, sf, "benchmark").filter(F.char_length("text") > 0).groupBy("text").agg(F.collect_list("item_id").alias("ids"))
+    size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    if size > 64 << 20:
+        raise ValueError("the passages are too many to be sent to every task")
+    shared = spark.sparkContext.broadcast([(r["text"], sorted(r["ids"])) for r in items.collect()])
+
+    def find(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        automaton = ahocorasick.Automaton()
+        for text, ids in shared.value:
+            automaton.add_word(text, (text, ids))
+        if len(automaton):
+            automaton.make_automaton()
+        for batch in batches:
+            out = []
+            for name, text in zip(batch["series_id"], batch["text"]):
+                first: dict = {}
+                for end, (passage, ids) in automaton.iter(text or "") if len(automaton) else ():
+                    first.setdefault(passage, (end + 1 - len(passage), ids))
+                out += [(name, i, text[:at], passage) for passage, (at, ids) in first.items() for i in ids]
+            yield pd.DataFrame(out, columns=["series_id", "item_id", "before", "passage"])
+
+    hit = docs.mapInPandas(find, "series_id string, item_id long, before string, passage string")
     count = lambda c: F.size(F.filter(F.split(c, "[ \\t\\n\\r]+"), lambda t: t != ""))
-    before = count(F.expr("substring(text, 1, instr(text, passage) - 1)"))
+    before = count(F.col("before"))
     rows = hit.select("series_id", "item_id", before.cast("long").alias("first"), count(F.col("passage")).cast("long").alias("words")).distinct()
-    from pyspark.sql import Window
-
     ranked = rows.withColumn("weight", (F.ntile(5).over(Window.orderBy(F.col("words").desc(), "item_id", F.col("series_id").cast("long"))) - 1).cast("int"))
     return ranked.select(F.concat_ws(":", "series_id", "item_id").alias("event_id"), "series_id", "item_id", "first", (F.col("first") + F.col("words") - 1).alias("last"), "weight")
 
@@ -492,8 +514,6 @@ x AS (SELECT t.threshold, c.weight, (EXISTS (SELECT 1 FROM events e WHERE e.even
 SELECT threshold, weight, count(*) AS events, sum(found)::BIGINT AS found, round(sum(found) / count(*), 6) AS rate FROM x GROUP BY GROUPING SETS ((threshold, weight), (threshold))""".replace("f AS (SELECT event_id FROM events WHERE value >= 100), ", ""))
 def detection_table(spark: SparkSession, sf: str) -> DataFrame:
     """Rates by threshold and weight on the relational stand-in: events of type error, fired by values near them."""
-    from pyspark.sql import Window
-
     events = src.read(spark, sf, "events")
     cat = events.filter("event_type = 'error'").select("event_id", F.lit("tick").alias("series_id"), F.col("event_id").alias("first"), F.col("event_id").alias("last"), (F.ntile(5).over(Window.orderBy(F.col("value").desc(), "event_id")) - 1).cast("int").alias("weight"))
     out = None
@@ -598,7 +618,3 @@ def value_by_k(spark: SparkSession, sf: str) -> DataFrame:
     """The anyspace curve: mean predicted value of every prefix of one model, in one pass."""
     rows = motifs.predict_prefixes(_test(spark, sf), _model(spark, sf), M, [1, 5, 20, 40])
     return rows.groupBy("k").agg(F.round(F.avg("corr"), 6).alias("mean_corr"), F.count("*").alias("n"))
-
-
-def znorm_check(spark: SparkSession, sf: str) -> DataFrame:
-    return _vectors(spark, sf).select("vec_id", znorm(F.col("w")).alias("z"))
