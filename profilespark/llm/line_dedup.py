@@ -22,20 +22,28 @@ def _times(factor: int):
     return lambda x: x * F.lit(factor)
 
 
+def let(value: Column, use) -> Column:
+    """use(value) with the value computed once: as a lambda's variable it is not copied into every place that names it."""
+    return F.transform(F.array(value), use)[0]
+
+
 def boundaries(lines: Column, window: int, divisor: int) -> Column:
     """Places (from 1) of the lines that end a chunk; the last line always does.
 
     The rolling hash of a place is a polynomial in the last ``window`` line hashes, so it depends on those
     lines alone: lines put in or taken out move the boundaries near them only.
     """
-    hashes = F.transform(lines, line_hash)
-    rolled, shifted, power = hashes, hashes, BASE
-    for k in range(1, window):
-        shifted = F.concat(F.array(F.lit(0).cast("long")), F.slice(shifted, 1, F.size(lines) - 1))
-        rolled = F.zip_with(rolled, F.transform(shifted, _times(power)), lambda a, b: a + b)
-        power *= BASE
-    places = F.transform(rolled, lambda r, i: F.when((r % divisor == 0) | (i + 1 == F.size(lines)), i + 1))
-    return F.filter(places, lambda p: p.isNotNull())
+
+    def places(hashes: Column) -> Column:
+        rolled, shifted, power = hashes, hashes, BASE
+        for _ in range(1, window):
+            shifted = F.concat(F.array(F.lit(0).cast("long")), F.slice(shifted, 1, F.size(hashes) - 1))
+            rolled = F.zip_with(rolled, F.transform(shifted, _times(power)), lambda a, b: a + b)
+            power *= BASE
+        ends = F.transform(rolled, lambda r, i: F.when((r % divisor == 0) | (i + 1 == F.size(hashes)), i + 1))
+        return F.filter(ends, lambda p: p.isNotNull())
+
+    return let(F.transform(lines, line_hash), places)
 
 
 def chunk_list(lines: Column, ends: Column) -> Column:
@@ -46,9 +54,9 @@ def chunk_list(lines: Column, ends: Column) -> Column:
 
 def chunked(docs: DataFrame, window: int, divisor: int) -> DataFrame:
     """(doc_id, uid, parts): a row's chunks in order. uid is a hash of the text, so that it is the same on every scan."""
-    rows = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("uid"), F.split(F.coalesce("text", F.lit("")), "\n", -1).alias("_lines"))
-    rows = rows.withColumn("_ends", boundaries(F.col("_lines"), window, divisor))
-    return rows.select("doc_id", "uid", chunk_list(F.col("_lines"), F.col("_ends")).alias("parts"))
+    text = F.coalesce("text", F.lit(""))
+    parts = let(F.split(text, "\n", -1), lambda lines: let(boundaries(lines, window, divisor), lambda ends: chunk_list(lines, ends)))
+    return docs.select("doc_id", F.xxhash64(text).alias("uid"), parts.alias("parts"))
 
 
 def dedup_lines(docs: DataFrame, window: int = WINDOW, divisor: int = DIVISOR, least: int = LEAST_LINES) -> DataFrame:
