@@ -19,7 +19,7 @@ from profilespark.llm.common import table
 #: Fixed value: the pattern by which byte-level vocabularies of this kind split text before merging.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 #: Pieces kept with their ids; longer pieces are encoded each time.
-CACHE_PIECES, CACHE_LENGTH = 400_000, 48
+CACHE_PIECES, CACHE_LENGTH = 1 << 17, 32
 #: Texts longer than this are split into pieces as a stream.
 LONG_TEXT, STREAM = 1 << 20, 1 << 16
 NEVER = 1 << 60
@@ -65,7 +65,7 @@ class BytePairCodec:
             if self.parts[whole]:
                 raise ValueError("two merges make one token")
             self.rank[a, b], self.parts[whole], self.made[whole] = rank, (a, b), rank
-        self.fits = lru_cache(1 << 18)(self._fits)
+        self.fits = lru_cache(1 << 16)(self._fits)
         usable = [i for i in model["vocab"].values() if self.made[i] == -1]
         stands = set(usable)
         for i in sorted((i for i in model["vocab"].values() if 0 <= self.made[i] < NEVER), key=self.made.__getitem__):

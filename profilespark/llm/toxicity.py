@@ -30,6 +30,8 @@ THRESHOLD = 0.3
 NOTHING = np.array([1.0, 0.0, 0.0, 0.0])
 WORDS = re.compile(r"[^\W\d_]+")
 LONG_TEXT = 1 << 20
+#: Words whose terms a worker remembers.
+CACHE_WORDS = 1 << 17
 
 
 def distinct_words(text: str) -> set[str]:
@@ -129,7 +131,7 @@ class Model:
             found = cache.get(word)
             if found is None:
                 found = tuple(i for t in word_terms(word) if (i := self.terms.get(t)) is not None)
-                if len(cache) >= 400_000:
+                if len(cache) >= CACHE_WORDS:
                     cache.clear()
                 cache[word] = found
             for i in found:
@@ -305,6 +307,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield b.filter(pa.array([shared.value.score_text(t.as_py() or "")[0] < THRESHOLD for t in b.column(at)], pa.bool_()))
+        shared.value.cache.clear()
 
     return docs.mapInArrow(run, docs.schema)
 
