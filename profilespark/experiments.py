@@ -13,6 +13,7 @@ from profilespark.apps import detect as apps
 from profilespark.baselines import classic
 from profilespark.models import augment, last_segment
 from profilespark.net import scheme
+from profilespark.net.layers import init, quantise
 from profilespark.net.train import predict_linear, predict_net, train_linear, train_net
 from profilespark.operators import motifs, profile
 from profilespark.sizing import NetSpec
@@ -41,7 +42,7 @@ def fidelity(spark: SparkSession, name: str, train: DataFrame, test: DataFrame,
     """(series, method, size, pearson, mae, n): exact, network and motifs against the oracle that sees all data before."""
     oracle = profile.oracle_profile(train, test, m, "causal")
     own = profile.self_profile(train, m)
-    weights, _ = train_net(scheme.with_targets(train, own, spec, hop=hop), spec, epochs=epochs, seed=1, shards=2)
+    weights, _ = train_net(scheme.with_targets(train, own, spec, hop=hop), spec, epochs=epochs, seed=1, shards=1)
     preds = {
         ("exact", 0): profile.cross_profile(test, train, m),
         ("network", sizing.net_parameters(spec)): predict_net(test, spec, weights, hop=spec.S),
@@ -58,8 +59,8 @@ def fidelity(spark: SparkSession, name: str, train: DataFrame, test: DataFrame,
 def table3_fidelity(spark: SparkSession, sf: str) -> DataFrame:
     """Periodic series with planted wave (S8), shipped quantities (S4) and noise as a control (S1)."""
     out = []
-    for name, s, cut_, m in (("planted", src.planted(spark, sf), TRAIN, 24), ("ship_days", src.ship_days(spark, sf), 1940, 24), ("noise", src.hourly(spark, sf), TRAIN, 24)):
-        out += fidelity(spark, name, s.filter(F.col("pos") < cut_), s.filter(F.col("pos") >= cut_), m, 128, NET_DAYS, epochs=6)
+    for name, s, cut_, epochs in (("planted", src.planted(spark, sf), TRAIN, 40), ("ship_days", src.ship_days(spark, sf), 1940, 12), ("noise", src.hourly(spark, sf), TRAIN, 40)):
+        out += fidelity(spark, name, s.filter(F.col("pos") < cut_), s.filter(F.col("pos") >= cut_), 24, 128, NET_DAYS, epochs)
     return rows(spark, out, "series string, method string, size int, pearson double, mae double, n long")
 
 
@@ -216,7 +217,7 @@ def anomalies_found(spark: SparkSession, sf: str) -> DataFrame:
     train = s.filter(F.col("pos") < TRAIN)
     spec = NetSpec(M=m, J=4, S=4, width=0.125)
     own = profile.self_profile(train, m)
-    weights, _ = train_net(scheme.with_targets(train, own, spec), spec, epochs=8, seed=2, shards=1)
+    weights, _ = train_net(scheme.with_targets(train, own, spec), spec, epochs=40, seed=2, shards=1)
     out = []
     for kind in (None, "reversed", "replaced", "diminished"):
         test = queries.altered(spark, sf, kind).filter(F.col("pos") >= TRAIN)
@@ -276,38 +277,43 @@ def timed(df: DataFrame) -> float:
 
 @query
 def table2_rates(spark: SparkSession, sf: str) -> DataFrame:
-    """Windows per second of motif models by k and of networks by J, S and batch, m = 100, on the tick series."""
+    """Windows per second of motif models by k and of full-width networks by J, S and batch, m = 100, on the word-length series.
+
+    Large motif models and the unbatched network are slower, so they are timed on the tick series and on its first 2000 values;
+    rates do not depend on the number of values."""
     m = 100
-    s = src.ticks(spark, sf)
-    n = s.count()
+    ticks, words = src.ticks(spark, sf).persist(), src.words(spark, sf).persist()
+    n = ticks.count()
+    per = words.groupBy("series_id").count().persist()
+    covered = lambda spec: per.agg(F.sum(F.floor(F.greatest(F.col("count") - spec.win_len + spec.n_out, F.lit(0)) / spec.n_out) * spec.n_out)).first()[0] or 0
+    long = per.agg(F.sum(F.greatest(F.col("count") - m + 1, F.lit(0)))).first()[0]
     out = []
-    for k in (100, 1000, 10000):
-        model = motifs.random_motifs(s, m, k)
-        model = model.persist()
+    for k in (100, 1000, 10000, 60000):
+        model = motifs.random_motifs(ticks if k > 1000 else words, m, k).persist()
         have = model.count()
-        out.append(("motifs", f"k={k}", have, round((n - m + 1) / timed(motifs.predict_motifs(s, model, m, tile_len=1024)), 1)))
+        if have == k:
+            count, s = (n - m + 1, ticks) if k > 1000 else (long, words)
+            out.append(("motifs", f"k={k}", sizing.motif_bytes(k, m), round(count / timed(motifs.predict_motifs(s, model, m, tile_len=1024)), 1)))
         model.unpersist()
     for j, st, batch in ((1, 1, 1), (32, 8, 1), (32, 8, 128)):
-        spec = NetSpec(M=m, J=j, S=st, width=0.125)
-        from profilespark.net.layers import init
-
-        part = s if j > 1 else s.filter("pos < 2000")
-        count = n if j > 1 else min(n, 2000)
-        out.append(("network", f"J={j} S={st} batch={batch}", sizing.net_parameters(spec), round(count / timed(predict_net(part, spec, init(spec), batch=batch)), 1)))
-    return rows(spark, out, "method string, setting string, size int, windows_per_s double")
+        spec = NetSpec(M=m, J=j, S=st)
+        part, count, length = (words, covered(spec), 4096) if j > 1 else (ticks.filter("pos < 2000"), min(n, 2000), 128)
+        out.append(("network", f"J={j} S={st} batch={batch}", 8 * sizing.net_parameters(spec), round(count / timed(predict_net(part, spec, init(spec), batch=batch, tile_len=length)), 1)))
+    for d in (ticks, words, per):
+        d.unpersist()
+    return rows(spark, out, "method string, setting string, bytes long, windows_per_s double")
 
 
 @query
 def rate_by_m(spark: SparkSession, sf: str) -> DataFrame:
-    """Windows per second of the default network against the window length."""
-    from profilespark.net.layers import init
-
-    s = src.ticks(spark, sf)
+    """Windows per second of the default network against the window length, on the tick series repeated ten times."""
+    s = src.ticks(spark, sf).withColumn("series_id", F.explode(F.array(*[F.lit(f"tick{i}") for i in range(10)]))).persist()
     n = s.count()
     out = []
     for m in (16, 32, 64, 100, 256):
-        spec = NetSpec(M=m, J=32, S=8, width=0.125)
-        out.append((m, round(n / timed(predict_net(s, spec, init(spec), batch=128)), 1), sizing.net_flops(spec) // spec.n_out))
+        spec = NetSpec(M=m)
+        out.append((m, round(n / timed(predict_net(s, spec, init(spec), batch=128, tile_len=4096)), 1), sizing.net_flops(spec) // spec.n_out))
+    s.unpersist()
     return rows(spark, out, "m int, windows_per_s double, flops_per_value long")
 
 
@@ -358,13 +364,11 @@ def shared_model_on_users(spark: SparkSession, sf: str) -> DataFrame:
 @query
 def quantised_network(spark: SparkSession, sf: str) -> DataFrame:
     """How far predictions move when weights are rounded to 8 bits; and a linear head as a cheap model beside the network."""
-    from profilespark.net.layers import quantise
-
     s = src.planted(spark, sf)
     train, test = s.filter(F.col("pos") < TRAIN), s.filter(F.col("pos") >= TRAIN)
     spec, own = NET_DAYS, profile.self_profile(train, 24)
     data = scheme.with_targets(train, own, spec)
-    weights, _ = train_net(data, spec, epochs=6, seed=1, shards=1)
+    weights, _ = train_net(data, spec, epochs=40, seed=1, shards=1)
     exact = profile.cross_profile(test, train, 24)
     full, small = predict_net(test, spec, weights), predict_net(test, spec, quantise(weights))
     moved = measures.correlation_to_oracle(small, full).first()["mae"]

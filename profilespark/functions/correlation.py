@@ -79,3 +79,29 @@ def correlations(a: np.ndarray, b: np.ndarray, of_a=None, of_b=None) -> np.ndarr
     top = a.shape[1] * (a @ b.T) - sa[:, None] * sb[None, :]
     scale = da[:, None] * db[None, :]
     return np.divide(top, scale, out=np.zeros_like(top), where=scale > 0)
+
+
+def unit(w: np.ndarray) -> np.ndarray:
+    """Rows with mean 0 and length 1, so that a product of two is their correlation; flat rows are zeros."""
+    s, d = moments(w)
+    m = w.shape[1]
+    return np.divide(w * m - s[:, None], d[:, None] * np.sqrt(m), out=np.zeros(w.shape), where=d[:, None] > 0)
+
+
+def best_of(c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Largest value of each row, rounded, and the first place whose rounded value is that."""
+    value = np.round(c.max(axis=1), DIGITS)
+    return value, (c >= (value - 0.5 * 10.0**-DIGITS)[:, None]).argmax(axis=1)
+
+
+def any_above(a: np.ndarray, b: np.ndarray, d: float, of_a: np.ndarray | None = None, of_b: np.ndarray | None = None) -> np.ndarray:
+    """For every row of a, whether it correlates above d (strictly) with any row of b.
+
+    Products of unit rows decide all but the pairs within rounding of d, which the exact sums decide.
+    """
+    c = (unit(a) if of_a is None else of_a) @ (unit(b) if of_b is None else of_b).T
+    out = (c > d + 1e-9).any(axis=1)
+    for i, j in zip(*np.nonzero(np.abs(c - d) <= 1e-9)):
+        if not out[i]:
+            out[i] = correlations(a[i : i + 1], b[j : j + 1])[0, 0] > d
+    return out

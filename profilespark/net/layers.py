@@ -164,3 +164,47 @@ def quantise(weights: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
         step = np.abs(w).max() / 127 if w.size and np.abs(w).max() > 0 else 1.0
         out[name] = np.round(w / step) * step if name.endswith(".w") else w
     return out
+
+
+class Inference:
+    """A network for prediction only: normalisation folded into the convolutions, single precision, small sub-batches that stay in cache."""
+
+    def __init__(self, spec: NetSpec, weights: dict[str, np.ndarray], sub: int = 8):
+        self.spec, self.sub = spec, sub
+        self.units: dict[str, tuple[np.ndarray, np.ndarray, int]] = {}
+        for name in {k.rsplit(".", 1)[0] for k in weights if k.endswith(".mean")}:
+            scale = weights[f"{name}.g"] / np.sqrt(weights[f"{name}.var"] + EPS)
+            w = weights[f"{name}.w"] * scale
+            self.units[name] = (w.reshape(-1, w.shape[2]).astype(np.float32), (weights[f"{name}.b"] - weights[f"{name}.mean"] * scale).astype(np.float32), w.shape[0])
+        self.head = weights["out.w"].astype(np.float32), weights["out.b"].astype(np.float32)
+
+    def _unit(self, name: str, x: np.ndarray) -> np.ndarray:
+        w, b, k = self.units[name]
+        if k > 1:
+            n, t, c = x.shape
+            left = (k - 1) // 2
+            padded = np.zeros((n, t + k - 1, c), np.float32)
+            padded[:, left : left + t] = x
+            s0, s1, s2 = padded.strides
+            x = np.lib.stride_tricks.as_strided(padded, (n, t, k * c), (s0, s1, s2)).reshape(n * t, k * c)
+            y = x @ w
+            y += b
+            return y.reshape(n, t, -1)
+        y = x @ w
+        y += b
+        return y
+
+    def __call__(self, x: np.ndarray) -> np.ndarray:
+        """Outputs (batch, J S) of inputs (batch, M, J)."""
+        return np.concatenate([self._part(x[at : at + self.sub].astype(np.float32)) for at in range(0, len(x), self.sub)])
+
+    def _part(self, x: np.ndarray) -> np.ndarray:
+        for i in range(3):
+            short = self._unit(f"{i}.s", x) if f"{i}.s" in self.units else x
+            for j in range(3):
+                x = self._unit(f"{i}.{j}", x)
+                if j == 2:
+                    x += short
+                np.maximum(x, 0, out=x)
+        out = x.mean(axis=1) @ self.head[0] + self.head[1]
+        return 1 / (1 + np.exp(-np.clip(out, -40, 40)))

@@ -9,8 +9,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilespark.net.layers import Adam, Net, dump, init, load, loss_of
+from profilespark.net.layers import Adam, Inference, Net, dump, init, load, loss_of
 from profilespark.net.scheme import channels, examples
+from profilespark.operators.tiles import TILE_LEN
 from profilespark.session import cut
 from profilespark.sizing import NetSpec
 
@@ -66,25 +67,25 @@ def train_net(data: DataFrame, spec: NetSpec, epochs: int = 1, seed: int = 0, lr
 
 
 def predict_examples(data: DataFrame, spec: NetSpec, weights: dict[str, np.ndarray], batch: int = 128) -> DataFrame:
-    """(series_id, start, preds) of ``data(series_id, start, x)``; the batch size changes speed only."""
+    """(series_id, start, preds) of ``data(series_id, start, x)``; the batch size changes speed only, up to single precision."""
     shared = data.sparkSession.sparkContext.broadcast(dump(weights))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        net = Net(spec, load(shared.value))
+        net = Inference(spec, load(shared.value))
         for b in batches:
             for at in range(0, len(b), batch):
                 part = b.iloc[at : at + batch]
-                out = net.forward(channels(np.stack(part["x"].to_numpy()), spec))
+                out = net(channels(np.stack(part["x"].to_numpy()), spec)).astype(float)
                 yield pd.DataFrame({"series_id": part["series_id"].to_numpy(), "start": part["start"].to_numpy(), "preds": out.tolist()})
 
     return data.select("series_id", "start", "x").mapInPandas(run, "series_id string, start long, preds array<double>")
 
 
-def predict_net(series: DataFrame, spec: NetSpec, weights: dict[str, np.ndarray], hop: int | None = None, merge: str = "mean", batch: int = 128) -> DataFrame:
+def predict_net(series: DataFrame, spec: NetSpec, weights: dict[str, np.ndarray], hop: int | None = None, merge: str = "mean", batch: int = 128, tile_len: int = TILE_LEN) -> DataFrame:
     """(series_id, start, corr) of every window that an input covers. Inputs are disjoint unless ``hop`` says so; then overlapping
     outputs are averaged (``mean``) or the output nearest to the start of its input counts (``first``)."""
     step = hop or spec.n_out
-    preds = predict_examples(examples(series, spec, step), spec, weights, batch)
+    preds = predict_examples(examples(series, spec, step, tile_len), spec, weights, batch)
     rows = preds.select("series_id", "start", F.posexplode("preds").alias("o", "corr")).select("series_id", (F.col("start") + F.col("o")).alias("start"), "o", "corr")
     if step >= spec.n_out:
         return rows.drop("o")

@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from profilespark.functions.correlation import DIGITS, correlations, moments
+from profilespark.functions.correlation import any_above, best_of, correlations, moments, sliding, unit
 from profilespark.operators.tiles import TILE_LEN, tile, windows
 from profilespark.schemas import MODEL
 from profilespark.session import cut
@@ -52,7 +52,7 @@ def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: floa
     kept: list[tuple] = []
     at = 0
     while at < total and len(kept) < k:
-        shared = spark.sparkContext.broadcast((kept_w, moments(kept_w)))
+        shared = spark.sparkContext.broadcast((kept_w, unit(kept_w)))
 
         def survive(batches: Iterator[pd.DataFrame], shared=shared) -> Iterator[pd.DataFrame]:
             model, of = shared.value
@@ -75,16 +75,17 @@ def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: floa
     return spark.createDataFrame(kept, MODEL)
 
 
-def is_similar(w: np.ndarray, model: np.ndarray, d: float, of=None) -> np.ndarray:
-    """For every row of ``w`` whether it correlates above d with any row of the model; blocks of the model, in rank order, end early."""
+def is_similar(w: np.ndarray, model: np.ndarray, d: float, of: np.ndarray | None = None) -> np.ndarray:
+    """For every row of ``w`` whether it correlates above d with any row of the model; blocks of the model, in rank order, end early.
+
+    ``of`` holds the model's unit rows, if they are at hand."""
     out = np.zeros(len(w), bool)
-    of_w = moments(w)
+    own = unit(w)
     for a in range(0, len(model), 1024):
         open_ = np.flatnonzero(~out)
         if not len(open_):
             break
-        part = None if of is None else (of[0][a : a + 1024], of[1][a : a + 1024])
-        out[open_] = (correlations(w[open_], model[a : a + 1024], (of_w[0][open_], of_w[1][open_]), part) > d).any(axis=1)
+        out[open_] = any_above(w[open_], model[a : a + 1024], d, own[open_], None if of is None else of[a : a + 1024])
     return out
 
 
@@ -176,23 +177,25 @@ def model_matrix(model: DataFrame) -> np.ndarray:
     return np.array([r["w"] for r in rows], float)
 
 
-def predict_block(w: np.ndarray, model: np.ndarray, of=None, stop_at: float | None = None) -> tuple[np.ndarray, np.ndarray]:
+def predict_block(w: np.ndarray, model: np.ndarray, of: np.ndarray | None = None, stop_at: float | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Largest correlation with the model of every row, and its rank (the first of equals); -1 and -1 for an empty model.
 
-    With ``stop_at`` a row is done at the first block of ranks that reaches it: its value then only tells that it does.
+    ``of`` holds the model's unit rows. With ``stop_at`` a row is done at the first block of ranks that reaches it: its value then
+    only tells that it does.
     """
     best, rank = np.full(len(w), -1.0), np.full(len(w), -1)
-    of_w = moments(w)
+    if not len(model) or not len(w):
+        return best, rank
+    own, units = unit(w), unit(model) if of is None else of
     for a in range(0, len(model), 1024):
         rows = np.arange(len(w)) if stop_at is None else np.flatnonzero(best < stop_at)
         if not len(rows):
             break
-        part = None if of is None else (of[0][a : a + 1024], of[1][a : a + 1024])
-        c = np.round(correlations(w[rows], model[a : a + 1024], (of_w[0][rows], of_w[1][rows]), part), DIGITS)
-        top = c.argmax(axis=1)
-        value = c[np.arange(len(rows)), top]
-        better = (value > best[rows]) | (rank[rows] < 0)
-        best[rows], rank[rows] = np.where(better, value, best[rows]), np.where(better, top + a, rank[rows])
+        for at in range(0, len(rows), 512):
+            part = rows[at : at + 512]
+            value, top = best_of(own[part] @ units[a : a + 1024].T)
+            better = (value > best[part]) | (rank[part] < 0)
+            best[part], rank[part] = np.where(better, value, best[part]), np.where(better, top + a, rank[part])
     return best + 0.0, rank
 
 
@@ -200,9 +203,7 @@ def predict_motifs(series: DataFrame, model: DataFrame, m: int, stop_at: float |
     """(series_id, start, corr, best_rank) of every window. The model (k windows) is broadcast; after tiling there is no shuffle."""
     spark = series.sparkSession
     matrix = model_matrix(model).reshape(-1, m)
-    shared = spark.sparkContext.broadcast((matrix, moments(matrix)))
-    from profilespark.functions.correlation import sliding
-
+    shared = spark.sparkContext.broadcast((matrix, unit(matrix)))
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own, of = shared.value
         for b in batches:
@@ -217,7 +218,7 @@ def predict_motifs(series: DataFrame, model: DataFrame, m: int, stop_at: float |
 def predict_windows(rows: DataFrame, model: DataFrame, key: str, column: str = "w", stop_at: float | None = None) -> DataFrame:
     """(key, corr, best_rank) for rows that are windows already."""
     matrix = model_matrix(model)
-    shared = rows.sparkSession.sparkContext.broadcast((matrix, moments(matrix) if len(matrix) else None))
+    shared = rows.sparkSession.sparkContext.broadcast((matrix, unit(matrix) if len(matrix) else None))
     kind = rows.schema[key].dataType.simpleString()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -235,8 +236,6 @@ def predict_prefixes(series: DataFrame, model: DataFrame, m: int, sizes: list[in
     spark = series.sparkSession
     matrix = model_matrix(model).reshape(-1, m)
     shared = spark.sparkContext.broadcast(matrix)
-    from profilespark.functions.correlation import sliding
-
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for name, base, vals in zip(b["series_id"], b["base_pos"], b["vals"]):

@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilespark.functions.correlation import DIGITS, correlations, moments, sliding
+from profilespark.functions.correlation import DIGITS, best_of, corr_to_dist, sliding, unit
 from profilespark.operators.tiles import TILE_LEN, tile
 
 #: An archive up to this many bytes of values is sent to every task; a larger one is dealt out in a grid.
@@ -39,7 +39,7 @@ class Windows:
         self.w = np.concatenate(parts) if parts else np.zeros((0, m))
         self.series = np.concatenate(series) if parts else np.zeros(0, object)
         self.start = np.concatenate(starts).astype(np.int64) if parts else np.zeros(0, np.int64)
-        self.of = moments(self.w)
+        self.unit = unit(self.w)
 
 
 def best_matches(q: Windows, r: Windows, excl: int | None, causal: bool = False, block: int = 1024) -> pd.DataFrame:
@@ -55,13 +55,12 @@ def best_matches(q: Windows, r: Windows, excl: int | None, causal: bool = False,
     for a in range(0, len(q.w), block):
         for b in range(0, len(r.w), 4 * block):
             qs, rs = slice(a, a + block), slice(b, b + 4 * block)
-            c = np.round(correlations(q.w[qs], r.w[rs], (q.of[0][qs], q.of[1][qs]), (r.of[0][rs], r.of[1][rs])), DIGITS)
+            c = q.unit[qs] @ r.unit[rs].T
             if excl is not None:
                 gap = q.start[qs][:, None] - r.start[rs][None, :]
                 same = qc[qs][:, None] == rc[rs][None, :]
                 c[same & (gap <= excl if causal else np.abs(gap) <= excl)] = -np.inf
-            top = c.argmax(axis=1)
-            value = c[np.arange(len(top)), top]
+            value, top = best_of(c)
             better = value > best[qs]
             best[qs] = np.where(better, value, best[qs])
             where[qs] = np.where(better, top + b, where[qs])
@@ -154,6 +153,4 @@ def oracle_profile(archive: DataFrame, test: DataFrame, m: int, mode: str = "cau
 
 
 def with_distance(profile: DataFrame, m: int) -> DataFrame:
-    from profilespark.functions.correlation import corr_to_dist
-
     return profile.withColumn("dist", F.round(corr_to_dist(F.col("corr"), m), DIGITS))

@@ -82,7 +82,10 @@ def test_training_learns_and_repeats(spark, wave):
     assert h2 == history and all((again[k] == weights[k]).all() for k in weights)
     a = {(r["start"]): r["corr"] for r in predict_net(wave, spec, weights, batch=1).collect()}
     b = {(r["start"]): r["corr"] for r in predict_net(wave.repartition(7), spec, weights, batch=128).collect()}
-    assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-9
+    assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-5
+    net = Net(spec, weights)
+    row = scheme.examples(wave, spec, spec.n_out).filter("start = 0").first()
+    assert [a[i] for i in range(spec.n_out)] == pytest.approx(net.forward(scheme.channels(np.array([row["x"]]), spec))[0].tolist(), abs=1e-5)
     dense = predict_net(wave, spec, weights, hop=4)
     first = predict_net(wave, spec, weights, hop=4, merge="first")
     assert dense.count() == first.count() == dense.select("start").distinct().count()
