@@ -273,10 +273,9 @@ def fold(tree: object) -> object:
     """The tree with constant parts computed, constant branches chosen and neighbouring texts joined."""
     if isinstance(tree, list):
         out: list = []
-        for node in map(fold, tree):
-            if isinstance(node, list):
-                out += node
-            elif isinstance(node, Write) and isinstance(node.value, Const) and out and isinstance(out[-1], Write) and isinstance(out[-1].value, Const):
+        folded = [fold(node) for node in tree]
+        for node in (n for x in folded for n in (x if isinstance(x, list) else [x])):
+            if isinstance(node, Write) and isinstance(node.value, Const) and out and isinstance(out[-1], Write) and isinstance(out[-1].value, Const):
                 out[-1] = Write(Const(show(out[-1].value.value) + show(node.value.value)))
             else:
                 out.append(node)
