@@ -15,7 +15,7 @@ from profilespark.models import augment, last_segment
 from profilespark.net import scheme
 from profilespark.net.layers import init, quantise
 from profilespark.net.train import predict_linear, predict_net, train_linear, train_net
-from profilespark.operators import motifs, profile
+from profilespark.operators import motifs, profile, tiles
 from profilespark.sizing import NetSpec
 from profilespark.sources import series as src
 
@@ -38,11 +38,14 @@ def rows(spark: SparkSession, data: list[tuple], schema: str) -> DataFrame:
 # Fidelity to the oracle
 
 
-def fidelity(spark: SparkSession, name: str, train: DataFrame, test: DataFrame, m: int, k: int, spec: NetSpec, epochs: int, hop: int = 1) -> list[tuple]:
-    """(series, method, size, pearson, mae, n): exact, network and motifs against the oracle that sees all data before."""
-    oracle = profile.oracle_profile(train, test, m, "causal")
-    own = profile.self_profile(train, m)
-    weights, _ = train_net(scheme.with_targets(train, own, spec, hop=hop), spec, epochs=epochs, seed=1, shards=1)
+def fidelity(name: str, train: DataFrame, test: DataFrame, m: int, k: int, spec: NetSpec, epochs: int, mode: str = "causal") -> list[tuple]:
+    """(series, method, size, pearson, mae, n): exact, network and motifs against the oracle.
+
+    ``causal`` is for one series that goes on; archives and streams of different series take ``full``.
+    """
+    oracle = profile.oracle_profile(train, test, m, mode).persist()
+    own = profile.self_profile(train, m).persist()
+    weights, _ = train_net(scheme.with_targets(train, own, spec), spec, epochs=epochs, seed=1, shards=1)
     preds = {
         ("exact", 0): profile.cross_profile(test, train, m),
         ("network", sizing.net_parameters(spec)): predict_net(test, spec, weights, hop=spec.S),
@@ -51,16 +54,20 @@ def fidelity(spark: SparkSession, name: str, train: DataFrame, test: DataFrame,
     out = []
     for (method, size), p in preds.items():
         r = measures.correlation_to_oracle(p, oracle).first()
-        out.append((name, method, size, round(r["pearson"] or 0.0, 6), round(r["mae"], 6), r["n"]))
+        out.append((name, method, size, round(r["pearson"] or 0.0, 6), round(r["mae"] or 0.0, 6), r["n"]))
+    oracle.unpersist()
+    own.unpersist()
     return out
 
 
 @query
 def table3_fidelity(spark: SparkSession, sf: str) -> DataFrame:
-    """Periodic series with planted wave (S8), shipped quantities (S4) and noise as a control (S1)."""
-    out = []
+    """Tag lengths of pages (S12), the planted wave (S8), shipped quantities (S4), and noise as a control (S1)."""
+    tags = src.tags(spark, sf)
+    first = F.col("series_id").cast("long") % 3 == 0
+    out = fidelity("tags", tags.filter(first), tags.filter(~first), 16, 128, NetSpec(M=16, J=4, S=4, width=0.25), 12, "full")
     for name, s, cut_, epochs in (("planted", src.planted(spark, sf), TRAIN, 40), ("ship_days", src.ship_days(spark, sf), 1940, 12), ("noise", src.hourly(spark, sf), TRAIN, 40)):
-        out += fidelity(spark, name, s.filter(F.col("pos") < cut_), s.filter(F.col("pos") >= cut_), 24, 128, NET_DAYS, epochs)
+        out += fidelity(name, s.filter(F.col("pos") < cut_), s.filter(F.col("pos") >= cut_), 24, 128, NET_DAYS, epochs)
     return rows(spark, out, "series string, method string, size int, pearson double, mae double, n long")
 
 
@@ -112,6 +119,113 @@ def table4_rates(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
+def graded(shapes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Every known shape in five strengths, 0 unchanged to 4 most altered, as series of their own; and the catalogue of them."""
+    w = F.explode(F.array(*[F.lit(i) for i in range(5)]))
+    j = F.col("pos")
+    lengths = F.col("value") + F.when((j * 7) % 20 < 2 * F.col("weight"), 1 + j % 3).otherwise(0)
+    stream = shapes.withColumn("weight", w).select(F.concat_ws("@", "series_id", "weight").alias("series_id"), "pos", lengths.alias("value"), "weight")
+    cat = stream.groupBy("series_id").agg(F.max("pos").alias("last"), F.first("weight").alias("weight"))
+    return stream.drop("weight"), cat.select(F.col("series_id").alias("event_id"), "series_id", F.lit(0).cast("long").alias("first"), "last", "weight")
+
+
+@query
+def table4_graded(spark: SparkSession, sf: str) -> DataFrame:
+    """Detection by threshold and weight where weights are real strengths: weaker events are found less, and lower thresholds find more."""
+    m = 32
+    shapes, _ = passage_archive(spark, sf)
+    stream, cat = graded(shapes)
+    cat = cat.filter(F.col("last") >= m - 1).persist()
+    own = profile.self_profile(shapes, m)
+    model = motifs.train_motifs(shapes, own, m, 100_000, 0.95)
+    found = motifs.predict_motifs(stream, model, m).persist()
+    out = None
+    for t in (0.95, 0.9, 0.85, 0.8):
+        # An event counts as found if half of its windows fire, as single windows of an altered shape may stay unaltered.
+        fired = found.groupBy("series_id").agg(F.avg((F.col("corr") >= t).cast("double")).alias("share"))
+        hit = cat.join(fired, "series_id").withColumn("found", (F.col("share") >= 0.5).cast("int"))
+        part = measures.detection_rates(hit).withColumn("threshold", F.lit(t))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def catalogue_detector(spark: SparkSession, sf: str) -> DataFrame:
+    """A network trained on the catalogue as a yes-or-no detector, beside the motif profile, on altered shapes against documents.
+
+    The detector learns from unchanged shapes only, so it hands on what the catalogue misses."""
+    m, spec = 16, NET_WORDS
+    shapes, stream = passage_archive(spark, sf)
+    altered, cat = graded(shapes)
+    weights, _ = train_direct(shapes, stream, spec, (1, 512), epochs=12)
+    direct = predict_net(altered, spec, weights).join(cat.select("series_id", "weight"), "series_id").groupBy("weight").agg(F.round(F.avg((F.col("corr") >= 0.5).cast("double")), 6).alias("detector"))
+    model = motifs.train_motifs(shapes, profile.self_profile(shapes, m), m, 100_000, 0.95)
+    by_motif = motifs.predict_motifs(altered, model, m).join(cat.select("series_id", "weight"), "series_id").groupBy("weight").agg(F.round(F.avg((F.col("corr") >= 0.9).cast("double")), 6).alias("motifs"))
+    return direct.join(by_motif, "weight")
+
+
+@query
+def grouped_detections(spark: SparkSession, sf: str) -> DataFrame:
+    """What fires in no catalogue, grouped by likeness to leaders that are chosen among the detections themselves."""
+    m = 24
+    s = src.hourly(spark, sf)
+    own = profile.self_profile(s, m).persist()
+    fired = own.filter(F.col("corr") >= 0.55)
+    leaders = motifs.train_motifs(s, fired, m, 1000, 0.6)
+    keyed = tiles.windows(s, m).join(fired, ["series_id", "start"]).select(F.col("start").alias("key"), "w")
+    return apps.group_detections(keyed, leaders, 0.6).groupBy("leader").agg(F.count("*").alias("n"), F.round(F.avg("corr"), 6).alias("mean_corr"))
+
+
+@query
+def latency_spread(spark: SparkSession, sf: str) -> DataFrame:
+    """Seconds per value of single predictions: median, 99th percentile and largest, for a motif model, a network and the exact baseline."""
+    from profilespark.baselines.incremental import IncrementalExact
+    from profilespark.net.layers import Inference
+
+    m = 100
+    values = np.array([float(r[0]) for r in src.ticks(spark, sf).filter("pos < 4000").orderBy("pos").select("value").collect()])
+    if len(values) < 1000:
+        values = np.tile(values, 4)
+    model = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(values, m)[:500])
+    spec, exact = NetSpec(M=m, J=32, S=8, width=0.25), IncrementalExact(m, m // 2)
+    net = Inference(spec, init(spec))
+    exact.values = values[:-400].tolist()
+    calls = {
+        "motifs k=500": lambda i: motifs.predict_block(values[i : i + m][None, :], model),
+        "network": lambda i: net(scheme.channels(values[i : i + spec.win_len][None, :], spec)),
+        "exact": lambda i: exact.add(values[-400 + i]),
+    }
+    out = []
+    for name, call in calls.items():
+        per = spec.n_out if name == "network" else 1
+        took = []
+        for i in range(300):
+            t = time.perf_counter()
+            call(i)
+            took.append((time.perf_counter() - t) / per)
+        took = took[20:]
+        out.append((name, float(np.percentile(took, 50)), float(np.percentile(took, 99)), float(max(took))))
+    return rows(spark, out, "model string, p50 double, p99 double, most double")
+
+
+@query
+def training_time(spark: SparkSession, sf: str) -> DataFrame:
+    """Seconds to train both models on the planted series, exact profile included."""
+    s = src.planted(spark, sf).filter(F.col("pos") < TRAIN)
+    out, t = [], time.perf_counter()
+    own = profile.self_profile(s, 24).persist()
+    own.count()
+    out.append(("exact profile", time.perf_counter() - t))
+    t = time.perf_counter()
+    motifs.train_motifs(s, own, 24, 128)
+    out.append(("motifs k=128", time.perf_counter() - t))
+    t = time.perf_counter()
+    train_net(scheme.with_targets(s, own, NET_DAYS), NET_DAYS, epochs=10, shards=1)
+    out.append(("network, 10 epochs", time.perf_counter() - t))
+    own.unpersist()
+    return rows(spark, out, "model string, seconds double")
+
+
 @query
 def station_and_superset(spark: SparkSession, sf: str) -> DataFrame:
     """Events that only the larger catalogue (documents that are exact copies) holds and that are found nevertheless."""
@@ -168,7 +282,7 @@ def table5_accuracy(spark: SparkSession, sf: str) -> DataFrame:
         target = profile.cross_profile(both, d, m, exclusion=profile.exclusion_zone(m))
         nets[c], _ = train_net(scheme.with_targets(both, target, spec, hop=hop), spec, epochs=2, seed=3, shards=4)
     add("network pair", apps.classify({c: predict_net(stream, spec, w) for c, w in nets.items()}))
-    direct, _ = train_direct(a, b, spec, hop, epochs=2)
+    direct, _ = train_direct(a, b, spec, (hop, 4), epochs=4)
     add("direct network", predict_direct(stream, spec, direct))
     counts = test.join(truth.withColumnRenamed("truth", "t"), "series_id").groupBy("t").count().collect()
     n = sum(r["count"] for r in counts)
@@ -176,10 +290,10 @@ def table5_accuracy(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "method string, accuracy double, balanced double, n long")
 
 
-def train_direct(a: DataFrame, b: DataFrame, spec: NetSpec, hop: int = 1, epochs: int = 1, seed: int = 5) -> tuple[dict, list[float]]:
-    """The same network trained on the labels themselves, with cross-entropy: output 1 means class A."""
+def train_direct(a: DataFrame, b: DataFrame, spec: NetSpec, hops: tuple[int, int] = (1, 1), epochs: int = 1, seed: int = 5) -> tuple[dict, list[float]]:
+    """The same network trained on the labels themselves, with cross-entropy: output 1 means class A. Hops of the classes set their balance."""
     data = None
-    for d, y in ((a, 1.0), (b, 0.0)):
+    for d, y, hop in ((a, 1.0, hops[0]), (b, 0.0, hops[1])):
         part = scheme.examples(d, spec, hop).withColumn("y", F.array_repeat(F.lit(y), spec.n_out))
         data = part if data is None else data.unionByName(part)
     return train_net(data, spec, epochs=epochs, seed=seed, loss="bce", shards=4)

@@ -91,6 +91,27 @@ def sink_foreach(spark: SparkSession, sf: str) -> DataFrame:
     return st.drain(st.table_stream(spark, sf, "events").filter("value >= 150").select("event_id", "value"), each=twice)
 
 
+@query("SELECT event_id, user_id FROM events")
+def sink_parquet(spark: SparkSession, sf: str) -> DataFrame:
+    """The file sink with its own commit log, read back."""
+    from uuid import uuid4
+
+    from profilespark.session import shared_dir
+
+    base = f"{shared_dir(spark)}/sink-{uuid4().hex}"
+    e = st.table_stream(spark, sf, "events").select("event_id", "user_id")
+    e.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(e.schema).parquet(f"{base}/out")
+
+
+@query("""WITH h AS (SELECT date_trunc('hour', ts) AS s, count(*) AS n FROM events GROUP BY 1) SELECT strftime(s, '%Y-%m-%d %H') AS start, n FROM h WHERE s + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 2 HOURS FROM events)""")
+def st_watermark(spark: SparkSession, sf: str) -> DataFrame:
+    """Hours that the watermark has closed come out once and for all; later ones wait."""
+    e = st.table_stream(spark, sf, "events").withWatermark("ts", "2 hours")
+    closed = e.groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd HH").alias("start"), "n")
+    return st.drain(closed)
+
+
 @query("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
 def sink_memory(spark: SparkSession, sf: str) -> DataFrame:
     """The driver's memory sink, for small results."""
