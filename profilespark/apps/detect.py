@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from profilespark.operators.tiles import haloed
+
 
 def detect(profile: DataFrame, threshold: float, gap: int = 1) -> DataFrame:
     """(series_id, start, end, peak, n): windows at or above the threshold, neighbours at most ``gap`` apart merged into one run."""
@@ -19,13 +21,14 @@ def anomalies(profile: DataFrame, smooth: int = 1, exclusion: int | None = None,
 
     A place counts only if it is the lowest within ``exclusion`` places on both sides, so that one dip is reported once.
     """
-    w = Window.partitionBy("series_id").orderBy("start")
-    low = profile.withColumn("score", F.min("corr").over(w.rowsBetween(-(smooth // 2), smooth // 2))) if smooth > 1 else profile.withColumn("score", F.col("corr"))
-    if exclusion:
-        around = w.rowsBetween(-exclusion, exclusion)
-        low = low.withColumn("best", F.min(F.struct("score", "start")).over(around)).filter(F.col("best.start") == F.col("start"))
+    half, around = smooth // 2, exclusion or 0
+    w = Window.partitionBy("series_id", "chunk").orderBy("start")
+    low = haloed(profile.select("series_id", "start", "corr"), half + around, half + around, "start")
+    low = low.withColumn("score", F.min("corr").over(w.rowsBetween(-half, half)) if half else F.col("corr"))
+    if around:
+        low = low.withColumn("best", F.min(F.struct("score", "start")).over(w.rowsBetween(-around, around))).filter(F.col("best.start") == F.col("start"))
     order = Window.partitionBy("series_id").orderBy("score", "start")
-    return low.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= top).select("series_id", "start", "score", "rank")
+    return low.filter("own").withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= top).select("series_id", "start", "score", "rank")
 
 
 def inject(series: DataFrame, kind: str, start: int, length: int, donor: DataFrame | None = None, ratio: int = 40) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from profilespark.functions.correlation import corr, znorm
 from profilespark.operators.motifs import predict_motifs
 from profilespark.operators.profile import reduce_best
-from profilespark.operators.tiles import windows
+from profilespark.operators.tiles import haloed, windows
 
 
 def brute_profile(stream: DataFrame, archive: DataFrame, m: int, exclusion: int | None = None) -> DataFrame:
@@ -22,13 +22,13 @@ def brute_profile(stream: DataFrame, archive: DataFrame, m: int, exclusion: int
 
 def sta_lta(series: DataFrame, n_short: int, n_long: int, on: float) -> DataFrame:
     """(series_id, pos, ratio, fired): mean amplitude over the last n_short values against the last n_long; null until n_long are there."""
-    w = Window.partitionBy("series_id").orderBy("pos")
+    w = Window.partitionBy("series_id", "chunk").orderBy("pos")
     amp = F.abs("value")
-    rows = series.select(
-        "series_id", "pos", F.sum(amp).over(w.rowsBetween(1 - n_short, 0)).alias("s"), F.sum(amp).over(w.rowsBetween(1 - n_long, 0)).alias("l"), F.count("*").over(w.rowsBetween(1 - n_long, 0)).alias("n")
+    rows = haloed(series, n_long - 1, 0).select(
+        "series_id", "pos", "own", F.sum(amp).over(w.rowsBetween(1 - n_short, 0)).alias("s"), F.sum(amp).over(w.rowsBetween(1 - n_long, 0)).alias("l"), F.count("*").over(w.rowsBetween(1 - n_long, 0)).alias("n")
     )
     ratio = F.when((F.col("n") == n_long) & (F.col("l") > 0), F.round((F.col("s") * n_long) / (F.col("l") * n_short), 6))
-    return rows.select("series_id", "pos", ratio.alias("ratio"), F.coalesce(ratio >= on, F.lit(False)).cast("int").alias("fired"))
+    return rows.filter("own").select("series_id", "pos", ratio.alias("ratio"), F.coalesce(ratio >= on, F.lit(False)).cast("int").alias("fired"))
 
 
 def matched_filter(series: DataFrame, templates: DataFrame, m: int, threshold: float) -> DataFrame:

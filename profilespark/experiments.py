@@ -157,7 +157,7 @@ def catalogue_detector(spark: SparkSession, sf: str) -> DataFrame:
     m, spec = 16, NET_WORDS
     shapes, stream = passage_archive(spark, sf)
     altered, cat = graded(shapes)
-    weights, _ = train_direct(shapes, stream, spec, (1, 512), epochs=12)
+    weights, _ = train_direct(shapes, stream, spec, (1, 512), epochs=30, shards=1)
     direct = predict_net(altered, spec, weights).join(cat.select("series_id", "weight"), "series_id").groupBy("weight").agg(F.round(F.avg((F.col("corr") >= 0.5).cast("double")), 6).alias("detector"))
     model = motifs.train_motifs(shapes, profile.self_profile(shapes, m), m, 100_000, 0.95)
     by_motif = motifs.predict_motifs(altered, model, m).join(cat.select("series_id", "weight"), "series_id").groupBy("weight").agg(F.round(F.avg((F.col("corr") >= 0.9).cast("double")), 6).alias("motifs"))
@@ -290,13 +290,13 @@ def table5_accuracy(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "method string, accuracy double, balanced double, n long")
 
 
-def train_direct(a: DataFrame, b: DataFrame, spec: NetSpec, hops: tuple[int, int] = (1, 1), epochs: int = 1, seed: int = 5) -> tuple[dict, list[float]]:
+def train_direct(a: DataFrame, b: DataFrame, spec: NetSpec, hops: tuple[int, int] = (1, 1), epochs: int = 1, seed: int = 5, shards: int = 4) -> tuple[dict, list[float]]:
     """The same network trained on the labels themselves, with cross-entropy: output 1 means class A. Hops of the classes set their balance."""
     data = None
     for d, y, hop in ((a, 1.0, hops[0]), (b, 0.0, hops[1])):
         part = scheme.examples(d, spec, hop).withColumn("y", F.array_repeat(F.lit(y), spec.n_out))
         data = part if data is None else data.unionByName(part)
-    return train_net(data, spec, epochs=epochs, seed=seed, loss="bce", shards=4)
+    return train_net(data, spec, epochs=epochs, seed=seed, loss="bce", shards=shards)
 
 
 def predict_direct(stream: DataFrame, spec: NetSpec, weights: dict) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from profilespark.operators.tiles import haloed
+
 
 def correlation_to_oracle(pred: DataFrame, oracle: DataFrame) -> DataFrame:
     """Pearson correlation, MSE and MAE of predicted against oracle values over the windows that both have."""
@@ -46,8 +48,9 @@ def mcnemar(rows: DataFrame, truth: str, a: str, b: str) -> DataFrame:
 
 def smoothness(profile: DataFrame) -> DataFrame:
     """Mean absolute first difference of each series."""
-    w = Window.partitionBy("series_id").orderBy("start")
-    return profile.withColumn("d", F.abs(F.col("corr") - F.lag("corr").over(w))).groupBy("series_id").agg(F.round(F.avg("d"), 6).alias("roughness"), F.count("d").alias("n"))
+    w = Window.partitionBy("series_id", "chunk").orderBy("start")
+    rows = haloed(profile.select("series_id", "start", "corr"), 1, 0, "start")
+    return rows.withColumn("d", F.abs(F.col("corr") - F.lag("corr").over(w))).filter("own").groupBy("series_id").agg(F.round(F.avg("d"), 6).alias("roughness"), F.count("d").alias("n"))
 
 
 def anomaly_hit(lowest: DataFrame, first: int, last: int, m: int) -> DataFrame:

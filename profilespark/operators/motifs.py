@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from profilespark.functions.correlation import any_above, best_of, correlations, moments, sliding, unit
+from profilespark.operators.ranking import numbered
 from profilespark.operators.tiles import TILE_LEN, tile, windows
 from profilespark.schemas import MODEL
 from profilespark.session import cut
@@ -17,6 +18,8 @@ from profilespark.session import cut
 THRESHOLD = 0.95
 #: Candidates looked at in one round.
 BLOCK = 8192
+#: A model that is broadcast may have so many bytes of values.
+MODEL_BYTES = 512 << 20
 PREDICTED = "series_id string, start long, corr double, best_rank int"
 
 
@@ -27,15 +30,7 @@ def rank_candidates(archive: DataFrame, profile: DataFrame, m: int) -> DataFrame
     offsets, so nothing is ordered in one task.
     """
     rows = windows(archive, m).join(profile.select("series_id", "start", F.col("corr").alias("score")), ["series_id", "start"])
-    rows = cut(rows.repartitionByRange(F.col("score").desc(), "series_id", "start").sortWithinPartitions(F.col("score").desc(), "series_id", "start").withColumn("part", F.spark_partition_id()).withColumn("id", F.monotonically_increasing_id()))
-    counts = {r["part"]: r["n"] for r in rows.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    offset, table_ = 0, []
-    for part in sorted(counts):
-        table_.append((part, offset))
-        offset += counts[part]
-    offsets = F.create_map(*[F.lit(x) for pair in table_ for x in pair])[F.col("part")] if table_ else F.lit(0)
-    within = F.col("id").bitwiseAND(F.lit((1 << 33) - 1))
-    return rows.select((offsets + within).cast("long").alias("pos"), "series_id", "start", "w", "score")
+    return numbered(rows, F.col("score").desc(), F.col("series_id"), F.col("start"), name="pos")[0].select("pos", "series_id", "start", "w", "score")
 
 
 def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
@@ -173,6 +168,10 @@ def random_motifs(archive: DataFrame, m: int, k: int, seed: int = 0) -> DataFram
 
 
 def model_matrix(model: DataFrame) -> np.ndarray:
+    """The model's windows by rank. Its size is checked, as it goes to the driver and to every task."""
+    size = model.agg(F.sum(F.size("w")) * 8).first()[0] or 0
+    if size > MODEL_BYTES:
+        raise ValueError(f"the model has {size} bytes; truncate it to {MODEL_BYTES}")
     rows = sorted(model.select("rank", "w").collect(), key=lambda r: r["rank"])
     return np.array([r["w"] for r in rows], float)
 

@@ -149,7 +149,7 @@ def oracle_profile(archive: DataFrame, test: DataFrame, m: int, mode: str = "cau
     whole = archive.unionByName(test)
     first = test.groupBy("series_id").agg(F.min("pos").alias("first"))
     found = self_profile(whole, m, excl, tile_len, causal=mode == "causal")
-    return found.join(F.broadcast(first), "series_id").filter(F.col("start") >= F.col("first")).drop("first")
+    return found.join(first, "series_id").filter(F.col("start") >= F.col("first")).drop("first")
 
 
 def with_distance(profile: DataFrame, m: int) -> DataFrame:

@@ -33,11 +33,24 @@ def windows(series: DataFrame, m: int, stride: int = 1, tile_len: int = TILE_LEN
     return rows.select("series_id", (F.col("base_pos") + F.col("o")).alias("start"), F.slice("vals", F.col("o") + 1, m).alias("w"))
 
 
+def haloed(series: DataFrame, before: int, after: int, pos: str = "pos", chunk_len: int = TILE_LEN) -> DataFrame:
+    """Rows with ``chunk`` and ``own``: each chunk also holds copies (own is false) of the ``before`` and ``after`` places around it.
+
+    Row frames over (series_id, chunk) then see their neighbours, and a series of any length is ordered chunk by chunk.
+    """
+    size = max(chunk_len, before, after)
+    c, at = F.floor(F.col(pos) / size), F.col(pos) % size
+    places = F.array(c, F.when((at >= size - before) & F.lit(before > 0), c + 1), F.when((at < after) & (c > 0), c - 1))
+    rows = series.withColumn("_home", c).withColumn("chunk", F.explode(F.array_compact(places)))
+    return rows.withColumn("own", F.col("chunk") == F.col("_home")).drop("_home")
+
+
 def window_moments(series: DataFrame, m: int) -> DataFrame:
     """(series_id, start, sx, sxx) by row frames, for values kept as integers."""
-    w = Window.partitionBy("series_id").orderBy("pos").rowsBetween(0, m - 1)
-    rows = series.select("series_id", F.col("pos").alias("start"), F.sum("value").over(w).alias("sx"), F.sum(F.col("value") * F.col("value")).over(w).alias("sxx"), F.count("*").over(w).alias("n"))
-    return rows.filter(F.col("n") == m).drop("n")
+    w = Window.partitionBy("series_id", "chunk").orderBy("pos").rowsBetween(0, m - 1)
+    rows = haloed(series, 0, m - 1)
+    rows = rows.select("series_id", F.col("pos").alias("start"), "own", F.sum("value").over(w).alias("sx"), F.sum(F.col("value") * F.col("value")).over(w).alias("sxx"), F.count("*").over(w).alias("n"))
+    return rows.filter(F.col("own") & (F.col("n") == m)).drop("n", "own")
 
 
 def znorm(windows_: DataFrame, column: str = "w", flat: str = "zero") -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import ahocorasick
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from profilespark import measures, models, sizing
@@ -15,6 +15,7 @@ from profilespark.baselines import classic
 from profilespark.functions.correlation import corr, corr_sql, corr_to_dist
 from profilespark.net import scheme
 from profilespark.operators import motifs, profile, tiles
+from profilespark.operators.ranking import ntiles
 from profilespark.sizing import NetSpec
 from profilespark.sources import series as src
 
@@ -494,7 +495,7 @@ def passages(spark: SparkSession, sf: str) -> DataFrame:
     count = lambda c: F.size(F.filter(F.split(c, "[ \\t\\n\\r]+"), lambda t: t != ""))
     before = count(F.col("before"))
     rows = hit.select("series_id", "item_id", before.cast("long").alias("first"), count(F.col("passage")).cast("long").alias("words")).distinct()
-    ranked = rows.withColumn("weight", (F.ntile(5).over(Window.orderBy(F.col("words").desc(), "item_id", F.col("series_id").cast("long"))) - 1).cast("int"))
+    ranked = ntiles(rows, 5, F.col("words").desc(), F.col("item_id"), F.col("series_id").cast("long"), name="weight")
     return ranked.select(F.concat_ws(":", "series_id", "item_id").alias("event_id"), "series_id", "item_id", "first", (F.col("first") + F.col("words") - 1).alias("last"), "weight")
 
 
@@ -515,7 +516,8 @@ SELECT threshold, weight, count(*) AS events, sum(found)::BIGINT AS found, round
 def detection_table(spark: SparkSession, sf: str) -> DataFrame:
     """Rates by threshold and weight on the relational stand-in: events of type error, fired by values near them."""
     events = src.read(spark, sf, "events")
-    cat = events.filter("event_type = 'error'").select("event_id", F.lit("tick").alias("series_id"), F.col("event_id").alias("first"), F.col("event_id").alias("last"), (F.ntile(5).over(Window.orderBy(F.col("value").desc(), "event_id")) - 1).cast("int").alias("weight"))
+    cat = ntiles(events.filter("event_type = 'error'").select("event_id", "value"), 5, F.col("value").desc(), F.col("event_id"), name="weight")
+    cat = cat.select("event_id", F.lit("tick").alias("series_id"), F.col("event_id").alias("first"), F.col("event_id").alias("last"), "weight")
     out = None
     for threshold in (50, 100, 150, 200):
         fired = events.select(F.lit("tick").alias("series_id"), F.col("event_id").alias("start"), F.col("value").alias("corr"))
