@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+import struct
 from collections.abc import Iterator
 from functools import lru_cache
 from itertools import islice
@@ -18,7 +19,7 @@ from profilespark.llm.common import table
 
 #: Fixed value: the pattern by which byte-level vocabularies of this kind split text before merging.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-#: Pieces kept with their ids; longer pieces are encoded each time.
+#: Pieces kept with their ids, twice so many at most (a newer and an older half); longer pieces are encoded each time.
 CACHE_PIECES, CACHE_LENGTH = 1 << 17, 32
 #: Texts longer than this are split into pieces as a stream.
 LONG_TEXT, STREAM = 1 << 20, 1 << 16
@@ -65,7 +66,7 @@ class BytePairCodec:
             if self.parts[whole]:
                 raise ValueError("two merges make one token")
             self.rank[a, b], self.parts[whole], self.made[whole] = rank, (a, b), rank
-        self.fits = lru_cache(1 << 16)(self._fits)
+        self.fits = lru_cache(1 << 17)(self._fits)
         usable = [i for i in model["vocab"].values() if self.made[i] == -1]
         stands = set(usable)
         for i in sorted((i for i in model["vocab"].values() if 0 <= self.made[i] < NEVER), key=self.made.__getitem__):
@@ -86,6 +87,7 @@ class BytePairCodec:
         self.pattern = regex.compile(PIECES)
         self.at_special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def _fits(self, left: int, right: int, undone: int = NEVER) -> bool:
         """Whether the two tokens can be neighbours after all merges.
@@ -110,6 +112,10 @@ class BytePairCodec:
     def merge(self, piece: bytes) -> list[int]:
         """Token ids of one piece, as merging by rank gives them."""
         n, length, shorter, fits = len(piece), self.length, self.shorter, self.fits
+        # The way by longest matches alone is right if each pair on it fits; else it is where backtracking starts.
+        straight = [token for _, token in self.automaton.iter_long(piece.decode("latin-1"))]
+        if all(map(fits, straight, straight[1:])):
+            return straight
         longest = [-1] * (n + 1)
         for end, token in self.automaton.iter(piece.decode("latin-1")):
             start = end + 1 - length[token]
@@ -132,12 +138,16 @@ class BytePairCodec:
         return out
 
     def _packed(self, piece: str) -> bytes:
+        """Ids of a piece that ``cache`` does not hold: from the older half of what is remembered, or merged."""
         found = self.cache.get(piece)
         if found is None:
-            found = np.array(self.merge(piece.encode("utf-8", "replace")), "<u4").tobytes()
+            found = self.older.get(piece)
+            if found is None:
+                ids = self.merge(piece.encode("utf-8", "replace"))
+                found = struct.pack(f"<{len(ids)}I", *ids)
             if len(piece) <= CACHE_LENGTH:
                 if len(self.cache) >= CACHE_PIECES:
-                    self.cache.clear()
+                    self.older, self.cache = self.cache, {}
                 self.cache[piece] = found
         return found
 
@@ -147,16 +157,18 @@ class BytePairCodec:
             spans = self.at_special.split(text)
         else:
             spans = [text]
-        out, cache, packed = [], self.cache, self._packed
+        out, packed = [], self._packed
         for span in spans:
             if span in self.special:
                 out.append(self.special[span].to_bytes(4, "little"))
             elif len(span) <= LONG_TEXT:
-                out += [cache.get(p) or packed(p) for p in self.pattern.findall(span)]
+                known = self.cache.get
+                out += [known(p) or packed(p) for p in self.pattern.findall(span)]
             else:
                 pieces = (m.group() for m in self.pattern.finditer(span))
                 while some := list(islice(pieces, STREAM)):
-                    out.append(b"".join([cache.get(p) or packed(p) for p in some]))
+                    known = self.cache.get
+                    out.append(b"".join([known(p) or packed(p) for p in some]))
         return b"".join(out)
 
     def decode(self, ids: bytes) -> bytes:
