@@ -7,13 +7,22 @@ from pyspark.sql import functions as F
 
 from profilespark.operators.tiles import haloed
 
+#: Places whose windows are put in order by one task.
+CHUNK = 4096
+
 
 def detect(profile: DataFrame, threshold: float, gap: int = 1) -> DataFrame:
-    """(series_id, start, end, peak, n): windows at or above the threshold, neighbours at most ``gap`` apart merged into one run."""
+    """(series_id, start, end, peak, n): windows at or above the threshold, neighbours at most ``gap`` apart merged into one run.
+
+    Runs are found chunk by chunk; only runs, not windows, of a whole series are then put in order to join those that meet.
+    """
+    fired = profile.filter(F.col("corr") >= threshold).withColumn("chunk", F.floor(F.col("start") / CHUNK))
+    local = Window.partitionBy("series_id", "chunk").orderBy("start")
+    parts = fired.withColumn("new", F.coalesce((F.col("start") - F.lag("start").over(local) > gap).cast("int"), F.lit(1))).withColumn("part", F.sum("new").over(local))
+    parts = parts.groupBy("series_id", "chunk", "part").agg(F.min("start").alias("start"), F.max("start").alias("end"), F.max("corr").alias("peak"), F.count("*").alias("n"))
     w = Window.partitionBy("series_id").orderBy("start")
-    fired = profile.filter(F.col("corr") >= threshold).withColumn("new", F.coalesce((F.col("start") - F.lag("start").over(w) > gap).cast("int"), F.lit(1)))
-    runs = fired.withColumn("run", F.sum("new").over(w))
-    return runs.groupBy("series_id", "run").agg(F.min("start").alias("start"), F.max("start").alias("end"), F.max("corr").alias("peak"), F.count("*").alias("n")).drop("run")
+    runs = parts.withColumn("new", F.coalesce((F.col("start") - F.lag("end").over(w) > gap).cast("int"), F.lit(1))).withColumn("run", F.sum("new").over(w))
+    return runs.groupBy("series_id", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.max("peak").alias("peak"), F.sum("n").alias("n")).drop("run")
 
 
 def anomalies(profile: DataFrame, smooth: int = 1, exclusion: int | None = None, top: int = 1) -> DataFrame:

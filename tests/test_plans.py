@@ -50,3 +50,13 @@ def test_large_models_are_refused(spark, monkeypatch):
     monkeypatch.setattr(motifs, "MODEL_BYTES", 100)
     with pytest.raises(ValueError):
         motifs.model_matrix(model)
+
+
+@pytest.mark.parametrize("chunk", [3, 4096])
+def test_runs_join_over_chunks(spark, monkeypatch, chunk):
+    monkeypatch.setattr(apps, "CHUNK", chunk)
+    v = [1, 1, 1, 1, 0, 1, 0, 0, 0, 1, 1, 0, 0, 1]
+    p = spark.createDataFrame([("s", i, float(x)) for i, x in enumerate(v)], "series_id string, start long, corr double")
+    got = lambda g: sorted((r["start"], r["end"], r["n"]) for r in apps.detect(p, 0.5, g).collect())
+    assert got(1) == [(0, 3, 4), (5, 5, 1), (9, 10, 2), (13, 13, 1)]
+    assert got(3) == [(0, 5, 5), (9, 13, 3)]
