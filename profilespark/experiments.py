@@ -38,12 +38,9 @@ def rows(spark: SparkSession, data: list[tuple], schema: str) -> DataFrame:
 # Fidelity to the oracle
 
 
-def fidelity(name: str, train: DataFrame, test: DataFrame, m: int, k: int, spec: NetSpec, epochs: int, mode: str = "causal") -> list[tuple]:
-    """(series, method, size, pearson, mae, n): exact, network and motifs against the oracle.
-
-    ``causal`` is for one series that goes on; archives and streams of different series take ``full``.
-    """
-    oracle = profile.oracle_profile(train, test, m, mode).persist()
+def fidelity(name: str, train: DataFrame, test: DataFrame, m: int, k: int, spec: NetSpec, epochs: int) -> list[tuple]:
+    """(series, method, size, pearson, mae, n): exact, network and motifs against the oracle that sees all data before."""
+    oracle = profile.oracle_profile(train, test, m, "causal").persist()
     own = profile.self_profile(train, m).persist()
     weights, _ = train_net(scheme.with_targets(train, own, spec), spec, epochs=epochs, seed=1, shards=1)
     preds = {
@@ -62,15 +59,39 @@ def fidelity(name: str, train: DataFrame, test: DataFrame, m: int, k: int, spec:
 
 @query
 def table3_fidelity(spark: SparkSession, sf: str) -> DataFrame:
-    """Tag lengths of pages (S12), the planted wave (S8), shipped quantities (S4), and noise as a control (S1)."""
-    tags = src.tags(spark, sf)
-    first = F.col("series_id").cast("long") % 3 == 0
-    out = fidelity("tags", tags.filter(first), tags.filter(~first), 16, 128, NetSpec(M=16, J=4, S=4, width=0.25), 12, "full")
+    """The planted wave (S8), shipped quantities (S4), and noise as a control (S1), against the causal oracle."""
+    out = []
     for name, s, cut_, epochs in (("planted", src.planted(spark, sf), TRAIN, 40), ("ship_days", src.ship_days(spark, sf), 1940, 12), ("noise", src.hourly(spark, sf), TRAIN, 40)):
         out += fidelity(name, s.filter(F.col("pos") < cut_), s.filter(F.col("pos") >= cut_), 24, 128, NET_DAYS, epochs)
     return rows(spark, out, "series string, method string, size int, pearson double, mae double, n long")
 
 
+def table3_words(spark: SparkSession, sf: str) -> DataFrame:
+    """The same on word lengths of all documents (S5, m = 32), where passages do repeat: every third document is the archive.
+
+    The oracle is the best match of each test window in all documents, which makes this the one workload of quadratic cost: a minute at
+    sf0.001, several at sf0.01. So it is not among the registered queries.
+    """
+    m, spec = 32, NetSpec(M=32, J=8, S=4, width=0.25)
+    words = src.words(spark, sf).persist()
+    first = F.col("series_id").cast("long") % 3 == 0
+    train, test = words.filter(first), words.filter(~first)
+    oracle = profile.cross_profile(test, words, m, exclusion=profile.exclusion_zone(m)).persist()
+    own = profile.self_profile(train, m).persist()
+    weights, _ = train_net(scheme.with_targets(train, own, spec, hop=16), spec, epochs=8, seed=1, shards=4)
+    preds = {("exact", 0): profile.cross_profile(test, train, m), ("network", sizing.net_parameters(spec)): predict_net(test, spec, weights, hop=spec.n_out)}
+    model = motifs.train_motifs(train, own, m, 4096).persist()
+    for k in (128, 1024, 4096):
+        preds["motifs", k] = motifs.predict_motifs(test, motifs.truncate(model, k), m)
+    out = []
+    for (method, size), p in preds.items():
+        r = measures.correlation_to_oracle(p, oracle).first()
+        out.append((method, size, round(r["pearson"], 6), round(r["mae"], 6), r["n"]))
+    for d in (words, oracle, own, model):
+        d.unpersist()
+    return rows(spark, out, "method string, size int, pearson double, mae double, n long")
+
+
 @query
 def fidelity_by_threshold(spark: SparkSession, sf: str) -> DataFrame:
     """One stretch seen by several models: motifs at two diversity thresholds and several sizes, beside the exact values."""
