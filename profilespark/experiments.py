@@ -472,7 +472,7 @@ def upkeep_cost(spark: SparkSession, sf: str) -> DataFrame:
     values = [float(r[0]) for r in src.ticks(spark, sf).filter("pos < 8000").orderBy("pos").select("value").collect()]
     exact, m, out = IncrementalExact(24, 12), 24, []
     model = np.lib.stride_tricks.sliding_window_view(np.array(values[:500]), m)[::5]
-    for at in (500, 2000, min(8000, len(values)) - 40):
+    for at in sorted({min(h, len(values) - 40) for h in (500, 2000, 7960)}):
         exact.values = values[:at]
         t = time.perf_counter()
         for v in values[at : at + 40]:
