@@ -23,22 +23,25 @@ TILE = 2048
 CHUNK = 1 << 16
 
 
-def fingerprint(text: bytes | None, width: int = WIDTH) -> int:
-    """The 64-bit fingerprint of a text: bit set if it is set in over half the shingle hashes; 0 without words.
+def spans(text: bytes | None, width: int) -> tuple[bytes, np.ndarray, np.ndarray]:
+    """The words of a text joined by blanks, and where its shingles of ``width`` words start and end; a shorter text is one shingle.
 
     bytes.lower() changes A-Z only and bytes.split() splits at blank and tab to carriage return, which
     is what the word rule asks for.
     """
     words = (text or b"").lower().split()
-    if not words:
-        return 0
-    body = b" ".join(words)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-    starts = np.concatenate(([0], ends[:-1] + 1))
+    starts = np.concatenate(([0], ends[:-1] + 1)) if words else ends
     if len(words) > width:
         starts, ends = starts[: -(width - 1) or None], ends[width - 1 :]
     else:
         starts, ends = starts[:1], ends[-1:]
+    return b" ".join(words), starts, ends
+
+
+def fingerprint(text: bytes | None, width: int = WIDTH) -> int:
+    """The 64-bit fingerprint of a text: bit set if it is set in over half the shingle hashes; 0 without words."""
+    body, starts, ends = spans(text, width)
     digest, total, counts = xxhash.xxh64_digest, len(starts), np.zeros(BITS, np.int64)
     for at in range(0, total, CHUNK):
         hashes = b"".join([digest(body[s:e], SEED) for s, e in zip(starts[at : at + CHUNK].tolist(), ends[at : at + CHUNK].tolist())])
