@@ -13,47 +13,51 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import cut, table
+from profilespark.llm.common import table
 
 #: Labelled rows that the model is fitted on, at most so many of each label, in the order of a hash of the doc_id.
 EXAMPLES_PER_LABEL = 2500
-#: Terms kept by the model, the most telling ones first.
-MAX_TERMS = 1 << 16
-#: A term is kept if its G-squared statistic against the label is at least this.
+#: A word's terms are the word and its prefixes of these lengths, which stand for inflected forms.
+PREFIXES = (3, 5)
+NEIGHBOURS = 30
+#: Examples of a block, and texts scored together.
+BLOCK, TOGETHER = 32, 128
+#: A term in at least this share of the examples is stored in dense tiles, one for each block; others as postings.
+DENSE_SHARE = 1 / 20
+#: Blocks of highest bound that are scored before any is abandoned.
+FIRST_BLOCKS = 4
+#: The calibration counts a term as evidence if its G-squared statistic against the label is at least this.
 MIN_G2 = 18.0
-PREFIXES = (3, 4, 5, 6)
-NEIGHBOURS = 15
-BLOCK = 32
 FOLDS = 3
 THRESHOLD = 0.3
-#: What the calibration sees of a text without telling terms.
-NOTHING = np.array([1.0, 0.0, 0.0, 0.0])
+#: Cosines closer than this are ties.
+TIE = 1e-5
 WORDS = re.compile(r"[^\W\d_]+")
 LONG_TEXT = 1 << 20
-#: Words whose terms a worker remembers.
-CACHE_WORDS = 1 << 17
+#: Words whose terms a worker remembers during a task.
+CACHE_WORDS = 1 << 16
 
 
-def distinct_words(text: str) -> set[str]:
-    """Letter runs of a lower-cased text; long texts are streamed."""
+def word_counts(text: str) -> Counter:
+    """Letter runs of a lower-cased text with their counts; long texts are streamed."""
     if len(text) <= LONG_TEXT:
-        return set(WORDS.findall(text.lower()))
-    found, matches = set(), (m.group().lower() for m in WORDS.finditer(text))
-    while some := set(islice(matches, 1 << 16)):
-        found |= some
+        return Counter(WORDS.findall(text.lower()))
+    found, matches = Counter(), (m.group().lower() for m in WORDS.finditer(text))
+    while some := list(islice(matches, 1 << 16)):
+        found.update(some)
     return found
 
 
 def word_terms(word: str) -> list[str]:
-    """A word's terms: itself, and its prefixes, which stand for inflected forms."""
     return [f"={word}", *(f"^{word[:k]}" for k in PREFIXES if len(word) >= k)]
 
 
 def text_terms(text: str) -> Counter:
-    """Terms of a text with the number of different words that carry each."""
+    """Terms of a text with their counts."""
     out: Counter = Counter()
-    for w in distinct_words(text):
-        out.update(word_terms(w))
+    for w, n in word_counts(text).items():
+        for t in word_terms(w):
+            out[t] += n
     return out
 
 
@@ -63,130 +67,211 @@ def labelled(labels: DataFrame) -> DataFrame:
     return known.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
 
 
+def ragged(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The places of stretches that begin at ``starts`` and hold ``sizes``, one after another."""
+    ends = np.cumsum(sizes)
+    return np.repeat(starts - ends + sizes, sizes) + np.arange(ends[-1] if len(ends) else 0)
+
+
+@dataclass
+class Examples:
+    """Sparse rows of term counts (CSR) of labelled texts."""
+
+    doc_id: np.ndarray
+    label: np.ndarray
+    offsets: np.ndarray
+    ids: np.ndarray
+    counts: np.ndarray
+
+    def pick(self, rows: np.ndarray) -> Examples:
+        sizes = np.diff(self.offsets)[rows]
+        at = ragged(self.offsets[rows], sizes)
+        return Examples(self.doc_id[rows], self.label[rows], np.concatenate(([0], np.cumsum(sizes))), self.ids[at], self.counts[at])
+
+
 @dataclass
 class Model:
     """A block-max index over labelled examples, and the calibration of its votes.
 
-    Postings of a term are sorted by example; ``starts[term, block]`` is where a block's part begins and
-    ``peaks[term, block]`` the largest weight there. Weights are those of unit vectors.
+    Examples that are alike stand in one block. A common term is a column of ``tiles`` (one row an example) and of
+    ``tops`` (one row a block: the largest weight there). Of any other term, ``entries`` says from where to where its blocks
+    stand, each with its number, its largest weight ``peak`` and its postings. Weights are those of unit vectors.
     """
 
     terms: dict[str, int]
-    weight: np.ndarray
+    idf: np.ndarray
+    column: np.ndarray
+    tiles: np.ndarray
+    tops: np.ndarray
+    entries: np.ndarray
+    block: np.ndarray
+    peak: np.ndarray
+    starts: np.ndarray
+    postings: np.ndarray
+    values: np.ndarray
     examples: np.ndarray
     label: np.ndarray
     mass: np.ndarray
-    postings: np.ndarray
-    values: np.ndarray
-    starts: np.ndarray
-    peaks: np.ndarray
     prior: float
-    slope: np.ndarray = field(default_factory=lambda: np.zeros(4))
+    odds: np.ndarray
+    slope: np.ndarray = field(default_factory=lambda: np.zeros(3))
     cache: dict = field(default_factory=dict)
 
-    def vector(self, counts: dict[int, int]) -> tuple[np.ndarray, np.ndarray, float, int]:
-        """Term ids, unit weights, the length before scaling and the number of telling words."""
-        ids = np.fromiter(counts, np.int64, len(counts))
-        w = self.weight[ids] * (1 + np.log(np.fromiter(counts.values(), float, len(counts))))
-        norm = float(np.sqrt(w @ w))
-        return ids, w / norm if norm else w, norm, sum(counts.values())
-
-    def nearest(self, ids: np.ndarray, w: np.ndarray, k: int = NEIGHBOURS) -> list[tuple[float, int]]:
-        """The k largest cosines (value, example), ties to the smaller example: blocks by falling bound, until none can enter."""
-        bound = w @ self.peaks[ids]
-        best: list[tuple[float, int]] = []
-        for b in np.argsort(-bound, kind="stable"):
-            if bound[b] <= 0 or (len(best) == k and bound[b] < -best[-1][0] - 1e-12):
-                break
-            score = np.zeros(BLOCK)
-            for t, x in zip(ids, w):
-                s, e = self.starts[t, b], self.starts[t, b + 1]
-                score[self.postings[s:e] - b * BLOCK] += x * self.values[s:e]
-            best = sorted(best + [(-v, b * BLOCK + j) for j, v in enumerate(score) if v > 0])[:k]
-        return [(-v, int(j)) for v, j in best]
-
-    def inputs(self, near: list[tuple[float, int]], norm: float, total: int) -> np.ndarray:
-        """What the calibration sees: the neighbours' weighted vote, and how much evidence the text holds."""
-        sim = np.array([v for v, _ in near])
-        rows = [j for _, j in near]
-        share = sim**2 * self.mass[rows] if rows else np.zeros(0)
-        vote = (float(share @ self.label[rows]) + 0.05 * self.prior) / (float(share.sum()) + 0.05) if rows else 0.0
-        return np.array([1.0, vote, vote * np.log1p(norm), vote * np.log1p(total)])
-
-    def score(self, x: np.ndarray) -> float:
-        return float(1 / (1 + np.exp(-np.clip(x @ self.slope, -30, 30))))
-
-    def score_text(self, text: str) -> tuple[float, list[tuple[float, int]]]:
-        """The calibrated score, and the evidence: the nearest examples as (cosine, doc_id)."""
-        counts = self.counts(text)
-        if not counts:
-            return self.score(NOTHING), []
-        ids, w, norm, total = self.vector(counts)
-        near = self.nearest(ids, w)
-        return self.score(self.inputs(near, norm, total)), [(v, int(self.examples[j])) for v, j in near]
-
-    def counts(self, text: str) -> dict[int, int]:
-        cache, out = self.cache, {}
-        for word in distinct_words(text):
-            found = cache.get(word)
-            if found is None:
-                found = tuple(i for t in word_terms(word) if (i := self.terms.get(t)) is not None)
-                if len(cache) >= CACHE_WORDS:
-                    cache.clear()
-                cache[word] = found
-            for i in found:
-                out[i] = out.get(i, 0) + 1
-        return out
-
-
-def g_squared(a: np.ndarray, n1: float, b: np.ndarray, n0: float) -> np.ndarray:
-    """Likelihood-ratio statistic of a term in a of n1 toxic and b of n0 other examples; 0 where it does not speak for toxic."""
-    total = a + b
-    out = np.zeros(len(a))
-    for seen, n in ((a, n1), (b, n0)):
-        for x, expected in ((seen, total * n / (n1 + n0)), (n - seen, (n1 + n0 - total) * n / (n1 + n0))):
-            with np.errstate(divide="ignore", invalid="ignore"):
-                out += 2 * np.where(x > 0, x * np.log(x / np.maximum(expected, 1e-12)), 0)
-    return np.where(a / max(n1, 1) > b / max(n0, 1), out, 0)
-
-
-def build(names: list[str], pos: np.ndarray, neg: np.ndarray, n1: int, n0: int, rows: list[tuple[int, int, dict[int, int]]], rates: tuple[float, float]) -> Model:
-    """Index the examples (doc_id, label, counts by place in ``names``) on the terms that tell."""
-    g2 = g_squared(pos, n1, neg, n0) if len(names) else np.zeros(0)
-    keep = np.flatnonzero(g2 >= MIN_G2)
-    keep = keep[np.argsort(-g2[keep], kind="stable")][:MAX_TERMS]
-    place = {int(old): new for new, old in enumerate(keep)}
-    odds = np.log((pos[keep] + 0.5) / (n1 + 1)) - np.log((neg[keep] + 0.5) / (n0 + 1))
-    weight = np.maximum(odds, 0.1) * np.log1p((n1 + n0) / (pos[keep] + neg[keep]))
-    model = Model({names[old]: new for old, new in place.items()}, weight, *[np.zeros(0)] * 7, 0.0)
-    vectors = []
-    for doc_id, y, counts in rows:
-        own = {place[i]: c for i, c in counts.items() if i in place}
-        if own:
-            vectors.append((min(own), doc_id, y, *model.vector(own)[:2]))
-    vectors.sort(key=lambda v: v[:2])  # examples that share their most telling term stand in one block
-    n, n_terms = len(vectors), len(keep)
-    blocks = max(1, -(-n // BLOCK))
-    model.examples = np.array([v[1] for v in vectors], np.int64)
-    model.label = np.array([v[2] for v in vectors], float)
-    model.mass = np.where(model.label == 1, 1 / rates[1], 1 / rates[0])
-    model.prior = (n1 / rates[1]) / max(n1 / rates[1] + n0 / rates[0], 1e-9)
-    term = np.concatenate([v[3] for v in vectors]) if n else np.zeros(0, np.int64)
-    row = np.repeat(np.arange(n), [len(v[3]) for v in vectors]) if n else np.zeros(0, np.int64)
-    value = np.concatenate([v[4] for v in vectors]) if n else np.zeros(0)
-    order = np.lexsort((row, term))
-    term, row, value = term[order], row[order], value[order]
-    model.postings, model.values = row, value
-    model.starts = np.searchsorted(term * blocks + row // BLOCK, np.arange(n_terms * blocks + 1)) if n_terms else np.zeros(1, np.int64)
-    model.starts = np.stack([model.starts[np.arange(n_terms) * blocks + b] for b in range(blocks + 1)], axis=1) if n_terms else np.zeros((0, 2), np.int64)
-    model.peaks = np.zeros((n_terms, blocks))
-    np.maximum.at(model.peaks, (term, row // BLOCK), value)
-    return model
+    def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(offsets, ids, counts) of the texts' known terms."""
+        cache, sizes, ids, counts = self.cache, [], [], []
+        for text in texts:
+            own: dict[int, int] = {}
+            for word, n in word_counts(text).items():
+                found = cache.get(word)
+                if found is None:
+                    found = tuple(i for t in word_terms(word) if (i := self.terms.get(t)) is not None)
+                    if len(cache) >= CACHE_WORDS:
+                        cache.clear()
+                    cache[word] = found
+                for i in found:
+                    own[i] = own.get(i, 0) + n
+            sizes.append(len(own))
+            ids.append(np.fromiter(own, np.int32, len(own)))
+            counts.append(np.fromiter(own.values(), np.int64, len(own)))
+        return np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), np.concatenate(ids), np.concatenate(counts)
+
+    def nearest(self, offsets: np.ndarray, ids: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.ndarray, np.ndarray]:
+        """(cosines, examples), one row a text, its k largest cosines by fall, ties to the smaller example; 0 where there are fewer.
+
+        Bounds of all blocks come from tops and peaks. The blocks of highest bound give a first k-th cosine; blocks whose
+        bound stays below it are abandoned, and the others are scored.
+        """
+        n, blocks = len(offsets) - 1, len(self.tops)
+        text = np.repeat(np.arange(n), np.diff(offsets))
+        common = self.column[ids] >= 0
+        query = np.zeros((n, self.tiles.shape[1]), np.float32)
+        query[text[common], self.column[ids[common]]] = weights[common]
+        rare, owner, weight = ids[~common], text[~common], weights[~common]
+        sizes = self.entries[rare + 1] - self.entries[rare]
+        entry, owner, weight = ragged(self.entries[rare], sizes), np.repeat(owner, sizes), np.repeat(weight, sizes)
+        bound = query @ self.tops.T + np.bincount(owner * blocks + self.block[entry], weight * self.peak[entry], n * blocks).reshape(n, blocks)
+        score = np.zeros((n, blocks * BLOCK), np.float32)
+        done = np.zeros((n, blocks), bool)
+
+        def fill(wanted: np.ndarray) -> None:
+            for b in np.flatnonzero(wanted.any(axis=0)):
+                rows = np.flatnonzero(wanted[:, b])
+                score[rows, b * BLOCK : (b + 1) * BLOCK] = query[rows] @ self.tiles[b * BLOCK : (b + 1) * BLOCK].T
+            hit = wanted[owner, self.block[entry]]
+            e, size = entry[hit], (self.starts[entry + 1] - self.starts[entry])[hit]
+            at = ragged(self.starts[e], size)
+            cell = np.repeat(owner[hit], size) * (blocks * BLOCK) + self.postings[at]
+            flat = score.reshape(-1)
+            if len(cell):
+                low = np.bincount(cell, np.repeat(weight[hit], size) * self.values[at], n * blocks * BLOCK)
+                flat += low.astype(np.float32)
+            done[wanted] = True
+
+        first = min(FIRST_BLOCKS, blocks)
+        wanted = np.zeros((n, blocks), bool)
+        np.put_along_axis(wanted, np.argpartition(-bound, first - 1, axis=1)[:, :first], True, axis=1)
+        fill(wanted & (bound > 0))
+        k = min(k, blocks * BLOCK)
+        least = np.maximum(-np.partition(-score, k - 1, axis=1)[:, k - 1], 0)
+        fill((bound > 0) & (bound >= least[:, None] - 2 * TIE) & ~done)
+        # Ties are ranked by example: all cells within a tie of the k-th stay in until they are sorted.
+        rounded = np.round(score / TIE).astype(np.int64) * (blocks * BLOCK) + (blocks * BLOCK - 1 - np.arange(blocks * BLOCK))
+        best = np.argpartition(-rounded, k - 1, axis=1)[:, :k]
+        best = np.take_along_axis(best, np.argsort(-np.take_along_axis(rounded, best, 1), axis=1), 1)
+        return np.take_along_axis(score, best, 1).astype(np.float64), best
+
+    def vectors(self, offsets: np.ndarray, ids: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Unit TF-IDF weights of rows of counts."""
+        return unit(self.idf[ids] * (1 + np.log(counts)), offsets)
+
+    def inputs(self, offsets: np.ndarray, ids: np.ndarray, near: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+        """What the calibration sees of each text: the neighbours' vote, weighted by cosine, and the log-odds of its telling terms."""
+        cosine, rows = near
+        share = np.where(cosine > TIE, cosine, 0) * self.mass[rows]
+        vote = ((share * self.label[rows]).sum(axis=1) + 0.01 * self.prior) / (share.sum(axis=1) + 0.01)
+        telling = np.add.reduceat(np.append(self.odds[ids], 0.0), offsets[:-1]) * (np.diff(offsets) > 0)
+        return np.stack([np.ones(len(vote)), vote, np.log1p(telling)], axis=1)
+
+    def score(self, x: np.ndarray) -> np.ndarray:
+        return 1 / (1 + np.exp(-np.clip(x @ self.slope, -30, 30)))
+
+    def score_texts(self, texts: list[str], evidence: bool = False) -> tuple[np.ndarray, list[list[tuple[float, int]]]]:
+        """Calibrated scores, and if asked for the evidence: each text's nearest examples as (cosine, doc_id)."""
+        scores, found = [np.zeros(0)], []
+        for at in range(0, len(texts), TOGETHER):
+            offsets, ids, counts = self.counted(texts[at : at + TOGETHER])
+            near = self.nearest(offsets, ids, self.vectors(offsets, ids, counts))
+            scores.append(self.score(self.inputs(offsets, ids, near)))
+            if evidence:
+                found += [[(float(v), int(self.examples[j])) for v, j in zip(c, r) if v > TIE] for c, r in zip(*near)]
+        return np.concatenate(scores), found
+
+
+def unit(weights: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """Each row's weights scaled to length one."""
+    norm = np.sqrt(np.add.reduceat(np.append(weights**2, 0.0), offsets[:-1]) * (np.diff(offsets) > 0)) if len(offsets) > 1 else np.zeros(0)
+    return weights / np.repeat(np.where(norm > 0, norm, 1), np.diff(offsets))
+
+
+def telling_odds(pos: np.ndarray, n1: int, neg: np.ndarray, n0: int) -> np.ndarray:
+    """Log-odds of terms in pos of n1 toxic and neg of n0 other examples; 0 unless they speak for toxic with G-squared MIN_G2."""
+    total, out = pos + neg, np.zeros(len(pos))
+    for seen, n in ((pos, n1), (neg, n0)):
+        for x, expected in ((seen, total * n / max(n1 + n0, 1)), (n - seen, (n1 + n0 - total) * n / max(n1 + n0, 1))):
+            out += 2 * np.where(x > 0, x * np.log(np.maximum(x, 1e-12) / np.maximum(expected, 1e-12)), 0)
+    odds = np.log((pos + 0.5) / (n1 + 1)) - np.log((neg + 0.5) / (n0 + 1))
+    return np.where((out >= MIN_G2) & (odds > 0), odds, 0)
+
+
+def alike_order(rows: Examples, df: np.ndarray) -> np.ndarray:
+    """Examples by their most weighty term among the 64 most common ones, then by size, so that a block's examples are alike."""
+    common = np.full(len(df), -1)
+    common[np.argsort(-df, kind="stable")[:64]] = np.arange(min(64, len(df)))
+    owner = np.repeat(np.arange(len(rows.label)), np.diff(rows.offsets))
+    value = np.where(common[rows.ids] >= 0, rows.counts, 0)
+    leader = np.full(len(rows.label), -1)
+    by = np.lexsort((-common[rows.ids], value, owner))
+    leader[owner[by]] = np.where(value[by] > 0, common[rows.ids[by]], -1)
+    return np.lexsort((rows.doc_id, np.diff(rows.offsets), leader))
+
+
+def build(terms: dict[str, int], rows: Examples, rates: tuple[float, float]) -> Model:
+    """Index all ``rows`` on all their terms; ``rates`` are the shares of each label that the sample holds."""
+    size = len(terms)
+    df = np.bincount(rows.ids, minlength=size)
+    rows = rows.pick(alike_order(rows, df))
+    n, blocks = len(rows.label), max(1, -(-len(rows.label) // BLOCK))
+    idf = np.log1p(n / np.maximum(df, 1))
+    owner = np.repeat(np.arange(n), np.diff(rows.offsets))
+    value = unit(idf[rows.ids] * (1 + np.log(rows.counts)), rows.offsets)
+    common = np.flatnonzero(df >= max(2, n * DENSE_SHARE))
+    column = np.full(size, -1, np.int32)
+    column[common] = np.arange(len(common))
+    tiles = np.zeros((blocks * BLOCK, len(common)), np.float32)
+    dense = column[rows.ids] >= 0
+    tiles[owner[dense], column[rows.ids[dense]]] = value[dense]
+    order = np.lexsort((owner[~dense], rows.ids[~dense]))
+    term, place, weight = rows.ids[~dense][order].astype(np.int64), owner[~dense][order], value[~dense][order]
+    key = term * blocks + place // BLOCK
+    new = np.flatnonzero(np.diff(key, prepend=-1))
+    label = rows.label.astype(float)
+    pos = np.bincount(rows.ids, label[owner], minlength=size)
+    n1 = int(label.sum())
+    return Model(
+        terms, idf, column, tiles, tiles.reshape(blocks, BLOCK, -1).max(axis=1),
+        np.searchsorted(term[new], np.arange(size + 1)), (key[new] % blocks).astype(np.int32),
+        np.maximum.reduceat(weight, new).astype(np.float32) if len(new) else np.zeros(0, np.float32),
+        np.append(new, len(term)), place.astype(np.int32), weight.astype(np.float32),
+        np.append(rows.doc_id, np.zeros(blocks * BLOCK - n, np.int64)), np.append(label, np.zeros(blocks * BLOCK - n)),
+        np.append(np.where(label == 1, 1 / rates[1], 1 / rates[0]), np.zeros(blocks * BLOCK - n)),
+        (n1 / rates[1]) / max(n1 / rates[1] + (n - n1) / rates[0], 1e-9), telling_odds(pos, n1, df - pos, n - n1),
+    )
 
 
 def calibrate(xs: np.ndarray, ys: np.ndarray, ws: np.ndarray) -> np.ndarray:
     """Logistic regression by Newton steps, lightly held to zero."""
-    beta, ridge = np.zeros(xs.shape[1]), np.diag([1e-3, 1e-2, 1e-2, 1e-2])
+    beta, ridge = np.zeros(xs.shape[1]), np.diag([1e-3] + [1e-2] * (xs.shape[1] - 1))
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(xs @ beta, -30, 30)))
         grad = xs.T @ (ws * (ys - p)) - ridge @ beta
@@ -198,83 +283,77 @@ def calibrate(xs: np.ndarray, ys: np.ndarray, ws: np.ndarray) -> np.ndarray:
     return beta
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_label: int = EXAMPLES_PER_LABEL) -> Model:
-    """Fit on at most ``per_label`` labelled rows of each label; what reaches the driver is bounded by that and MAX_TERMS.
+def fitted(terms: dict[str, int], rows: Examples, fold: np.ndarray, rates: tuple[float, float]) -> Model:
+    """The index over all rows, calibrated on rows that are scored by indexes over the other folds."""
+    final = build(terms, rows, rates)
+    n1 = int(rows.label.sum())
+    if n1 in (0, len(rows.label)):
+        final.slope = np.array([30.0 if n1 else -30.0, 0, 0])
+        return final
+    xs, ys = [], []
+    for held in range(FOLDS):
+        part, out = build(terms, rows.pick(np.flatnonzero(fold != held)), rates), rows.pick(np.flatnonzero(fold == held))
+        known = np.bincount(rows.pick(np.flatnonzero(fold != held)).ids, minlength=len(terms)) > 0
+        for at in range(0, len(out.label), TOGETHER):
+            some = out.pick(np.arange(at, min(at + TOGETHER, len(out.label))))
+            owner, seen = np.repeat(np.arange(len(some.label)), np.diff(some.offsets)), known[some.ids]
+            offsets = np.concatenate(([0], np.cumsum(np.bincount(owner[seen], minlength=len(some.label)))))
+            ids, counts = some.ids[seen], some.counts[seen]
+            xs.append(part.inputs(offsets, ids, part.nearest(offsets, ids, part.vectors(offsets, ids, counts))))
+            ys.append(some.label)
+    ys = np.concatenate(ys).astype(float)
+    final.slope = calibrate(np.concatenate(xs), ys, np.where(ys == 1, 1 / rates[1], 1 / rates[0]))
+    return final
 
-    Terms are counted on the executors. For calibration every fold is scored by a model fitted on the
-    other folds, terms included.
-    """
+
+def sample(docs: DataFrame, labels: DataFrame, per_label: int) -> tuple[pa.Table, dict[int, int]]:
+    """(doc_id, toxic, fold, terms, counts) of at most ``per_label`` rows of each label, by doc_id, and how many rows there are of each."""
     known = labelled(labels)
     sizes = {int(r.toxic): r["count"] for r in known.groupBy("toxic").count().collect()}
     rank = F.xxhash64("doc_id", F.lit(17))
-    picked = None
-    for y in (0, 1):
-        part = known.filter(F.col("toxic") == y).orderBy(rank, "doc_id").limit(per_label)
-        picked = part if picked is None else picked.unionByName(part)
-    picked = picked.withColumn("fold", F.pmod(F.xxhash64("doc_id", F.lit(18)), F.lit(FOLDS)).cast("int"))
+    zero, one = (known.filter(F.col("toxic") == y).orderBy(rank, "doc_id").limit(per_label) for y in (0, 1))
+    picked = zero.unionByName(one).withColumn("fold", F.pmod(F.xxhash64("doc_id", F.lit(18)), F.lit(FOLDS)).cast("int"))
     # The picked rows are at most 2 * per_label, 16 bytes each. One text for each doc_id: the smallest.
     texts = docs.join(F.broadcast(picked), "doc_id").groupBy("doc_id", "toxic", "fold").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"))
-    texts = cut(texts)
 
-    def explode_terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for y, fold, text in zip(b.column("toxic").to_pylist(), b.column("fold").to_pylist(), b.column("text").to_pylist()):
-                terms = list(text_terms(text))
-                yield pa.record_batch([pa.array(terms, pa.string()), pa.array([y * FOLDS + fold] * len(terms), pa.int32())], names=["term", "cell"])
-
-    cells = [F.sum((F.col("cell") == c).cast("int")).alias(f"c{c}") for c in range(2 * FOLDS)]
-    counts = texts.select("toxic", "fold", "text").mapInArrow(explode_terms, "term string, cell int").groupBy("term").agg(*cells)
-    in_pos, in_neg = sum(F.col(f"c{FOLDS + f}") for f in range(FOLDS)), sum(F.col(f"c{f}") for f in range(FOLDS))
-    shape = {(r.toxic, r.fold): r["count"] for r in texts.groupBy("toxic", "fold").count().collect()}
-    n_fold = np.array([[shape.get((y, f), 0) for f in range(FOLDS)] for y in (0, 1)], float)
-    telling = counts.filter((in_pos >= 3) & (in_pos * max(n_fold[0].sum(), 1) > in_neg * max(n_fold[1].sum(), 1) * 2))
-    telling = telling.orderBy((in_pos / (in_neg + 1)).desc(), in_pos.desc(), "term").limit(4 * MAX_TERMS)
-    found = telling.toPandas()
-    names = found["term"].tolist()
-    cell = found[[f"c{c}" for c in range(2 * FOLDS)]].to_numpy(float).reshape(-1, 2, FOLDS)
-    place = {t: i for i, t in enumerate(names)}
-    known_terms = docs.sparkSession.sparkContext.broadcast(place)
-
-    def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            own = [{known_terms.value[t]: c for t, c in text_terms(x).items() if t in known_terms.value} for x in b.column("text").to_pylist()]
-            yield pa.record_batch(
-                [b.column("doc_id"), b.column("toxic"), b.column("fold"), pa.array([list(o) for o in own], pa.list_(pa.int32())), pa.array([list(o.values()) for o in own], pa.list_(pa.int32()))],
-                names=["doc_id", "toxic", "fold", "ids", "counts"],
-            )
-
-    rows = texts.mapInArrow(project, "doc_id long, toxic int, fold int, ids array<int>, counts array<int>").collect()
-    rows = sorted((r.doc_id, r.toxic, r.fold, dict(zip(r.ids, r.counts))) for r in rows)
-    taken = {y: sum(r[1] == y for r in rows) for y in (0, 1)}
-    rates = tuple(min(1.0, min(per_label, sizes.get(y, 0)) / sizes[y]) if sizes.get(y) else 1.0 for y in (0, 1))
-
-    def model(held: int | None) -> Model:
-        use = [f for f in range(FOLDS) if f != held]
-        own = [(i, y, c) for i, y, f, c in rows if f in use]
-        return build(names, cell[:, 1, use].sum(axis=1), cell[:, 0, use].sum(axis=1), sum(y for _, y, _ in own), sum(1 - y for _, y, _ in own), own, rates)
-
-    final = model(None)
-    xs, ys, ws = [], [], []
-    for held in range(FOLDS):
-        part = model(held)
-        for _, y, f, c in rows:
-            if f == held:
-                own = {part.terms[names[i]]: k for i, k in c.items() if names[i] in part.terms}
-                ids, w, norm, total = part.vector(own)
-                xs.append(part.inputs(part.nearest(ids, w), norm, total) if own else NOTHING)
-                ys.append(y)
-                ws.append(1 / rates[y])
-    if taken[0] and taken[1]:
-        final.slope = calibrate(np.array(xs), np.array(ys, float), np.array(ws))
-    else:
-        final.slope = NOTHING * (-30.0 if not taken[1] else 30.0)
-    return final
+            own = [text_terms(t.as_py()) for t in b.column("text")]
+            terms, counts = pa.array([list(c) for c in own], pa.list_(pa.string())), pa.array([list(c.values()) for c in own], pa.list_(pa.int64()))
+            yield pa.record_batch([*(b.column(c) for c in ("doc_id", "toxic", "fold")), terms, counts], names=["doc_id", "toxic", "fold", "terms", "counts"])
+
+    return texts.mapInArrow(count, "doc_id long, toxic int, fold int, terms array<string>, counts array<long>").toArrow().sort_by("doc_id").combine_chunks(), sizes
+
+
+def fit(docs: DataFrame, labels: DataFrame, per_label: int = EXAMPLES_PER_LABEL) -> Model:
+    """Fit on at most ``per_label`` labelled rows of each label, on all their terms; what reaches the driver is bounded by that.
+
+    For calibration every fold is scored by a model fitted on the other folds, weights of terms included.
+    """
+    found, sizes = sample(docs, labels, per_label)
+    columns = {c: found.column(c).combine_chunks() for c in found.column_names}
+    columns = {c: v.chunk(0) if isinstance(v, pa.ChunkedArray) else v for c, v in columns.items()}
+    encoded = columns["terms"].flatten().dictionary_encode()
+    terms = {t: i for i, t in enumerate(encoded.dictionary.to_pylist())}
+    lengths = np.array([len(x) for x in columns["counts"]], np.int64)
+    label = columns["toxic"].to_numpy(zero_copy_only=False).astype(np.int64)
+    rows = Examples(
+        columns["doc_id"].to_numpy(zero_copy_only=False), label, np.concatenate(([0], np.cumsum(lengths))), encoded.indices.to_numpy(zero_copy_only=False),
+        columns["counts"].flatten().to_numpy(zero_copy_only=False),
+    )
+    rates = tuple(min(1.0, min(per_label, sizes[y]) / sizes[y]) if sizes.get(y) else 1.0 for y in (0, 1))
+    return fitted(terms, rows, columns["fold"].to_numpy(zero_copy_only=False), rates)
+
+
+def _texts(column: pa.Array) -> Iterator[list[str]]:
+    for at in range(0, len(column), TOGETHER):
+        yield [t or "" for t in column.slice(at, TOGETHER).to_pylist()]
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, per_label: int = EXAMPLES_PER_LABEL) -> DataFrame:
     """One row per row of ``docs``: doc_id, held_out, score, predicted, and evidence (nearest examples) if asked for.
 
-    Null texts count as empty; texts without telling terms get the score of such texts in the sample.
+    Null texts count as empty; texts without a term of the sample get the score of a vote at the prior.
     held_out is false for a null doc_id. Without labels of one kind every score is that of the other. The
     model (at most 2 * per_label examples) is broadcast; documents are scored where they are read.
     """
@@ -284,13 +363,18 @@ def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, p
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = shared.value
         for b in batches:
-            scored = [tool.score_text(t.as_py() or "") for t in b.column("text")]
-            columns = [b.column("doc_id"), b.column("held_out"), pa.array([s for s, _ in scored], pa.float64())]
+            scores, found = [np.zeros(0)], []
+            for texts in _texts(b.column("text")):
+                s, e = tool.score_texts(texts, evidence)
+                scores.append(s)
+                found += e
+            columns = [b.column("doc_id"), b.column("held_out"), pa.array(np.concatenate(scores))]
             names = ["doc_id", "held_out", "score"]
             if evidence:
-                columns.append(pa.array([[{"doc_id": i, "cosine": v} for v, i in e] for _, e in scored], pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64())]))))
+                columns.append(pa.array([[{"doc_id": i, "cosine": v} for v, i in e] for e in found], pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64())]))))
                 names.append("evidence")
             yield pa.record_batch(columns, names=names)
+        tool.cache.clear()
 
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), F.col("text").cast("string").alias("text"))
@@ -305,9 +389,10 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tool = shared.value
         for b in batches:
-            yield b.filter(pa.array([shared.value.score_text(t.as_py() or "")[0] < THRESHOLD for t in b.column(at)], pa.bool_()))
-        shared.value.cache.clear()
+            yield b.filter(pa.array(np.concatenate([np.zeros(0, bool), *(tool.score_texts(texts)[0] < THRESHOLD for texts in _texts(b.column(at).cast(pa.string())))])))
+        tool.cache.clear()
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -322,25 +322,77 @@ def test_toxicity(spark, nothing):
     assert toxicity.score_documents(docs.limit(0), labels).count() == 0
 
 
-def test_block_max_index_is_exact():
-    rng = np.random.default_rng(8)
-    names = [f"t{k}" for k in range(40)]
-    rows = [(i, int(i % 3 == 0), {int(k): int(rng.integers(1, 4)) for k in rng.choice(40, rng.integers(1, 9), replace=False)}) for i in range(300)]
-    pos, neg = np.full(40, 60.0), np.full(40, 5.0)
-    m = toxicity.build(names, pos, neg, 100, 200, rows, (1.0, 1.0))
-    place = {int(d): j for j, d in enumerate(m.examples)}
-    dense = np.zeros((300, len(m.terms)))
-    for d, _, c in rows:
-        ids, w, *_ = m.vector({m.terms[names[k]]: n for k, n in c.items()})
-        dense[place[d], ids] = w
-    for _ in range(60):
-        ids, w, *_ = m.vector({int(k): 1 for k in rng.choice(40, 5, replace=False)})
-        q = np.zeros(len(m.terms))
-        q[ids] = w
-        s = dense @ q
-        want = sorted([(-round(v, 9), j) for j, v in enumerate(s) if v > 0])[: toxicity.NEIGHBOURS]
-        got = m.nearest(ids, w)
-        assert [round(v, 9) for v, _ in got] == [-v for v, _ in want]
+def _model(seed: int, n: int, monkeypatch=None):
+    """A fitted model over random texts, with the texts and labels."""
+    rng = np.random.default_rng(seed)
+    vocab = ["".join(rng.choice(list("aeiokmnrst"), rng.integers(2, 8))) for _ in range(400)]
+    share = 1 / np.arange(1, 401)
+    texts = [" ".join(rng.choice(vocab, rng.integers(1, 60), p=share / share.sum())) for _ in range(n)]
+    texts[5] = texts[6] = texts[7]
+    label = np.array([int("k" in t[:4]) for t in texts])
+    own = [toxicity.text_terms(t) for t in texts]
+    terms = {t: i for i, t in enumerate(sorted(set().union(*own)))}
+    offsets = np.concatenate(([0], np.cumsum([len(c) for c in own])))
+    ids = np.array([terms[t] for c in own for t in c], np.int32)
+    rows = toxicity.Examples(np.arange(n) * 10, label, offsets, ids, np.array([v for c in own for v in c.values()], np.int64))
+    return toxicity.fitted(terms, rows, np.arange(n) % 3, (0.5, 1.0)), texts, own, label
+
+
+def _dense(model, own):
+    """Unit TF-IDF rows over the model's terms, from their definition."""
+    out = np.zeros((len(own), len(model.terms)))
+    for i, c in enumerate(own):
+        for t, n in c.items():
+            if t in model.terms:
+                out[i, model.terms[t]] = model.idf[model.terms[t]] * (1 + np.log(n))
+    return out / np.maximum(np.sqrt((out**2).sum(axis=1, keepdims=True)), 1e-12)
+
+
+@pytest.mark.parametrize("n", [1, 40, 700])
+def test_whole_scores_equal_a_dense_brute_force(n):
+    if n < 8:
+        model, texts, own, label = _model(8, 8)
+    else:
+        model, texts, own, label = _model(n, n)
+    n = len(texts)
+    queries = [*texts[: n // 2 : 3], "", "zzzz unknown", texts[0] * 3, *_model(99, 120)[1]]
+    scores, found = model.score_texts(queries, evidence=True)
+    # All labelled texts are indexed, on all their terms, each weighing by count and rarity.
+    assert sorted(model.examples[:n]) == [10 * i for i in range(n)] and len(model.terms) == len(set().union(*own))
+    for t, i in model.terms.items():
+        assert model.idf[i] == pytest.approx(np.log1p(n / sum(t in c for c in own)))
+    place = {int(d) // 10: j for j, d in enumerate(model.examples[:n])}
+    rows, mine = _dense(model, own), _dense(model, [toxicity.text_terms(q) for q in queries])
+    prior = (label.sum() / 1.0) / (label.sum() + (n - label.sum()) / 0.5)
+    odds = toxicity.telling_odds(np.array([sum(t in c for c, y in zip(own, label) if y) for t in model.terms], float), int(label.sum()), np.array([sum(t in c for c, y in zip(own, label) if not y) for t in model.terms], float), int(n - label.sum()))
+    for q, cosines in enumerate(mine @ rows.T):
+        order = sorted(range(n), key=lambda i: (-round(cosines[i] / toxicity.TIE), place[i]))[: toxicity.NEIGHBOURS]
+        near = [i for i in order if cosines[i] > toxicity.TIE]
+        assert [v for v, _ in found[q]] == pytest.approx([cosines[i] for i in near], abs=1e-5)
+        share = {i: cosines[i] * (1 if label[i] else 2) for i in near}
+        vote = (sum(s for i, s in share.items() if label[i]) + 0.01 * prior) / (sum(share.values()) + 0.01)
+        telling = sum(odds[model.terms[t]] for t in toxicity.text_terms(queries[q]) if t in model.terms)
+        want = 1 / (1 + np.exp(-np.clip(np.array([1, vote, np.log1p(telling)]) @ model.slope, -30, 30)))
+        rivals = sorted(cosines, reverse=True)
+        if len(rivals) <= toxicity.NEIGHBOURS or rivals[toxicity.NEIGHBOURS - 1] - rivals[toxicity.NEIGHBOURS] > 3 * toxicity.TIE:
+            assert scores[q] == pytest.approx(want, abs=1e-3)
+
+
+def test_blocks_are_abandoned_without_loss(monkeypatch):
+    model, texts, own, _ = _model(3, 900)
+    scored = []
+    tiles = model.tiles
+
+    class Counting(np.ndarray):
+        def __getitem__(self, key):
+            if isinstance(key, slice):
+                scored.append(key.start)
+            return super().__getitem__(key)
+
+    model.tiles = tiles.view(Counting)
+    cosine, rows = model.nearest(*(lambda o, i, c: (o, i, model.vectors(o, i, c)))(*model.counted([texts[0]])), k=1)
+    assert cosine[0, 0] == pytest.approx(1, abs=1e-5) and own[int(model.examples[rows[0, 0]]) // 10] == own[0]
+    assert len(set(scored)) < len(model.tops)
 
 
 # Top-k
