@@ -63,16 +63,44 @@ def test_exact_dedup(docs, nothing):
     assert exact_dedup.drop_exact_duplicates(nothing).count() == 0
 
 
-def test_smallest_identifier_and_compaction(spark):
-    index = exact_dedup.DigestIndex(spark, "min", fanout=2)
-    for batch in ([(1, b"a"), (5, b"b")], [(0, b"b"), (9, b"c")], [(2, b"c"), (7, b"a")]):
-        d = spark.createDataFrame(batch, "id long, digest binary").withColumn("uid", F.monotonically_increasing_id())
-        index.flush(d)
-        got = index.compact()
-    assert sorted((bytes(r.digest), r.id, r.n) for r in got.collect()) == [(b"a", 1, 2), (b"b", 0, 2), (b"c", 2, 2)]
-    assert [len(x) for x in index.levels] in ([1, 1], [0, 0, 1])
-    probe = index.probe(spark.createDataFrame([(b"a",), (b"z",)], "digest binary"))
-    assert sorted((bytes(r.digest), r.id) for r in probe.collect() if r.id is not None) == [(b"a", 1)]
+@pytest.mark.parametrize("keep", ["min", "max"])
+def test_null_identifiers_lose_and_weak_digests_are_told_apart(docs, keep):
+    groups = defaultdict(list)
+    for i, t, _ in DOCS:
+        groups[low(t)].append(i)
+    pick = {"min": min, "max": max}[keep]
+    want = sorted((str(i), str(pick((x for x in groups[low(t)] if x is not None), default=None)), len(groups[low(t)]), hashlib.sha256(low(t).encode()).hexdigest()) for i, t, _ in DOCS)
+    # Digests of one bit: nearly every text clashes, and only the byte comparison tells them apart.
+    for weak in (lambda sha: sha, lambda sha: F.substring(sha, 1, 1), lambda sha: F.lit("one").cast("binary")):
+        got = exact_dedup.exact_dedup(docs, keep, digest=weak).collect()
+        assert sorted((str(r.doc_id), str(r.keep_id), r.group_size, r.text_sha256) for r in got) == want
+        assert sum(r.kept for r in got) == len(groups)
+
+
+def test_runs_tiers_and_filters(spark):
+    index = exact_dedup.DigestIndex(spark, "min", fanout=2, capacity=100)
+    for batch in ([(1, b"a"), (5, b"b"), (6, b"b")], [(0, b"b"), (9, b"c")], [(2, b"c"), (7, b"a")], [(None, b"a"), (8, b"d")], [(3, b"d")]):
+        index.flush(spark.createDataFrame(batch, "id long, digest binary").withColumn("uid", F.monotonically_increasing_id()))
+    assert [len(x) for x in index.levels] == [1, 0, 1]
+    assert sorted((bytes(r.digest), r.id, r.n) for r in index.compact().collect()) == [(b"a", 1, 3), (b"b", 0, 3), (b"c", 2, 2), (b"d", 3, 2)]
+    probe = index.probe(spark.createDataFrame([(b"a",), (b"z",), (b"d",)], "digest binary"))
+    assert sorted((bytes(r.digest), r.id) for r in probe.collect()) == [(b"a", 1), (b"d", 3), (b"z", None)]
+    assert exact_dedup.DigestIndex(spark).compact().count() == 0
+
+
+def test_filters_keep_new_digests_out_of_the_merge(spark):
+    index = exact_dedup.DigestIndex(spark, "max", fanout=4, capacity=4000)
+    rows = spark.range(4000).select(F.unhex(F.sha2(F.col("id").cast("string"), 256)).alias("digest"), "id", F.col("id").alias("uid"), (F.col("id") % 3).cast("int").alias("table"))
+    index.flush(rows.unionByName(rows.filter("id < 50").withColumn("table", F.lit(2)).withColumn("uid", F.col("id") + 9000)))
+    runs = index.levels[0]
+    pages = spark.read.schema("bits binary, page long").parquet(runs[0].pages)
+    kept = index.marked(index._rows(runs[1]), pages)
+    assert kept.count() == 1333
+    assert kept.filter("maybe").count() < 200  # 1333 digests, none of them in the other run
+    own = index.marked(index._rows(runs[0]), pages)
+    assert own.filter("not maybe").count() == 0
+    found = index.compact()
+    assert found.count() == 4000 and found.filter("n > 1").count() == 50 and found.filter("n > 1 and id < 50").count() == 50
 
 
 # SimHash
