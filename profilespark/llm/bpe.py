@@ -15,7 +15,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from profilespark.llm.common import table
+from profilespark.llm.common import released, slices, table
 
 #: Fixed value: the pattern by which byte-level vocabularies of this kind split text before merging.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -214,9 +214,10 @@ def encode_documents(docs: DataFrame, path: str | None = None, ids: bool = True,
     spec = spark.sparkContext.broadcast(vocabulary(path))
     kept = ["doc_id", *keep]
 
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = codec(spec.value)
-        for b in batches:
+        for b in slices(batches):
             counts, tokens, before, after = [], [], [], []
             for text in b.column("text"):
                 packed = tool.encode(text.as_py() or "")

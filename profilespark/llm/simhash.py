@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import cut, packed, table
+from profilespark.llm.common import cut, packed, released, table
 from profilespark.llm.components import connected_components
 
 BITS = 64
@@ -50,6 +50,7 @@ def fingerprint(text: bytes | None, width: int = WIDTH) -> int:
     return int.from_bytes(np.packbits(2 * counts > total).tobytes(), "big")
 
 
+@released
 def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         texts = b.column("text").cast(pa.binary())
@@ -65,23 +66,24 @@ def fingerprints(docs: DataFrame) -> DataFrame:
 def within_radius(fps: np.ndarray, queries: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarray]:
     """Index pairs (query, column) whose distance is at most ``radius``, by bit-sliced comparison.
 
-    The fingerprints stand as 64 vertical bit planes, 64 columns to a machine word. A cell is one query
-    against one word of columns; the differing bits of plane after plane enter a carry-save counter per
+    Fingerprints are 64-bit words, or rows of several words. They stand as vertical bit planes, 64 columns to a machine
+    word. A cell is one query against one word of columns; the differing bits of plane after plane enter a carry-save counter per
     column, which saturates one above the radius. Cells all of whose columns are saturated are abandoned.
     """
-    n = len(fps)
+    fps, queries = fps.reshape(len(fps), -1), queries.reshape(len(queries), -1)
+    n, words = fps.shape
     n_words = -(-n // 64)
-    padded = np.zeros(n_words * 64, np.uint64)
+    padded = np.zeros((n_words * 64, words), np.uint64)
     padded[:n] = fps
-    planes = np.packbits(np.unpackbits(padded.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").T.copy(), axis=1, bitorder="little").view(np.uint64)
+    planes = np.packbits(np.unpackbits(padded.view(np.uint8), axis=1, bitorder="little").T.copy(), axis=1, bitorder="little").view(np.uint64)
     valid = np.packbits(np.arange(n_words * 64) < n, bitorder="little").view(np.uint64)
     full = np.uint64(0xFFFFFFFFFFFFFFFF)
     q_of, w_of = (x.ravel() for x in np.meshgrid(np.arange(len(queries)), np.arange(n_words), indexing="ij"))
     depth = int(radius + 1).bit_length()
     counter = [np.zeros(len(q_of), np.uint64) for _ in range(depth)]
     over = ~valid[w_of]
-    for plane in range(BITS):
-        flips = np.where((queries[q_of] >> np.uint64(plane)) & np.uint64(1), full, np.uint64(0))
+    for plane in range(64 * words):
+        flips = np.where((queries[q_of, plane // 64] >> np.uint64(plane % 64)) & np.uint64(1), full, np.uint64(0))
         carry = planes[plane][w_of] ^ flips
         for level in range(depth):
             carry, counter[level] = counter[level] & carry, counter[level] ^ carry

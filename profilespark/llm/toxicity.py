@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import table
+from profilespark.llm.common import released, slices, table
 
 #: Labelled rows that the model is fitted on, at most so many of each label, in the order of a hash of the doc_id.
 EXAMPLES_PER_LABEL = 2500
@@ -316,8 +316,9 @@ def sample(docs: DataFrame, labels: DataFrame, per_label: int) -> tuple[pa.Table
     # The picked rows are at most 2 * per_label, 16 bytes each. One text for each doc_id: the smallest.
     texts = docs.join(F.broadcast(picked), "doc_id").groupBy("doc_id", "toxic", "fold").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"))
 
+    @released
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             own = [text_terms(t.as_py()) for t in b.column("text")]
             terms, counts = pa.array([list(c) for c in own], pa.list_(pa.string())), pa.array([list(c.values()) for c in own], pa.list_(pa.int64()))
             yield pa.record_batch([*(b.column(c) for c in ("doc_id", "toxic", "fold")), terms, counts], names=["doc_id", "toxic", "fold", "terms", "counts"])
@@ -360,9 +361,10 @@ def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, p
     model = fit(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text")), labels, per_label)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = shared.value
-        for b in batches:
+        for b in slices(batches):
             scores, found = [np.zeros(0)], []
             for texts in _texts(b.column("text")):
                 s, e = tool.score_texts(texts, evidence)
@@ -388,9 +390,10 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
 
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = shared.value
-        for b in batches:
+        for b in slices(batches):
             yield b.filter(pa.array(np.concatenate([np.zeros(0, bool), *(tool.score_texts(texts)[0] < THRESHOLD for texts in _texts(b.column(at).cast(pa.string())))])))
         tool.cache.clear()
 

@@ -225,36 +225,39 @@ def test_lines(spark, nothing):
     rows = [(k, "\n".join([f"own {k} a", f"own {k} b", *body, f"own {k} c"]), 1) for k in range(6)] + [(8, None, 1), (9, "", 1), (10, "\n\n\n", 1), (10, "\n\n\n", 1), (None, "\n".join(body), 1)]
     d = spark.createDataFrame(rows, "doc_id long, text string, parts int")
     got = line_dedup.dedup_lines(d).collect()
-    chunks = {}
-
-    def cut(t):
-        lines, out, cur = t.split("\n"), [], []
-        prev = 0
-        for i, x in enumerate(lines):
-            h = int(hashlib.md5(x.encode()).hexdigest()[:8], 16)
-            cur.append(x)
-            if (h + 31 * prev) % 3 == 0 or i == len(lines) - 1:
-                out.append(cur)
-                cur = []
-            prev = h
-        return out
-
-    order = sorted({(i is None, i or 0, t or "") for i, t, _ in rows})
-    want = {}
+    order = sorted({(i is None, i or 0, t or "") for i, t, _ in rows}, key=lambda r: r[:2])
+    seen, want = set(), {}
     for none, i, t in order:
-        kept = []
-        for c in cut(t):
-            k = "\n".join(c)
-            if len(c) >= 2 and k in chunks:
-                continue
-            chunks.setdefault(k, 1)
-            kept.append(k)
-        want[none, i, t] = "\n".join(kept)
-    assert sorted(r.text for r in got) == sorted(want[i is None, i or 0, t or ""] for i, t, _ in rows)
-    assert sum(r.n_removed_lines for r in got) >= 20
+        lines = t.split("\n")
+        lost = set()
+        for k, pair in enumerate(zip(lines, lines[1:])):
+            if pair in seen:
+                lost |= {k, k + 1}
+            seen.add(pair)
+        want[none, i, t] = ("\n".join(x for k, x in enumerate(lines) if k not in lost), len(lost))
+    assert sorted((r.text, r.n_removed_lines) for r in got) == sorted(want[i is None, i or 0, t or ""] for i, t, _ in rows)
+    # The passage goes whole from all documents but one, and nothing else does.
+    assert sum(r.n_removed_lines for r in got) == 6 * 12 + 2 * 3
+    # Larger divisors remove a part of that, never more.
+    coarse = line_dedup.dedup_lines(d, divisor=3).collect()
+    assert 0 < sum(r.n_removed_lines for r in coarse) < sum(r.n_removed_lines for r in got)
+    for r in coarse:
+        assert r.n_lines == r.n_removed_lines + (len(r.text.split("\n")) if r.n_lines > r.n_removed_lines else 0)
     assert line_dedup.dedup_lines(nothing).count() == 0
 
 
+def test_keys_that_clash_and_very_long_texts(spark, monkeypatch):
+    monkeypatch.setattr(line_dedup, "line_hashes", lambda lines: F.transform(lines, lambda line: F.length(line).cast("long")))
+    rows = [(1, "aa\nbb\ncc"), (2, "xx\naa\nbb"), (3, "bb\naa\nzz"), (4, "xx\naa")]
+    got = {r.doc_id: r.text for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: "aa\nbb\ncc", 2: "xx", 3: "bb\naa\nzz", 4: ""}
+    monkeypatch.undo()
+    body = [f"line {k}" for k in range(60_000)]
+    rows = [(1, "\n".join(body)), (2, "\n".join(["own", *body, "end"])), (3, "\n".join(["same"] * 30_000))]
+    got = {r.doc_id: r for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[1].n_removed_lines == 0 and got[2].text == "own\nend" and got[3].text == "same"
+
+
 # Chat
 
 

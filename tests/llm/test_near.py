@@ -58,3 +58,39 @@ def test_pipeline_drops_near_copies(spark):
     kept = {r.doc_id for r in corpus_pipeline.simhash(spark, docs, "").collect()}
     assert kept == {g for _, g in slow_groups(rows)}
     assert len(kept) < simhash.drop_near_duplicates(docs).count()
+
+
+def test_tiles_of_large_buckets(spark, monkeypatch):
+    monkeypatch.setattr(near, "TILE", 8)
+    rows = texts()
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(map(tuple, near.near_groups(docs).collect())) == slow_groups(rows)
+
+
+def test_wide_fingerprints_compare_bit_sliced(monkeypatch):
+    rng = np.random.default_rng(3)
+    fps = rng.integers(0, 1 << 64, (300, near.FP_WORDS), np.uint64)
+    for k in range(1, 300, 3):  # some at known distances
+        fps[k] = fps[k - 1]
+        fps[k, rng.integers(near.FP_WORDS)] ^= np.uint64((1 << int(rng.integers(1, 64))) - 1)
+    for radius in (3, 30, near.RADIUS):
+        i, j = simhash.within_radius(fps, fps[:100], radius)
+        want = np.bitwise_count(fps[:100, None] ^ fps[None]).sum(axis=2) <= radius
+        assert sorted(zip(i.tolist(), j.tolist())) == sorted(zip(*(x.tolist() for x in np.nonzero(want))))
+    cell = {"side": rng.integers(0, 2, 300), "fp": fps, "n": rng.integers(50, 60, 300), "root": rng.integers(0, 40, 300), "node": np.arange(300)}
+    direct = near._near_pairs(cell, 80)
+    monkeypatch.setattr(near, "DIRECT", 0)
+    sliced = near._near_pairs(cell, 80)
+    assert len(direct[0]) and sorted(zip(*map(np.ndarray.tolist, direct))) == sorted(zip(*map(np.ndarray.tolist, sliced)))
+
+
+def test_radius_holds_what_is_similar():
+    """Of pairs at Jaccard 0.8, none exceeds the radius; the mean distance is as stated."""
+    rng, far = np.random.default_rng(2), []
+    for n in (9, 45, 450):
+        for _ in range(150):
+            both = rng.integers(0, 1 << 64, n // 9 * 8, np.uint64)
+            a, b = (np.unique(np.concatenate([both, rng.integers(0, 1 << 64, n // 9, np.uint64)])) for _ in range(2))
+            x, y = (np.frombuffer(near.set_fingerprint(near.least_hashes(s)), np.uint64) for s in (a, b))
+            far.append(int(np.bitwise_count(x ^ y).sum()))
+    assert max(far) <= near.RADIUS and 30 < np.mean(far) < 42
