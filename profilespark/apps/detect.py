@@ -55,15 +55,24 @@ def inject(series: DataFrame, kind: str, start: int, length: int, donor: DataFra
     raise ValueError(kind)
 
 
-def segment(profile: DataFrame, n: int, m: int) -> DataFrame:
+def segment(profile: DataFrame, n: int, m: int, chunk_len: int = CHUNK) -> DataFrame:
     """(series_id, cut, arcs, ideal, score): how many match arcs cross each place against the number that random arcs would; low scores
-    part regimes. Needs exact match places in the same series of n windows."""
+    part regimes. Needs exact match places in the same series of n windows.
+
+    Arcs are summed chunk by chunk; what a chunk starts from is the sum of those before it, so only chunks, not places, of a whole series are
+    put in order."""
     arcs = profile.filter(F.col("nn_series") == F.col("series_id")).select("series_id", F.least("start", "nn_start").alias("a"), F.greatest("start", "nn_start").alias("b"))
     marks = arcs.select("series_id", F.explode(F.array(F.struct((F.col("a") + 1).alias("cut"), F.lit(1).alias("d")), F.struct(F.col("b").alias("cut"), F.lit(-1).alias("d")))).alias("x"))
     sums = marks.groupBy("series_id", F.col("x.cut").alias("cut")).agg(F.sum("x.d").alias("d"))
-    spread = profile.select("series_id").distinct().select("series_id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("cut"))
-    w = Window.partitionBy("series_id").orderBy("cut").rowsBetween(Window.unboundedPreceding, 0)
-    out = spread.join(sums, ["series_id", "cut"], "left").withColumn("arcs", F.sum(F.coalesce("d", F.lit(0))).over(w))
+    last = F.lit((n - 1) // chunk_len).cast("long")
+    chunks = profile.select("series_id").distinct().select("series_id", F.explode(F.sequence(F.lit(0).cast("long"), last)).alias("chunk"))
+    totals = sums.groupBy("series_id", F.floor(F.col("cut") / chunk_len).alias("chunk")).agg(F.sum("d").alias("t"))
+    before = Window.partitionBy("series_id").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
+    chunks = chunks.join(totals, ["series_id", "chunk"], "left").select("series_id", "chunk", F.coalesce(F.sum("t").over(before), F.lit(0)).alias("base"))
+    places = F.sequence(F.col("chunk") * chunk_len, F.least(F.col("chunk") * chunk_len + chunk_len, F.lit(n).cast("long")) - 1)
+    spread = chunks.select("series_id", "chunk", "base", F.explode(places).alias("cut"))
+    w = Window.partitionBy("series_id", "chunk").orderBy("cut").rowsBetween(Window.unboundedPreceding, 0)
+    out = spread.join(sums, ["series_id", "cut"], "left").withColumn("arcs", F.col("base") + F.sum(F.coalesce("d", F.lit(0))).over(w))
     ideal = F.lit(2.0) * F.col("cut") * (n - F.col("cut")) / n
     edge = (F.col("cut") < m) | (F.col("cut") >= n - m)
     return out.select("series_id", "cut", "arcs", F.round(ideal, 6).alias("ideal"), F.when(edge | (ideal <= 0), F.lit(1.0)).otherwise(F.round(F.least(F.col("arcs") / ideal, F.lit(1.0)), 6)).alias("score"))
@@ -89,10 +98,15 @@ def match_events(runs: DataFrame, catalogue: DataFrame, tol: int = 0, width: int
     return catalogue.join(hit, "event_id", "left").withColumn("found", F.coalesce("found", F.lit(0)))
 
 
-def suppress(detections: DataFrame, similarity: DataFrame, threshold: float) -> DataFrame:
-    """Detections none of whose windows is at ``threshold`` or more like a known artefact (``similarity``: profile against artefacts)."""
-    bad = similarity.filter(F.col("corr") >= threshold).select("series_id", F.col("start").alias("at"))
-    return detections.join(bad, (detections["series_id"] == bad["series_id"]) & (bad["at"] >= detections["start"]) & (bad["at"] <= detections["end"]), "left_anti")
+def suppress(detections: DataFrame, similarity: DataFrame, threshold: float, width: int = 1024) -> DataFrame:
+    """Detections none of whose windows is at ``threshold`` or more like a known artefact (``similarity``: profile against artefacts).
+
+    Detections are cut into buckets and joined on them; those that a bad window hits are left out.
+    """
+    bad = similarity.filter(F.col("corr") >= threshold).select("series_id", F.col("start").alias("at"), F.floor(F.col("start") / width).alias("b"))
+    cut_ = detections.select("series_id", "start", "end").withColumn("b", F.explode(F.sequence(F.floor(F.col("start") / width), F.floor(F.col("end") / width))))
+    hit = cut_.join(bad, ["series_id", "b"]).filter((F.col("at") >= F.col("start")) & (F.col("at") <= F.col("end"))).select("series_id", "start", "end").distinct()
+    return detections.join(hit, ["series_id", "start", "end"], "left_anti").select(*detections.columns)
 
 
 def mask_artefacts(archive_windows: DataFrame, similarity: DataFrame, threshold: float) -> DataFrame:

@@ -210,7 +210,7 @@ def latency_spread(spark: SparkSession, sf: str) -> DataFrame:
     model = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(values, m)[:500])
     spec, exact = NetSpec(M=m, J=32, S=8, width=0.25), IncrementalExact(m, m // 2)
     net = Inference(spec, init(spec))
-    exact.values = values[:-400].tolist()
+    exact.load(values[:-400])
     calls = {
         "motifs k=500": lambda i: motifs.predict_block(values[i : i + m][None, :], model),
         "network": lambda i: net(scheme.channels(values[i : i + spec.win_len][None, :], spec)),
@@ -473,7 +473,7 @@ def upkeep_cost(spark: SparkSession, sf: str) -> DataFrame:
     exact, m, out = IncrementalExact(24, 12), 24, []
     model = np.lib.stride_tricks.sliding_window_view(np.array(values[:500]), m)[::5]
     for at in sorted({min(h, len(values) - 40) for h in (500, 2000, 7960)}):
-        exact.values = values[:at]
+        exact.load(np.array(values[:at]))
         t = time.perf_counter()
         for v in values[at : at + 40]:
             exact.add(v)

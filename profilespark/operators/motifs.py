@@ -13,24 +13,35 @@ from profilespark.functions.correlation import any_above, best_of, correlations,
 from profilespark.operators.ranking import numbered
 from profilespark.operators.tiles import TILE_LEN, tile, windows
 from profilespark.schemas import MODEL
-from profilespark.session import cut
+from profilespark.session import scratch, written
 
 THRESHOLD = 0.95
 #: Candidates looked at in one round.
 BLOCK = 8192
-#: A model that is broadcast may have so many bytes of values.
-MODEL_BYTES = 512 << 20
+#: Rounds whose windows are fetched together.
+STRIDE_ROUNDS = 16
+#: A model that is broadcast may have so many bytes of values; the driver holds them twice while it puts them together.
+MODEL_BYTES = 256 << 20
 PREDICTED = "series_id string, start long, corr double, best_rank int"
 
 
 def rank_candidates(archive: DataFrame, profile: DataFrame, m: int) -> DataFrame:
-    """(pos, series_id, start, w, score): windows in the order in which they are considered, the most conserved first.
+    """(pos, series_id, start, score): places in the order in which they are considered, the most conserved first.
 
-    The order is a range-partitioned sort; places are numbered in two passes, counts per partition and then
-    offsets, so nothing is ordered in one task.
+    The order is a range-partitioned sort of places and scores alone; they are numbered in two passes, counts per partition
+    and then offsets, so nothing is ordered in one task and no window is moved.
     """
-    rows = windows(archive, m).join(profile.select("series_id", "start", F.col("corr").alias("score")), ["series_id", "start"])
-    return numbered(rows, F.col("score").desc(), F.col("series_id"), F.col("start"), name="pos")[0].select("pos", "series_id", "start", "w", "score")
+    rows = profile.select("series_id", "start", F.col("corr").alias("score"))
+    return numbered(rows, F.col("score").desc(), F.col("series_id"), F.col("start"), name="pos")[0].select("pos", "series_id", "start", "score")
+
+
+def windows_at(tiles: DataFrame, places: DataFrame, m: int, tile_len: int = TILE_LEN) -> DataFrame:
+    """``places(series_id, start, ...)`` with ``w``: each place meets its own tile."""
+    home = tiles.select(F.col("series_id").alias("_s"), F.floor(F.col("base_pos") / tile_len).alias("_c"), "base_pos", "vals")
+    joined = places.join(home, (F.col("series_id") == F.col("_s")) & (F.floor(F.col("start") / tile_len) == F.col("_c")))
+    whole = F.col("start") - F.col("base_pos") + m <= F.size("vals")
+    cut_ = F.slice("vals", (F.col("start") - F.col("base_pos") + 1).cast("int"), m)
+    return joined.filter(whole).withColumn("w", cut_).drop("_s", "_c", "base_pos", "vals")
 
 
 def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
@@ -39,14 +50,28 @@ def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: floa
     Rounds take the next block of candidates. Executors drop those too similar to any kept one; the at most
     ``block`` survivors are settled in rank order on the driver, which is exact, as a candidate only ever loses to windows kept
     before it. The loop ends at k kept ones or at the last candidate. What the driver holds is k + block windows.
+
+    The windows of the next STRIDE_ROUNDS rounds are fetched together, written by round, and each is read once; the archive is
+    passed once for that many rounds, and windows of later candidates are never made.
     """
     spark = archive.sparkSession
-    ranked = cut(rank_candidates(archive, profile, m))
-    total = ranked.count()
+    ranked = rank_candidates(archive, profile, m)
+    ranked = ranked.withColumn("round", F.floor(F.col("pos") / block).cast("int"))
+    path = scratch(spark, "ranked")
+    ranked.withColumn("stride", F.floor(F.col("round") / STRIDE_ROUNDS).cast("int")).write.partitionBy("stride").parquet(path)
+    ranked = spark.read.schema("pos long, series_id string, start long, score double, round int, stride int").parquet(path)
+    total = ranked.agg(F.coalesce(F.max("round") + 1, F.lit(0))).first()[0]
+    tiles = written(tile(archive, m), "tiles") if total else None
     kept_w = np.zeros((0, m))
     kept: list[tuple] = []
-    at = 0
+    at, stride = 0, None
     while at < total and len(kept) < k:
+        if at // STRIDE_ROUNDS != stride:
+            stride = at // STRIDE_ROUNDS
+            some = windows_at(tiles, ranked.filter(F.col("stride") == stride).drop("stride"), m)
+            path = scratch(spark, "candidates")
+            some.write.partitionBy("round").parquet(path)
+            candidates = spark.read.schema("pos long, series_id string, start long, score double, w array<double>, round int").parquet(path)
         shared = spark.sparkContext.broadcast((kept_w, unit(kept_w)))
 
         def survive(batches: Iterator[pd.DataFrame], shared=shared) -> Iterator[pd.DataFrame]:
@@ -57,8 +82,8 @@ def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: floa
                     b = b[~is_similar(w, model, d, of)]
                 yield b
 
-        part = ranked.filter((F.col("pos") >= at) & (F.col("pos") < at + block))
-        found = part.mapInPandas(survive, ranked.schema).toPandas().sort_values("pos")
+        part = candidates.filter(F.col("round") == at).drop("round")
+        found = part.mapInPandas(survive, part.schema).toPandas().sort_values("pos", ignore_index=True)
         new = settle(np.stack(found["w"].to_numpy()) if len(found) else np.zeros((0, m)), d, k - len(kept))
         for i in new:
             r = found.iloc[i]
@@ -66,7 +91,7 @@ def train_motifs(archive: DataFrame, profile: DataFrame, m: int, k: int, d: floa
         if new:
             kept_w = np.concatenate([kept_w, np.stack([found.iloc[i]["w"] for i in new])])
         shared.unpersist()
-        at += block
+        at += 1
     return spark.createDataFrame(kept, MODEL)
 
 
@@ -168,12 +193,16 @@ def random_motifs(archive: DataFrame, m: int, k: int, seed: int = 0) -> DataFram
 
 
 def model_matrix(model: DataFrame) -> np.ndarray:
-    """The model's windows by rank. Its size is checked, as it goes to the driver and to every task."""
+    """The model's windows by rank, as Arrow columns and never as rows. Its size is checked, as it goes to the driver and to every task."""
     size = model.agg(F.sum(F.size("w")) * 8).first()[0] or 0
     if size > MODEL_BYTES:
         raise ValueError(f"the model has {size} bytes; truncate it to {MODEL_BYTES}")
-    rows = sorted(model.select("rank", "w").collect(), key=lambda r: r["rank"])
-    return np.array([r["w"] for r in rows], float)
+    rows = model.select("rank", F.col("w").cast("array<double>").alias("w")).toArrow().sort_by("rank").combine_chunks()
+    if not rows.num_rows:
+        return np.zeros(0)
+    values = rows.column("w").combine_chunks()
+    values = values.chunk(0) if hasattr(values, "chunk") else values
+    return values.flatten().to_numpy().reshape(rows.num_rows, -1)
 
 
 def predict_block(w: np.ndarray, model: np.ndarray, of: np.ndarray | None = None, stop_at: float | None = None) -> tuple[np.ndarray, np.ndarray]:

@@ -10,13 +10,15 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilespark.functions.correlation import DIGITS, best_of, corr_to_dist, sliding, unit
+from profilespark.functions.correlation import DIGITS, best_of, corr_to_dist, unit
 from profilespark.operators.tiles import TILE_LEN, tile
 
 #: An archive up to this many bytes of values is sent to every task; a larger one is dealt out in a grid.
 BROADCAST_BYTES = 64 << 20
-#: Points of a group of tiles in the grid; a task holds two groups.
+#: Points of a group of tiles in the grid; a task holds two groups, at some 40 bytes a point.
 GROUP_POINTS = 1 << 20
+#: Windows of so many values or more are compared along diagonals.
+DIAGONAL_FROM = 192
 OUT = "series_id string, start long, corr double, nn_series string, nn_start long"
 
 
@@ -26,36 +28,81 @@ def exclusion_zone(m: int, exclusion: int | None = None) -> int:
 
 
 class Windows:
-    """The windows of some tiles, in order of series and place."""
+    """The windows of some tiles, in order of series and place, as strided views: memory is a few numbers a value, whatever m is.
+
+    ``rows`` makes unit rows for a block only when they are needed.
+    """
 
     def __init__(self, tiles: pd.DataFrame, m: int):
         tiles = tiles.sort_values(["series_id", "chunk"], kind="stable")
-        parts, series, starts = [], [], []
+        self.m, parts, codes, starts, first = m, [], [], [], []
+        names: dict[str, int] = {}
+        at = 0
         for name, base, vals in zip(tiles["series_id"], tiles["base_pos"], tiles["vals"]):
-            w = sliding(np.asarray(vals), m)
-            parts.append(w)
-            series.append(np.full(len(w), name, object))
-            starts.append(base + np.arange(len(w)))
-        self.w = np.concatenate(parts) if parts else np.zeros((0, m))
-        self.series = np.concatenate(series) if parts else np.zeros(0, object)
+            x = np.asarray(vals, float)
+            n = max(0, len(x) - m + 1)
+            if n:
+                parts.append(x)
+                codes.append(np.full(n, names.setdefault(name, len(names)), np.int32))
+                starts.append(base + np.arange(n))
+                first.append(at + np.arange(n))
+                at += len(x)
+        self.x = np.concatenate(parts) if parts else np.zeros(0)
+        self.at = np.concatenate(first).astype(np.int64) if parts else np.zeros(0, np.int64)
+        self.code = np.concatenate(codes) if parts else np.zeros(0, np.int32)
         self.start = np.concatenate(starts).astype(np.int64) if parts else np.zeros(0, np.int64)
-        self.unit = unit(self.w)
+        self.names = list(names)
+        self.view = np.lib.stride_tricks.sliding_window_view(self.x, m) if len(self.x) >= m else np.zeros((0, m))
+        # Where runs of neighbouring windows begin: a tile each.
+        self.runs = np.concatenate(([0], np.cumsum([len(c) for c in codes]))).astype(np.int64)
+
+    def __len__(self) -> int:
+        return len(self.at)
+
+    def rows(self, block: slice) -> np.ndarray:
+        """Unit rows of a block of windows."""
+        return unit(self.view[self.at[block]])
+
+    def moments(self) -> tuple[np.ndarray, np.ndarray]:
+        """Sum, and sqrt(m Sxx - Sx Sx), of every window, from running sums; exact, as values are scaled to integers."""
+        s, ss = (np.concatenate(([0.0], np.cumsum(v))) for v in (self.x, self.x * self.x))
+        sx, sxx = s[self.at + self.m] - s[self.at], ss[self.at + self.m] - ss[self.at]
+        return sx, np.sqrt(np.maximum(self.m * sxx - sx * sx, 0.0))
+
+
+def integral(x: np.ndarray, m: int) -> bool:
+    """Whether running sums of products of the values are exact in double precision."""
+    top = np.abs(x).max(initial=0.0)
+    return bool((x == np.floor(x)).all()) and top * top * max(len(x), 1) * m < 2.0**53
 
 
-def best_matches(q: Windows, r: Windows, excl: int | None, causal: bool = False, block: int = 1024) -> pd.DataFrame:
+def best_matches(q: Windows, r: Windows, excl: int | None, causal: bool = False, block: int = 512) -> pd.DataFrame:
     """The best match in ``r`` of every window in ``q``, rounded, ties to the smallest (series, start); windows without any are left out.
 
     ``excl`` None allows all matches; otherwise matches of the same series must be further away, and with
-    ``causal`` lie before.
+    ``causal`` lie before. Long windows of integers go along diagonals, where a product of two windows follows from the
+    one before it in constant time; short windows, and values that are not integers, by blocks of matrix products.
     """
-    names = {n: i for i, n in enumerate(dict.fromkeys([*q.series, *r.series]))}
-    qc = np.array([names[n] for n in q.series], np.int64)
-    rc = np.array([names[n] for n in r.series], np.int64)
-    best, where = np.full(len(q.w), -np.inf), np.zeros(len(q.w), np.int64)
-    for a in range(0, len(q.w), block):
-        for b in range(0, len(r.w), 4 * block):
-            qs, rs = slice(a, a + block), slice(b, b + 4 * block)
-            c = q.unit[qs] @ r.unit[rs].T
+    names = {n: i for i, n in enumerate(sorted({*q.names, *r.names}))}
+    qc = np.array([names[n] for n in q.names], np.int64)[q.code] if len(q) else np.zeros(0, np.int64)
+    rc = np.array([names[n] for n in r.names], np.int64)[r.code] if len(r) else np.zeros(0, np.int64)
+    best, where = np.full(len(q), -np.inf), np.zeros(len(q), np.int64)
+    if len(q) and len(r) and q.m >= DIAGONAL_FROM and integral(np.concatenate([q.x, r.x]), q.m):
+        _along_diagonals(q, r, qc, rc, excl, causal, best, where)
+    else:
+        _by_blocks(q, r, qc, rc, excl, causal, block, best, where)
+    ok = np.isfinite(best)
+    all_names = np.array([*names, ""], object)[:-1]
+    return pd.DataFrame({"series_id": all_names[qc[ok]], "start": q.start[ok], "corr": best[ok] + 0.0, "nn_series": all_names[rc[where[ok]]], "nn_start": r.start[where[ok]]})
+
+
+def _by_blocks(q: Windows, r: Windows, qc: np.ndarray, rc: np.ndarray, excl: int | None, causal: bool, block: int, best: np.ndarray, where: np.ndarray) -> None:
+    for b in range(0, len(r), 8 * block):
+        rs = slice(b, b + 8 * block)
+        right = r.rows(rs)
+        for a in range(0, len(q), block):
+            qs = slice(a, a + block)
+            c = q.rows(qs) @ right.T
             if excl is not None:
                 gap = q.start[qs][:, None] - r.start[rs][None, :]
                 same = qc[qs][:, None] == rc[rs][None, :]
@@ -64,8 +111,34 @@ def best_matches(q: Windows, r: Windows, excl: int | None, causal: bool = False,
             better = value > best[qs]
             best[qs] = np.where(better, value, best[qs])
             where[qs] = np.where(better, top + b, where[qs])
-    ok = np.isfinite(best)
-    return pd.DataFrame({"series_id": q.series[ok], "start": q.start[ok], "corr": best[ok] + 0.0, "nn_series": r.series[where[ok]], "nn_start": r.start[where[ok]]})
+
+
+def _along_diagonals(q: Windows, r: Windows, qc: np.ndarray, rc: np.ndarray, excl: int | None, causal: bool, best: np.ndarray, where: np.ndarray) -> None:
+    """Tile by tile: row after row of the products of a query tile's windows with all windows of a tile, each row from the one above."""
+    m = q.m
+    (sq, dq), (sr, dr) = q.moments(), r.moments()
+    for k in range(len(r.runs) - 1):
+        lo, hi = int(r.runs[k]), int(r.runs[k + 1])
+        y = r.x[r.at[lo] : r.at[hi - 1] + m]
+        s, d, n = sr[lo:hi], dr[lo:hi], hi - lo
+        inverse = np.divide(1.0, d, out=np.zeros(n), where=d > 0)
+        for j in range(len(q.runs) - 1):
+            first, last = int(q.runs[j]), int(q.runs[j + 1])
+            x = q.x[q.at[first] : q.at[last - 1] + m]
+            head = np.correlate(x, y[:m], "valid")
+            dots = np.correlate(y, x[:m], "valid")
+            for i in range(first, last):
+                o = i - first
+                if o:
+                    dots[1:] = dots[:-1] - x[o - 1] * y[: n - 1] + x[o + m - 1] * y[m : m + n - 1]
+                    dots[0] = head[o]
+                c = (m * dots - sq[i] * s) * inverse / dq[i] if dq[i] > 0 else np.zeros(n)
+                if excl is not None and qc[i] == rc[lo]:
+                    gap = q.start[i] - r.start[lo:hi]
+                    c = np.where(gap <= excl if causal else np.abs(gap) <= excl, -np.inf, c)
+                value = np.round(c.max(), DIGITS)
+                if value > best[i]:
+                    best[i], where[i] = value, lo + int((c >= value - 0.5 * 10.0**-DIGITS).argmax())
 
 
 def reduce_best(partial: DataFrame) -> DataFrame:

@@ -120,13 +120,12 @@ def stream_exact(stream: DataFrame, m: int, exclusion: int) -> DataFrame:
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         following, tail, new, ahead = _in_order(state, frames)
-        exact = IncrementalExact(m, exclusion)
-        exact.values = tail.tolist()
+        exact = IncrementalExact(m, exclusion, tail)
         rows = [r for v in new if (r := exact.add(v))]
         if rows:
             start, corr, nn = zip(*rows)
             yield pd.DataFrame({"series_id": key[0], "start": start, "corr": corr, "nn_start": nn})
-        _keep(state, following, np.array(exact.values), ahead)
+        _keep(state, following, exact.values, ahead)
 
     return stream.groupBy("series_id").applyInPandasWithState(step, "series_id string, start long, corr double, nn_start long", STATE, "append", GroupStateTimeout.NoTimeout)
 

@@ -1,6 +1,7 @@
 """Units, worked cases and invariants of the methods."""
 
 import numpy as np
+import pandas as pd
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as hs
@@ -219,3 +220,33 @@ def test_windows_of_tiles(spark):
     s = make(spark, range(50))
     got = sorted((r["start"], r["w"][0], r["w"][-1]) for r in tiles.windows(s, 7, 3, tile_len=10).collect())
     assert got == [(i, float(i), float(i + 6)) for i in range(0, 44, 3)]
+
+
+@pytest.mark.parametrize("causal", [False, True])
+def test_diagonals_equal_blocks(monkeypatch, causal):
+    rng = np.random.default_rng(6)
+    tiles = pd.DataFrame({"series_id": ["b", "a", "a"], "chunk": [0, 1, 0], "base_pos": [0, 200, 0], "vals": [rng.integers(0, 50, 400).astype(float), rng.integers(0, 9, 260).astype(float), np.r_[rng.integers(0, 9, 200), np.zeros(60)].astype(float)]})
+    for m in (8, 60):
+        w = profile.Windows(tiles, m)
+        assert w.x.nbytes + w.at.nbytes + w.start.nbytes + w.code.nbytes <= 32 * len(w.x)  # no copy of windows
+        monkeypatch.setattr(profile, "DIAGONAL_FROM", 10_000)
+        by_blocks = profile.best_matches(w, w, m // 2, causal, block=64)
+        monkeypatch.setattr(profile, "DIAGONAL_FROM", 1)
+        pd.testing.assert_frame_equal(profile.best_matches(w, w, m // 2, causal), by_blocks)
+    assert not profile.integral(np.array([0.5]), 8) and not profile.integral(np.full(1 << 20, 1e6), 1000)
+
+
+def test_incremental_products_stay_exact():
+    rng = np.random.default_rng(9)
+    x = np.r_[rng.integers(0, 30, 300), np.full(40, 7), rng.integers(0, 30, 2000)].astype(float)
+    a, b = IncrementalExact(16, 8), IncrementalExact(16, 8, x[:1000])
+    for i, v in enumerate(x):
+        got = a.add(v)
+        if i >= 1000:
+            assert b.add(v) == got
+        if i > 40 and i % 97 == 0:
+            w = np.lib.stride_tricks.sliding_window_view(x[: i + 1], 16)
+            n = len(w) - 1 - 8
+            c = np.round(correlations(w[-1:], np.ascontiguousarray(w[:n])), 6)[0]
+            assert got == (len(w) - 1, c.max(), int(c.argmax()))
+    assert a.state_bytes == 8 * len(x)
