@@ -37,6 +37,23 @@ def init(spec: NetSpec, seed: int = 0) -> dict[str, np.ndarray]:
     return p
 
 
+def fixed(spec: NetSpec, slope: float, steps: float) -> dict[str, np.ndarray]:
+    """Weights by a rule, for checks: the first channel's positive part passes through the shortcuts, and output o is the sigmoid of
+    ``slope`` times its mean over time plus ``steps`` times o."""
+    p = init(spec)
+    for name, w in p.items():
+        if name.endswith(".w"):
+            p[name] = np.zeros(w.shape)
+        elif name.endswith(".var"):
+            p[name] = np.full(w.shape, 1 - EPS)
+    for i in range(3):
+        if f"{i}.s.w" in p:
+            p[f"{i}.s.w"][0, 0, 0] = 1.0
+    p["out.w"][0, :] = slope
+    p["out.b"] = steps * np.arange(spec.n_out)
+    return p
+
+
 def trainable(name: str) -> bool:
     return not name.endswith((".mean", ".var"))
 

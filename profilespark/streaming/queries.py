@@ -6,6 +6,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from profilespark import queries as batch
+from profilespark.models import NetRegistry
+from profilespark.net.layers import fixed
+from profilespark.net.train import predict_net
 from profilespark.sources import series as src
 from profilespark.streaming import stream as st
 
@@ -123,14 +126,112 @@ def sink_memory(spark: SparkSession, sf: str) -> DataFrame:
     return spark.table(name)
 
 
-@query("SELECT 1 AS written")
+@query("SELECT count(*) AS written FROM events")
 def sink_noop(spark: SparkSession, sf: str) -> DataFrame:
-    """Runs the plan and drops the rows: for rates."""
-    src.ticks(spark, sf).write.format("noop").mode("overwrite").save()
-    return spark.createDataFrame([(1,)], "written int")
+    """A stream run to the end without an output, for rates; the rows that its progress reports."""
+    from uuid import uuid4
+
+    from profilespark.session import shared_dir
+
+    e = st.table_stream(spark, sf, "events").select("event_id", "value")
+    q = e.writeStream.format("noop").option("checkpointLocation", f"{shared_dir(spark)}/noop-{uuid4().hex}").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.createDataFrame([(sum(int(p["numInputRows"]) for p in q.recentProgress),)], "written long")
 
 
-@query("SELECT 1 AS seen")
+@query("SELECT unnest(range(0, 1000))::BIGINT AS value, 1 AS seen")
 def src_rate(spark: SparkSession, sf: str) -> DataFrame:
-    rate = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 10).load()
-    return spark.createDataFrame([(int(rate.isStreaming),)], "seen int")
+    """The rate source of numbered rows, run for one batch and counted by value."""
+    rate = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 1000).option("numPartitions", 4).load()
+    return st.drain(rate.select("value")).groupBy("value").agg(F.count("*").cast("int").alias("seen"))
+
+
+_LATE = "(SELECT max(ts) - INTERVAL 2 HOURS FROM events)"
+
+
+@query(f"""WITH h AS (SELECT date_trunc('hour', ts) AS s, count(*) AS n FROM events GROUP BY 1)
+SELECT strftime(s, '%Y-%m-%d %H') AS start, n + CASE WHEN s + INTERVAL 1 HOUR > {_LATE} THEN n ELSE 0 END AS n FROM h""")
+def st_late(spark: SparkSession, sf: str) -> DataFrame:
+    """All events arrive a second time, later than the watermark allows: hours that it has closed count the first time only, later ones both.
+
+    The last count of each hour is what an updating sink would hold."""
+    events = src.read(spark, sf, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    # The watermark of a batch holds from the next one on, so a batch that counts nothing lies between.
+    turns = (events, events.orderBy(F.desc("ts")).limit(1), events)
+    stream = st.in_turn([d.withColumn("part", F.lit(k)) for k, d in enumerate(turns)])
+    hours = stream.withWatermark("ts", "2 hours").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.sum((F.col("part") != 1).cast("int")).alias("n"))
+    counted = st.drain(hours.select(F.date_format("w.start", "yyyy-MM-dd HH").alias("start"), "n"), "update")
+    return counted.groupBy("start").agg(F.max("n").alias("n"))
+
+
+def _fixed_net_sql(m: int, n_out: int, win_len: int, slope: float, steps: float, of: str) -> str:
+    """The fixed network of ``layers.fixed`` as SQL: the mean of the positive part of each input's first window, z-normalised."""
+    return f"""i AS (SELECT series_id, pos AS start, w, list_sum(w) / {m} AS mu, sqrt(list_inner_product(w, w) / {m} - (list_sum(w) / {m}) * (list_sum(w) / {m})) AS sd FROM (
+  SELECT series_id, pos, list(value::DOUBLE) OVER (PARTITION BY series_id ORDER BY pos ROWS BETWEEN CURRENT ROW AND {m - 1} FOLLOWING) AS w,
+         count(*) OVER (PARTITION BY series_id ORDER BY pos ROWS BETWEEN CURRENT ROW AND {win_len - 1} FOLLOWING) AS n FROM {of}) WHERE n = {win_len} AND pos % {n_out} = 0),
+r AS (SELECT *, list_sum(list_transform(w, lambda v: greatest(0.0, CASE WHEN sd > 0 THEN (v - mu) / sd ELSE 0.0 END))) / {m} AS mean FROM i)
+SELECT series_id, start + o AS start, round(1 / (1 + exp(-({slope} * mean + {steps} * o))), 4) AS corr FROM r, (SELECT unnest(range(0, {n_out})) AS o)"""
+
+
+_NET = batch.SPEC
+_NET_SQL = f"WITH {batch.HOURLY}, " + _fixed_net_sql(_NET.M, _NET.n_out, _NET.win_len, -0.8, 0.01, "hourly")
+
+
+@query(_NET_SQL)
+def net_predict(spark: SparkSession, sf: str) -> DataFrame:
+    """The network itself with weights by a rule that SQL can repeat, over the hourly series in one go."""
+    out = predict_net(src.hourly(spark, sf), _NET, fixed(_NET, -0.8, 0.01), tile_len=128)
+    return out.select("series_id", "start", F.round("corr", 4).alias("corr"))
+
+
+@query(_NET_SQL)
+def stream_net(spark: SparkSession, sf: str) -> DataFrame:
+    """The same network on the series as a stream that arrives out of order: state is J S + M - 2 values."""
+    out = st.stream_net(st.replay(src.hourly(spark, sf)), _NET, fixed(_NET, -0.8, 0.01))
+    return st.drain(out.select("series_id", "start", F.round("corr", 4).alias("corr")))
+
+
+@query(_NET_SQL.replace("start + o AS start,", "start + o AS start, 2 AS version,"))
+def net_swap(spark: SparkSession, sf: str) -> DataFrame:
+    """Network weights published while a stream waits are the ones that it predicts with."""
+    from uuid import uuid4
+
+    from profilespark.session import shared_dir
+
+    registry = NetRegistry(spark, f"{shared_dir(spark)}/nets-{uuid4().hex}")
+    registry.publish(_NET, fixed(_NET, 0.3, 0.0), 1)
+    registry.publish(_NET, fixed(_NET, -0.8, 0.01), 2)
+    windows = st.stream_windows(st.replay(src.hourly(spark, sf)), _NET.win_len, _NET.n_out)
+    each, schema = st.swap_net_sink(registry), "series_id string, start long, corr double, version int"
+    return st.drain(windows, each=each, schema=schema).select("series_id", "start", "version", F.round("corr", 4).alias("corr"))
+
+
+_GAPPED = f"g AS (SELECT series_id, pos, value, sum(cut) OVER (PARTITION BY series_id ORDER BY pos) AS part FROM (SELECT *, coalesce((pos - lag(pos) OVER (PARTITION BY series_id ORDER BY pos) > 1)::INT, 0) AS cut FROM hourly WHERE pos >= 30 AND pos NOT IN (200, 201, 333)))"
+
+
+@query(f"""WITH {batch.HOURLY}, {_GAPPED} SELECT series_id, pos AS start, list_sum(w) AS total FROM (
+  SELECT series_id, pos, list(value::DOUBLE) OVER (PARTITION BY series_id, part ORDER BY pos ROWS BETWEEN CURRENT ROW AND {batch.M - 1} FOLLOWING) AS w FROM g) WHERE len(w) = {batch.M}""")
+def st_gap(spark: SparkSession, sf: str) -> DataFrame:
+    """A series that begins late and loses values: each gap is given up after 40 further places, and windows stay within stretches."""
+    s = src.hourly(spark, sf).filter((F.col("pos") >= 30) & ~F.col("pos").isin(200, 201, 333))
+    turns = [s.filter(F.floor((F.col("pos") + F.col("pos") % 7) / 100) == k) for k in range(8)]
+    w = st.stream_windows(st.in_turn(turns), batch.M, patience=40)
+    return st.drain(w).select("series_id", "start", F.aggregate("w", F.lit(0.0), lambda a, x: a + x).alias("total"))
+
+
+@query(f"""WITH RECURSIVE {batch._MODEL}, {batch.win_sql('w', 'hourly', batch.M)}, prof AS ({batch.predict_sql(batch.M, 'w')}), {batch._DETECT.replace('0.6', '0.5')}
+SELECT * FROM runs WHERE (SELECT max(start) FROM prof) - "end" > 1""")
+def stream_detect(spark: SparkSession, sf: str) -> DataFrame:
+    """Runs of detections as the stream closes them."""
+    return st.drain(st.stream_detections(st.replay(src.hourly(spark, sf)), batch._model(spark, sf), batch.M, 0.5))
+
+
+@query(f"WITH {batch.HOURLY} SELECT 'model' AS method, series_id, 8 * ({batch.M} - 1) AS bytes FROM hourly GROUP BY series_id UNION ALL SELECT 'network', series_id, 8 * ({_NET.win_len} - 1) FROM hourly GROUP BY series_id UNION ALL SELECT 'exact', series_id, 8 * count(*) FROM hourly GROUP BY series_id")
+def stream_state(spark: SparkSession, sf: str) -> DataFrame:
+    """Bytes of state for each series when the stream has ended: fixed for models, all of history for exact upkeep."""
+    out = None
+    for method, kept in (("model", batch.M - 1), ("network", _NET.win_len - 1), ("exact", None)):
+        sizes = st.drain(st.state_bytes(st.replay(src.hourly(spark, sf)), kept))
+        part = sizes.groupBy("series_id").agg(F.max_by("bytes", "place").alias("bytes")).select(F.lit(method).alias("method"), "series_id", "bytes")
+        out = part if out is None else out.unionByName(part)
+    return out

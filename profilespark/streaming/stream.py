@@ -12,9 +12,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from profilespark.baselines.incremental import IncrementalExact
-from profilespark.models import Registry
-from profilespark.operators.motifs import predict_windows
+from profilespark.functions.correlation import unit
+from profilespark.models import NetRegistry, Registry
+from profilespark.net.train import predict_examples
+from profilespark.operators.motifs import model_matrix, predict_block, predict_windows
 from profilespark.session import shared_dir
+from profilespark.sizing import NetSpec
 
 
 def source(spark: SparkSession, path: str, schema, files_per_batch: int = 1, only: str | None = None) -> DataFrame:
@@ -44,13 +47,27 @@ def replay(series: DataFrame, parts: int = 4) -> DataFrame:
     return source(series.sparkSession, path, series.schema)
 
 
+def in_turn(parts: list[DataFrame]) -> DataFrame:
+    """A stream whose batches are ``parts``, one after another: files are stored with times in that order."""
+    spark, base = parts[0].sparkSession, f"{shared_dir(parts[0].sparkSession)}/turns-{uuid4().hex}"
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    fs = path(base).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    for number, part in enumerate(parts):
+        part.coalesce(1).write.parquet(f"{base}/{number}")
+        for f in fs.listStatus(path(f"{base}/{number}")):
+            fs.setTimes(f.getPath(), 1_700_000_000_000 + 10_000 * number, -1)
+    return source(spark, f"{base}/*", parts[0].schema)
+
+
 def write_batches(batch: DataFrame, number: int, path: str) -> None:
     """A sink that may run again: a batch replaces its own folder and no other."""
     batch.write.mode("overwrite").parquet(f"{path}/batch={number:09d}")
 
 
-def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int, str], None] = write_batches) -> DataFrame:
-    """Run a stream over what its source holds now, and read what came out: all batches, or the last one of ``complete``."""
+def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int, str], None] = write_batches, schema=None) -> DataFrame:
+    """Run a stream over what its source holds now, and read what came out: all batches, or the last one of ``complete``.
+
+    ``schema`` is that of what ``each`` writes, if it differs from the stream's."""
     spark = stream.sparkSession
     base = f"{shared_dir(spark)}/stream-{uuid4().hex}"
     query = (
@@ -62,72 +79,203 @@ def drain(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, in
     fs = hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
     folders = sorted(str(f.getPath()) for f in fs.listStatus(hadoop)) if fs.exists(hadoop) else []
     if not folders:
-        return spark.createDataFrame([], stream.schema)
-    return spark.read.schema(stream.schema).parquet(*(folders[-1:] if mode == "complete" else folders))
+        return spark.createDataFrame([], schema or stream.schema)
+    return spark.read.schema(schema or stream.schema).parquet(*(folders[-1:] if mode == "complete" else folders))
 
 
 # Keyed state
 
 STATE = "next long, tail binary, places binary, waiting binary"
+#: Places that a missing value is waited for: a value so far beyond a gap ends the wait.
+PATIENCE = 1 << 16
+
+
+class Line:
+    """A series as it arrives: the place that comes next, the values kept before it, and those still ahead of a gap.
+
+    A missing place is given up once a place ``patience`` beyond it has come, or when the key's timeout passes; what follows the gap
+    is a new stretch, and no window spans two stretches. So state is bounded by what is kept and ``patience`` values. Places that
+    have been passed, and repeated ones, are ignored. A series may begin at any place: it is a gap from 0.
+    """
+
+    def __init__(self, state: GroupState):
+        self.next, tail, places, waiting = state.get if state.exists else (0, b"", b"", b"")
+        self.tail = np.frombuffer(tail, float)
+        self.ahead = dict(zip(np.frombuffer(places, np.int64).tolist(), np.frombuffer(waiting, float).tolist()))
+
+    def take(self, frames: Iterator[pd.DataFrame], patience: int, flush: bool = False) -> list[tuple[int, np.ndarray, int]]:
+        """Stretches (first place, values, how many of them were kept from before) that can be worked on now."""
+        for f in frames:
+            self.ahead.update((int(p), float(v)) for p, v in zip(f["pos"], f["value"]) if p >= self.next)
+        out, kept = [], self.tail
+        while True:
+            new = []
+            while self.next in self.ahead:
+                new.append(self.ahead.pop(self.next))
+                self.next += 1
+            if new:
+                x = np.concatenate([kept, new])
+                out.append((self.next - len(x), x, len(kept)))
+                self.tail = x
+            if not self.ahead or not (flush or max(self.ahead) - self.next >= patience):
+                return out
+            self.next, kept = min(self.ahead), np.zeros(0)
+
+    def keep(self, state: GroupState, n: int | None, late: int | None, seen: float | None = None) -> None:
+        """Store the line with its last ``n`` values (all for None), and set the timeout that ends a wait."""
+        tail = self.tail if n is None else self.tail[len(self.tail) - min(n, len(self.tail)) :]
+        places = np.array(sorted(self.ahead), np.int64)
+        state.update((self.next, tail.tobytes(), places.tobytes(), np.array([self.ahead[p] for p in places.tolist()], float).tobytes()))
+        if late is not None and self.ahead:
+            state.setTimeoutTimestamp(max(int(seen or 0), state.getCurrentWatermarkMs()) + late)
+
+
+def keyed(stream: DataFrame, step: Callable, schema: str, patience: int, late: str | None, kept: int | None, extra: str = "") -> DataFrame:
+    """``step(name, stretches, memory, flush)`` over the lines of ``stream(series_id, pos, value)``, with ``kept`` values of state.
+
+    With ``late`` the stream also has ``ts``: the watermark then ends the wait for a missing value by event time. ``step``
+    yields frames; ``memory`` is a dict of bytes that is stored with the line if ``extra`` names columns.
+    """
+    names = [c.split()[0] for c in extra.split(", ") if c]
+    delay = None if late is None else int(pd.Timedelta(late).total_seconds() * 1000)
+
+    def work(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        flush, stored = state.hasTimedOut, state.get if state.exists else None
+        memory = dict(zip(names, stored[4:])) if stored else dict.fromkeys(names)
+        line, frames = Line(_Short(state)), [] if flush else list(frames)
+        seen = max((f["ts"].max().timestamp() * 1000 for f in frames if late is not None and len(f)), default=None)
+        yield from step(key[0], line, line.take(iter(frames), patience, flush), memory)
+        line.keep(_Longer(state, [memory[n] for n in names]), kept, delay, seen)
+
+    timeout = GroupStateTimeout.NoTimeout if late is None else GroupStateTimeout.EventTimeTimeout
+    source_ = stream if late is None else stream.withWatermark("ts", late)
+    return source_.groupBy("series_id").applyInPandasWithState(work, schema, STATE + (", " + extra if extra else ""), "append", timeout)
 
 
-def _in_order(state: GroupState, frames: Iterator[pd.DataFrame]) -> tuple[int, np.ndarray, np.ndarray, dict[int, float]]:
-    """(next place, kept values, new values in order, values still ahead of a gap): the reorder buffer."""
-    following, tail, places, waiting = state.get if state.exists else (0, b"", b"", b"")
-    ahead = dict(zip(np.frombuffer(places, np.int64).tolist(), np.frombuffer(waiting, float).tolist()))
-    for f in frames:
-        ahead.update((int(p), float(v)) for p, v in zip(f["pos"], f["value"]) if p >= following)
-    new = []
-    while following in ahead:
-        new.append(ahead.pop(following))
-        following += 1
-    return following, np.frombuffer(tail, float), np.array(new, float), ahead
+class _Short:
+    """The line's part of a state that holds more."""
 
+    def __init__(self, state: GroupState):
+        self.exists, self.get = state.exists, state.get[:4] if state.exists else None
 
-def _keep(state: GroupState, following: int, tail: np.ndarray, ahead: dict[int, float]) -> None:
-    places = np.array(sorted(ahead), np.int64)
-    state.update((following, tail.tobytes(), places.tobytes(), np.array([ahead[p] for p in places.tolist()], float).tobytes()))
 
+class _Longer:
+    """A state that stores further columns with the line."""
 
-def stream_windows(stream: DataFrame, m: int) -> DataFrame:
-    """(series_id, start, w) of every window as it is completed. State per series is m - 1 values and what waits behind a gap.
+    def __init__(self, state: GroupState, more: list):
+        self.state, self.more = state, more
 
-    Raw values are all that is kept, so a model can be swapped without touching state. Repeated and already
-    passed places are ignored.
+    def update(self, row: tuple) -> None:
+        self.state.update((*row, *self.more))
+
+    def setTimeoutTimestamp(self, at: int) -> None:
+        self.state.setTimeoutTimestamp(at)
+
+    def getCurrentWatermarkMs(self) -> int:
+        return self.state.getCurrentWatermarkMs()
+
+
+def new_windows(first: int, x: np.ndarray, old: int, m: int) -> tuple[np.ndarray, np.ndarray]:
+    """(starts, windows) of a stretch that end in its new values."""
+    if len(x) < m:
+        return np.zeros(0, np.int64), np.zeros((0, m))
+    at = np.arange(max(0, old - m + 1), len(x) - m + 1)
+    return first + at, np.lib.stride_tricks.sliding_window_view(x, m)[at]
+
+
+def stream_windows(stream: DataFrame, m: int, hop: int = 1, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
+    """(series_id, start, w) of every window as it is completed, or of those at every ``hop``-th place. State per series is m - 1 values and
+    what waits behind a gap.
+
+    Raw values are all that is kept, so a model can be swapped without touching state.
     """
 
-    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        following, tail, new, ahead = _in_order(state, frames)
-        x = np.concatenate([tail, new])
-        if len(new) and len(x) >= m:
-            w = np.lib.stride_tricks.sliding_window_view(x, m)
-            yield pd.DataFrame({"series_id": key[0], "start": following - len(x) + np.arange(len(w)), "w": [r.tolist() for r in w]})
-        _keep(state, following, x[-(m - 1) :] if m > 1 else x[:0], ahead)
+    def step(name: str, line: Line, stretches: list, memory: dict) -> Iterator[pd.DataFrame]:
+        for first, x, old in stretches:
+            starts, w = new_windows(first, x, old, m)
+            take = starts % hop == 0
+            if take.any():
+                yield pd.DataFrame({"series_id": name, "start": starts[take], "w": [r.tolist() for r in w[take]]})
 
-    return stream.groupBy("series_id").applyInPandasWithState(step, "series_id string, start long, w array<double>", STATE, "append", GroupStateTimeout.NoTimeout)
+    return keyed(stream, step, "series_id string, start long, w array<double>", patience, late, m - 1)
 
 
-def stream_profile(stream: DataFrame, model: DataFrame, m: int) -> DataFrame:
+def stream_profile(stream: DataFrame, model: DataFrame, m: int, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
     """(series_id, start, corr, best_rank) of a stream with a motif model: bounded time and memory for each value."""
-    keyed = stream_windows(stream, m).withColumn("key", F.struct("series_id", "start"))
-    return predict_windows(keyed.withColumn("key", F.to_json("key")), model, "key").select(
+    return with_motifs(stream_windows(stream, m, 1, patience, late), model)
+
+
+def with_motifs(windows_: DataFrame, model: DataFrame) -> DataFrame:
+    rows = windows_.withColumn("key", F.to_json(F.struct("series_id", "start")))
+    return predict_windows(rows, model, "key").select(
         F.get_json_object("key", "$.series_id").alias("series_id"), F.get_json_object("key", "$.start").cast("long").alias("start"), "corr", "best_rank"
     )
 
 
-def stream_exact(stream: DataFrame, m: int, exclusion: int) -> DataFrame:
-    """The exact baseline: state holds the whole history of a series and work for each value grows with it."""
+def stream_net(stream: DataFrame, spec: NetSpec, weights: dict[str, np.ndarray], patience: int = PATIENCE, late: str | None = None) -> DataFrame:
+    """(series_id, start, corr) of a stream with the network, on disjoint inputs: each gives J S values once its last value has come.
+
+    State per series is J S + M - 2 values, whatever the weights; work per value is constant.
+    """
+    return with_net(stream_windows(stream, spec.win_len, spec.n_out, patience, late), spec, weights)
 
-    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        following, tail, new, ahead = _in_order(state, frames)
-        exact = IncrementalExact(m, exclusion, tail)
-        rows = [r for v in new if (r := exact.add(v))]
-        if rows:
-            start, corr, nn = zip(*rows)
-            yield pd.DataFrame({"series_id": key[0], "start": start, "corr": corr, "nn_start": nn})
-        _keep(state, following, exact.values, ahead)
 
-    return stream.groupBy("series_id").applyInPandasWithState(step, "series_id string, start long, corr double, nn_start long", STATE, "append", GroupStateTimeout.NoTimeout)
+def with_net(windows_: DataFrame, spec: NetSpec, weights: dict[str, np.ndarray]) -> DataFrame:
+    preds = predict_examples(windows_.withColumnRenamed("w", "x"), spec, weights)
+    rows = preds.select("series_id", "start", F.posexplode("preds").alias("o", "corr"))
+    return rows.select("series_id", (F.col("start") + F.col("o")).alias("start"), "corr")
+
+
+def stream_exact(stream: DataFrame, m: int, exclusion: int, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
+    """The exact baseline: state holds all values of a stretch and work for each value grows with them. History begins anew after a gap."""
+
+    def step(name: str, line: Line, stretches: list, memory: dict) -> Iterator[pd.DataFrame]:
+        for first, x, old in stretches:
+            exact = IncrementalExact(m, exclusion, x[:old])
+            rows = [r for v in x[old:] if (r := exact.add(v))]
+            if rows:
+                start, corr, nn = (np.array(c) for c in zip(*rows))
+                yield pd.DataFrame({"series_id": name, "start": first + start, "corr": corr, "nn_start": first + nn})
+
+    return keyed(stream, step, "series_id string, start long, corr double, nn_start long", patience, late, None)
+
+
+def stream_detections(stream: DataFrame, model: DataFrame, m: int, threshold: float, gap: int = 1, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
+    """(series_id, start, end, peak, n): runs of firing windows, neighbours at most ``gap`` apart, as soon as a window further on closes them.
+
+    State is the line and one open run for each series. A run that is still open when the stream ends has not come out.
+    """
+    matrix = model_matrix(model).reshape(-1, m)
+    shared = stream.sparkSession.sparkContext.broadcast((matrix, unit(matrix)))
+
+    def step(name: str, line: Line, stretches: list, memory: dict) -> Iterator[pd.DataFrame]:
+        run = np.frombuffer(memory["run"], float).tolist() if memory["run"] else []
+        closed = []
+        for first, x, old in stretches:
+            starts, w = new_windows(first, x, old, m)
+            best = predict_block(w, *shared.value)[0]
+            for at, value in zip(starts.tolist(), best.tolist()):
+                if run and at - run[1] > gap:
+                    closed.append(run)
+                    run = []
+                if value >= threshold:
+                    run = [run[0], at, max(run[2], value), run[3] + 1] if run else [at, at, value, 1]
+        memory["run"] = np.array(run, float).tobytes()
+        if closed:
+            start, end, peak, n = zip(*closed)
+            yield pd.DataFrame({"series_id": name, "start": np.array(start, np.int64), "end": np.array(end, np.int64), "peak": peak, "n": np.array(n, np.int64)})
+
+    return keyed(stream, step, "series_id string, start long, end long, peak double, n long", patience, late, m - 1, "run binary")
+
+
+def state_bytes(stream: DataFrame, kept: int | None, patience: int = PATIENCE) -> DataFrame:
+    """(series_id, place, bytes) after each batch: the bytes of values that a method with ``kept`` values of state holds (all for None)."""
+
+    def step(name: str, line: Line, stretches: list, memory: dict) -> Iterator[pd.DataFrame]:
+        held = len(line.tail) if kept is None else min(kept, len(line.tail))
+        yield pd.DataFrame({"series_id": [name], "place": [line.next], "bytes": [8 * (held + 2 * len(line.ahead))]})
+
+    return keyed(stream, step, "series_id string, place long, bytes long", patience, None, kept)
 
 
 def batched(stream: DataFrame, every: int) -> DataFrame:
@@ -135,6 +283,16 @@ def batched(stream: DataFrame, every: int) -> DataFrame:
     return stream.groupBy("series_id", F.floor(F.col("start") / every).alias("block")).agg(F.max("corr").alias("corr"))
 
 
+def swap_net_sink(registry: NetRegistry) -> Callable[[DataFrame, int, str], None]:
+    """The same for networks: all versions of a registry have one shape, so what state holds fits each of them."""
+
+    def each(batch: DataFrame, number: int, path: str) -> None:
+        version = registry.active_version()
+        write_batches(with_net(batch, *registry.load(version)).withColumn("version", F.lit(version)), number, path)
+
+    return each
+
+
 def swap_sink(registry: Registry) -> Callable[[DataFrame, int, str], None]:
     """A sink that predicts each micro-batch of windows with the version that is active when the batch begins."""
 

@@ -3,8 +3,13 @@ import os
 import numpy as np
 from pyspark.sql import functions as F
 
-from profilespark.models import Registry
+from profilespark.apps.detect import detect
+from profilespark.models import DeviceNet, NetRegistry, Registry, export_net, retrain_net
+from profilespark.net.layers import Net, init
+from profilespark.net.scheme import channels
+from profilespark.net.train import predict_net
 from profilespark.operators import motifs, profile
+from profilespark.sizing import NetSpec
 from profilespark.streaming import stream as st
 
 
@@ -75,3 +80,65 @@ def test_rerun_of_a_batch_changes_nothing(spark, tmp_path):
     for _ in range(2):
         st.write_batches(d, 3, str(tmp_path / "o"))
     assert spark.read.parquet(str(tmp_path / "o" / "batch=000000003")).count() == 5
+
+
+def test_gaps_end_by_patience_and_by_event_time(spark):
+    rows = [("a", i, float(i % 7), f"2024-01-01 {i // 60:02d}:{i % 60:02d}:00") for i in range(5, 200) if i not in (50, 120)]
+    d = spark.createDataFrame(rows, "series_id string, pos long, value double, at string").select("series_id", "pos", "value", F.to_timestamp("at").alias("ts"))
+    turns = [d.filter(F.floor(F.col("pos") / 60) == k) for k in range(4)]
+    want = sorted(a + k for a, n in ((5, 45), (51, 69), (121, 79)) for k in range(n - 7))
+    got = st.drain(st.stream_windows(st.in_turn(turns), 8, patience=20))
+    assert sorted(r["start"] for r in got.collect()) == want
+    # Without patience in places, event time ends the wait: the last stretch waits for a batch that moves the watermark.
+    later = spark.createDataFrame([("b", 0, 1.0, "2024-01-02 00:00:00"), ("b", 1, 1.0, "2024-01-02 00:01:00")], "series_id string, pos long, value double, at string")
+    turns.append(later.select("series_id", "pos", "value", F.to_timestamp("at").alias("ts")))
+    got = st.drain(st.stream_windows(st.in_turn([*turns, turns[-1]]), 8, late="10 minutes"))
+    assert sorted(r["start"] for r in got.collect() if r["series_id"] == "a") == want
+
+
+def test_state_does_not_grow_behind_a_gap(spark):
+    d = spark.createDataFrame([("a", i, 1.0) for i in range(3000) if i != 10], "series_id string, pos long, value double")
+    turns = [d.filter(F.floor(F.col("pos") / 500) == k) for k in range(6)]
+    sizes = st.drain(st.state_bytes(st.in_turn(turns), 7, patience=200)).collect()
+    assert max(r["bytes"] for r in sizes) <= 8 * 7 + 16 * 200
+
+
+def test_network_stream_equals_batch_and_swaps(spark, tmp_path):
+    spec = NetSpec(M=8, J=4, S=2, width=0.0625)
+    s, weights = make(spark, 150), init(spec, 3)
+    want = {(r.series_id, r.start): r["corr"] for r in predict_net(s, spec, weights).collect()}
+    got = st.drain(st.stream_net(st.replay(s.unionByName(s.limit(20)), 5), spec, weights)).collect()
+    assert {(r.series_id, r.start) for r in got} == set(want) and len(got) == len(want)
+    assert max(abs(r["corr"] - want[r.series_id, r.start]) for r in got) < 1e-5
+    reg = NetRegistry(spark, str(tmp_path / "nets"))
+    reg.publish(spec, init(spec, 1), 1)
+    reg.publish(spec, weights, 2)
+    back = reg.load()
+    assert back[0] == spec and all((back[1][n] == w).all() for n, w in weights.items())
+    try:
+        reg.publish(NetSpec(M=9), weights, 3)
+        raise AssertionError("another shape was taken")
+    except ValueError:
+        pass
+    wave = spark.createDataFrame([("w", i, int(100 * np.sin(i / 3))) for i in range(200)], "series_id string, pos long, value long")
+    assert retrain_net(reg, wave.filter("pos < 120"), wave.filter("pos >= 120"), 40, "new", epochs=1, shards=1) == 3 and reg.active_version() == 3
+
+
+def test_detections_equal_batch(spark):
+    s = make(spark)
+    model = motifs.train_motifs(s.filter("series_id = 'a'"), profile.self_profile(s.filter("series_id = 'a'"), 8), 8, 10)
+    batch = motifs.predict_motifs(s, model, 8)
+    last = batch.groupBy("series_id").agg(F.max("start").alias("last"))
+    want = detect(batch, 0.7, 2).join(last, "series_id").filter(F.col("last") - F.col("end") > 2).drop("last")
+    got = st.drain(st.stream_detections(st.replay(s, 3), model, 8, 0.7, 2))
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.select(got.columns).collect()))
+
+
+def test_exported_network_runs_on_numpy(tmp_path):
+    spec = NetSpec(M=8, J=4, S=2, width=0.0625)
+    weights, x = init(spec, 3), np.random.default_rng(1).normal(size=spec.win_len)
+    want = Net(spec, weights).forward(channels(x[None, :], spec))[0]
+    full = export_net(spec, weights, str(tmp_path / "net.json"))
+    assert np.allclose(DeviceNet(str(tmp_path / "net.json"))(x), want, atol=1e-5)
+    small = export_net(spec, weights, str(tmp_path / "net8.json"), bits=8)
+    assert small < full / 2 and np.abs(DeviceNet(str(tmp_path / "net8.json"))(x) - want).max() < 0.1
