@@ -130,11 +130,16 @@ def group_detections(rows: DataFrame, leaders: DataFrame, threshold: float) -> D
     return out.withColumn("leader", F.when(F.col("corr") >= threshold, F.col("best_rank")).otherwise(F.lit(-1)))
 
 
+def classify_rows(rows: DataFrame) -> DataFrame:
+    """(series_id, start, label, corr) of ``rows(series_id, start, label, corr)``: the label of the larger value, ties to the smaller label."""
+    best = F.min(F.struct((-F.col("corr")).alias("c"), "label")).alias("b")
+    return rows.groupBy("series_id", "start").agg(best).select("series_id", "start", F.col("b.label").alias("label"), (-F.col("b.c") + F.lit(0.0)).alias("corr"))
+
+
 def classify(predictions: dict[str, DataFrame]) -> DataFrame:
     """(series_id, start, label, corr): the class whose model gives the larger value, ties to the smaller label."""
     rows = None
     for label in sorted(predictions):
         part = predictions[label].select("series_id", "start", F.lit(label).alias("label"), "corr")
         rows = part if rows is None else rows.unionByName(part)
-    best = F.min(F.struct((-F.col("corr")).alias("c"), "label")).alias("b")
-    return rows.groupBy("series_id", "start").agg(best).select("series_id", "start", F.col("b.label").alias("label"), (-F.col("b.c") + F.lit(0.0)).alias("corr"))
+    return classify_rows(rows)

@@ -210,6 +210,36 @@ def cross_profile(
     return reduce_best(left.groupBy("a", "b").cogroup(right.groupBy("a", "b")).applyInPandas(work, OUT))
 
 
+def cross_by_series(stream: DataFrame, archive: DataFrame, m: int, tile_len: int = TILE_LEN, broadcast: bool | None = None, groups: tuple[int, int] | None = None) -> DataFrame:
+    """As cross_profile, but the best match in each series of ``archive``: one row per window and archive series, in one pass."""
+    spark = stream.sparkSession
+    own, n = tile(archive, m, tile_len), archive.count()
+
+    def matches(q: Windows, r: pd.DataFrame) -> Iterator[pd.DataFrame]:
+        for _, part in r.groupby("series_id"):
+            yield best_matches(q, Windows(part, m), None)
+
+    if broadcast if broadcast is not None else n * 8 <= BROADCAST_BYTES:
+        shared = spark.sparkContext.broadcast(own.toPandas())
+
+        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for b in batches:
+                yield from matches(Windows(b, m), shared.value)
+
+        return tile(stream, m, min(tile_len, max(m, 256))).repartition(spark.sparkContext.defaultParallelism).mapInPandas(run, OUT)
+    gs, ga = groups or (_groups(stream.count()), _groups(n))
+    left = tile(stream, m, tile_len).withColumn("a", F.pmod(F.xxhash64("series_id", "chunk"), F.lit(gs)).cast("int")).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(ga - 1))))
+    right = own.withColumn("b", F.pmod(F.xxhash64("series_id", "chunk"), F.lit(ga)).cast("int")).withColumn("a", F.explode(F.sequence(F.lit(0), F.lit(gs - 1))))
+
+    def work(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        found = list(matches(Windows(x, m), y))
+        return pd.concat(found, ignore_index=True) if found else best_matches(Windows(x, m), Windows(y, m), None)
+
+    partial = left.groupBy("a", "b").cogroup(right.groupBy("a", "b")).applyInPandas(work, OUT)
+    best = F.min(F.struct((-F.col("corr")).alias("c"), "nn_start")).alias("b")
+    return partial.groupBy("series_id", "start", "nn_series").agg(best).select("series_id", "start", (-F.col("b.c") + F.lit(0.0)).alias("corr"), "nn_series", F.col("b.nn_start").alias("nn_start"))
+
+
 def oracle_profile(archive: DataFrame, test: DataFrame, m: int, mode: str = "causal", exclusion: int | None = None, tile_len: int = TILE_LEN) -> DataFrame:
     """What unlimited exact computation would give each window of ``test``.
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+from bisect import bisect_left
 from collections.abc import Iterator
 
 import ahocorasick
@@ -399,8 +401,7 @@ def classify_two_archives(spark: SparkSession, sf: str) -> DataFrame:
     """One archive for each event type; the model with the larger value names the window."""
     s = src.typed_hourly(spark, sf)
     train, test = s.filter(F.col("pos") < TRAIN), s.filter(F.col("pos") >= TRAIN)
-    kinds = [r[0] for r in src.read(spark, sf, "events").select("event_type").distinct().collect()]
-    return apps.classify({k: profile.cross_profile(test, train.filter(F.col("series_id") == k), M) for k in kinds})
+    return apps.classify_rows(profile.cross_by_series(test, train, M).withColumnRenamed("nn_series", "label"))
 
 
 _DETECT = f"""runs AS (SELECT series_id, min(start) AS start, max(start) AS "end", max(corr) AS peak, count(*) AS n FROM (
@@ -466,8 +467,8 @@ def segment_arcs(spark: SparkSession, sf: str) -> DataFrame:
 def passages(spark: SparkSession, sf: str) -> DataFrame:
     """(event_id, series_id, item_id, first, last, weight): benchmark passages inside documents, weight 0 for the longest fifth.
 
-    One automaton of all passages (a small table, whose size is checked) finds them in one pass over each text, and gives the
-    first place of each.
+    One automaton of all passages (a small table, whose size is checked) finds them in one pass over each text, and gives all
+    places of each, from left to right without overlap.
     """
     docs = src.read(spark, sf, "documents").select(F.col("doc_id").cast("string").alias("series_id"), "text")
     items = src.read(spark, sf, "benchmark").filter(F.char_length("text") > 0).groupBy("text").agg(F.collect_list("item_id").alias("ids"))
@@ -485,24 +486,29 @@ def passages(spark: SparkSession, sf: str) -> DataFrame:
         for batch in batches:
             out = []
             for name, text in zip(batch["series_id"], batch["text"]):
-                first: dict = {}
-                for end, (passage, ids) in automaton.iter(text or "") if len(automaton) else ():
-                    first.setdefault(passage, (end + 1 - len(passage), ids))
-                out += [(name, i, text[:at], passage) for passage, (at, ids) in first.items() for i in ids]
-            yield pd.DataFrame(out, columns=["series_id", "item_id", "before", "passage"])
-
-    hit = docs.mapInPandas(find, "series_id string, item_id long, before string, passage string")
-    count = lambda c: F.size(F.filter(F.split(c, "[ \\t\\n\\r]+"), lambda t: t != ""))
-    before = count(F.col("before"))
-    rows = hit.select("series_id", "item_id", before.cast("long").alias("first"), count(F.col("passage")).cast("long").alias("words")).distinct()
-    ranked = ntiles(rows, 5, F.col("words").desc(), F.col("item_id"), F.col("series_id").cast("long"), name="weight")
-    return ranked.select(F.concat_ws(":", "series_id", "item_id").alias("event_id"), "series_id", "item_id", "first", (F.col("first") + F.col("words") - 1).alias("last"), "weight")
-
-
-@query(r"""WITH h AS (SELECT d.doc_id::VARCHAR AS series_id, b.item_id, d.doc_id,
-    len(list_filter(regexp_split_to_array(substr(d.text, 1, strpos(d.text, b.text) - 1), '[ \t\n\r]+'), lambda t: t <> ''))::BIGINT AS first,
-    len(list_filter(regexp_split_to_array(b.text, '[ \t\n\r]+'), lambda t: t <> ''))::BIGINT AS words FROM documents d JOIN benchmark b ON contains(d.text, b.text))
-SELECT series_id || ':' || item_id AS event_id, series_id, item_id, first, first + words - 1 AS last, (ntile(5) OVER (ORDER BY words DESC, item_id, doc_id) - 1)::INT AS weight FROM h""")
+                text = text or ""
+                free: dict = {}
+                hits = []
+                for end, (passage, ids) in automaton.iter(text) if len(automaton) else ():
+                    at = end + 1 - len(passage)
+                    if at >= free.get(passage, 0):
+                        free[passage] = end + 1
+                        hits.append((at, passage, ids))
+                words = [m.start() for m in re.finditer(r"[^ \t\n\r]+", text)] if hits else []
+                out += [(name, i, bisect_left(words, at), len(re.findall(r"[^ \t\n\r]+", passage))) for at, passage, ids in hits for i in ids]
+            yield pd.DataFrame(out, columns=["series_id", "item_id", "first", "words"])
+
+    rows = docs.mapInPandas(find, "series_id string, item_id long, first long, words long").distinct()
+    ranked = ntiles(rows, 5, F.col("words").desc(), F.col("item_id"), F.col("series_id").cast("long"), F.col("first"), name="weight")
+    return ranked.select(F.concat_ws(":", "series_id", "item_id", "first").alias("event_id"), "series_id", "item_id", "first", (F.col("first") + F.col("words") - 1).alias("last"), "weight")
+
+
+@query(r"""WITH x AS (SELECT d.doc_id, d.text, b.item_id, b.text AS passage, string_split(d.text, b.text) AS parts FROM documents d JOIN benchmark b ON length(b.text) > 0 AND contains(d.text, b.text)),
+o AS (SELECT *, unnest(range(1, len(parts))) AS j FROM x),
+h AS (SELECT DISTINCT doc_id::VARCHAR AS series_id, item_id, doc_id,
+    len(list_filter(regexp_split_to_array(substr(text, 1, list_sum(list_transform(parts[1:j], lambda p: length(p)))::BIGINT + (j - 1) * length(passage)), '[ \t\n\r]+'), lambda t: t <> ''))::BIGINT AS first,
+    len(list_filter(regexp_split_to_array(passage, '[ \t\n\r]+'), lambda t: t <> ''))::BIGINT AS words FROM o)
+SELECT series_id || ':' || item_id || ':' || first AS event_id, series_id, item_id, first, first + words - 1 AS last, (ntile(5) OVER (ORDER BY words DESC, item_id, doc_id, first) - 1)::INT AS weight FROM h""")
 def catalogue_passages(spark: SparkSession, sf: str) -> DataFrame:
     return passages(spark, sf)
 
@@ -518,11 +524,12 @@ def detection_table(spark: SparkSession, sf: str) -> DataFrame:
     events = src.read(spark, sf, "events")
     cat = ntiles(events.filter("event_type = 'error'").select("event_id", "value"), 5, F.col("value").desc(), F.col("event_id"), name="weight")
     cat = cat.select("event_id", F.lit("tick").alias("series_id"), F.col("event_id").alias("first"), F.col("event_id").alias("last"), "weight")
-    out = None
-    for threshold in (50, 100, 150, 200):
-        fired = events.select(F.lit("tick").alias("series_id"), F.col("event_id").alias("start"), F.col("value").alias("corr"))
-        found = apps.match_events(apps.detect(fired, threshold), cat, tol=2).withColumn("threshold", F.lit(threshold))
-        out = found if out is None else out.unionByName(found)
+    # Thresholds are series of their own, so all are settled in one plan.
+    thresholds = F.explode(F.array(*[F.lit(t) for t in (50, 100, 150, 200)]))
+    at = F.concat(F.lit("tick@"), F.col("threshold").cast("string"))
+    fired = events.select(F.col("event_id").alias("start"), F.col("value").alias("corr"), thresholds.alias("threshold")).filter("corr >= threshold")
+    cat = cat.select("*", thresholds.alias("threshold")).withColumn("series_id", at).withColumn("event_id", F.concat_ws("@", "event_id", "threshold"))
+    out = apps.match_events(apps.detect(fired.select(at.alias("series_id"), "start", "corr"), 0), cat, tol=2)
     return out.groupingSets([["threshold", "weight"], ["threshold"]], "threshold", "weight").agg(F.count("*").alias("events"), F.sum("found").alias("found"), F.round(F.sum("found") / F.count("*"), 6).alias("rate"))
 
 
@@ -578,6 +585,12 @@ def measure_mcnemar(spark: SparkSession, sf: str) -> DataFrame:
     return measures.mcnemar(rows, "truth", "a", "b")
 
 
+@query('SELECT quality AS truth, count(*) FILTER (WHERE toxic = 0) AS "0", count(*) FILTER (WHERE toxic = 1) AS "1" FROM labels GROUP BY quality')
+def measure_confusion(spark: SparkSession, sf: str) -> DataFrame:
+    """One label against the other, as a table of truth by prediction."""
+    return measures.confusion(src.read(spark, sf, "labels").select(F.col("quality").alias("truth"), F.col("toxic").cast("string").alias("label")))
+
+
 _ST = "st AS (SELECT l_suppkey, date_diff('day', TIMESTAMP '1995-01-02', l_shipdate) AS pos, sum(l_quantity::BIGINT) AS q FROM lineitem GROUP BY 1, 2)"
 
 
@@ -620,3 +633,17 @@ def value_by_k(spark: SparkSession, sf: str) -> DataFrame:
     """The anyspace curve: mean predicted value of every prefix of one model, in one pass."""
     rows = motifs.predict_prefixes(_test(spark, sf), _model(spark, sf), M, [1, 5, 20, 40])
     return rows.groupBy("k").agg(F.round(F.avg("corr"), 6).alias("mean_corr"), F.count("*").alias("n"))
+
+
+_BUDGETS = (300, 1000, 4000, 7680)
+
+
+@query(f"""WITH RECURSIVE {_MODEL}, bs AS (SELECT unnest([{", ".join(map(str, _BUDGETS))}]) AS bytes), best AS (SELECT bytes, a.start, max({pair_sql(M)}) AS corr FROM bs, q a JOIN model b ON b.rank < bytes // (8 * {M}) GROUP BY 1, 2)
+SELECT bytes, bytes // (8 * {M}) AS k, round(avg(corr), 6) AS mean_corr, round(avg((corr >= 0.4)::INT), 6) AS fired, count(*) AS n FROM best GROUP BY 1""")
+def value_by_bytes(spark: SparkSession, sf: str) -> DataFrame:
+    """The anyspace curve against memory: what a device of so many bytes gets from one model, in one pass."""
+    size = {b: b // (8 * M) for b in _BUDGETS}
+    rows = motifs.predict_prefixes(_test(spark, sf), _model(spark, sf), M, sorted(set(size.values())))
+    budgets = spark.createDataFrame([(b, k) for b, k in size.items()], "bytes int, k int")
+    per = rows.join(F.broadcast(budgets), "k").groupBy("bytes", "k").agg(F.round(F.avg("corr"), 6).alias("mean_corr"), F.round(F.avg((F.col("corr") >= 0.4).cast("double")), 6).alias("fired"), F.count("*").alias("n"))
+    return per.select("bytes", F.col("k").alias("k"), "mean_corr", "fired", "n")
