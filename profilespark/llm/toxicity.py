@@ -13,15 +13,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import released, slices, table
+from profilespark.llm.common import released, slices, table, trim
 
 #: Labelled rows that the model is fitted on, at most so many of each label, in the order of a hash of the doc_id.
 EXAMPLES_PER_LABEL = 2500
-#: A word's terms are the word and its prefixes of these lengths, which stand for inflected forms.
-PREFIXES = (3, 5)
+#: A word's terms are the word and its prefix of so many letters, which stands for inflected forms.
+PREFIX = 4
 NEIGHBOURS = 30
 #: Examples of a block, and texts scored together.
-BLOCK, TOGETHER = 32, 128
+BLOCK, TOGETHER = 32, 256
 #: A term in at least this share of the examples is stored in dense tiles, one for each block; others as postings.
 DENSE_SHARE = 1 / 20
 #: Blocks of highest bound that are scored before any is abandoned.
@@ -34,8 +34,6 @@ THRESHOLD = 0.3
 TIE = 1e-5
 WORDS = re.compile(r"[^\W\d_]+")
 LONG_TEXT = 1 << 20
-#: Words whose terms a worker remembers during a task.
-CACHE_WORDS = 1 << 16
 
 
 def word_counts(text: str) -> Counter:
@@ -48,16 +46,13 @@ def word_counts(text: str) -> Counter:
     return found
 
 
-def word_terms(word: str) -> list[str]:
-    return [f"={word}", *(f"^{word[:k]}" for k in PREFIXES if len(word) >= k)]
-
-
 def text_terms(text: str) -> Counter:
-    """Terms of a text with their counts."""
+    """Terms of a text with their counts: ``=word`` and ``^prefix``."""
     out: Counter = Counter()
     for w, n in word_counts(text).items():
-        for t in word_terms(w):
-            out[t] += n
+        out["=" + w] += n
+        if len(w) >= PREFIX:
+            out["^" + w[:PREFIX]] += n
     return out
 
 
@@ -98,7 +93,8 @@ class Model:
     stand, each with its number, its largest weight ``peak`` and its postings. Weights are those of unit vectors.
     """
 
-    terms: dict[str, int]
+    words: dict[str, int]
+    prefixes: dict[str, int]
     idf: np.ndarray
     column: np.ndarray
     tiles: np.ndarray
@@ -114,27 +110,25 @@ class Model:
     mass: np.ndarray
     prior: float
     odds: np.ndarray
-    slope: np.ndarray = field(default_factory=lambda: np.zeros(3))
-    cache: dict = field(default_factory=dict)
+    slope: np.ndarray = field(default_factory=lambda: np.zeros(4))
 
     def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(offsets, ids, counts) of the texts' known terms."""
-        cache, sizes, ids, counts = self.cache, [], [], []
-        for text in texts:
-            own: dict[int, int] = {}
-            for word, n in word_counts(text).items():
-                found = cache.get(word)
-                if found is None:
-                    found = tuple(i for t in word_terms(word) if (i := self.terms.get(t)) is not None)
-                    if len(cache) >= CACHE_WORDS:
-                        cache.clear()
-                    cache[word] = found
-                for i in found:
-                    own[i] = own.get(i, 0) + n
-            sizes.append(len(own))
-            ids.append(np.fromiter(own, np.int32, len(own)))
-            counts.append(np.fromiter(own.values(), np.int64, len(own)))
-        return np.concatenate(([0], np.cumsum(sizes, dtype=np.int64))), np.concatenate(ids), np.concatenate(counts)
+        """(offsets, ids, counts) of the texts' known terms, by id."""
+        word, prefix = self.words.get, self.prefixes.get
+        keys, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        size = len(self.idf)
+        for i, text in enumerate(texts):
+            own = word_counts(text)
+            n = np.fromiter(own.values(), np.int64, len(own))
+            for found in ([word(w, -1) for w in own], [prefix(w[:PREFIX], -1) if len(w) >= PREFIX else -1 for w in own]):
+                ids = np.array(found, np.int64)
+                known = ids >= 0
+                keys.append(ids[known] + i * size)
+                counts.append(n[known])
+        key, place = np.unique(np.concatenate(keys), return_inverse=True)
+        total = np.bincount(place, np.concatenate(counts), len(key))
+        offsets = np.searchsorted(key, np.arange(len(texts) + 1) * size)
+        return offsets, (key % max(size, 1)).astype(np.int32), total
 
     def nearest(self, offsets: np.ndarray, ids: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.ndarray, np.ndarray]:
         """(cosines, examples), one row a text, its k largest cosines by fall, ties to the smaller example; 0 where there are fewer.
@@ -186,12 +180,13 @@ class Model:
         return unit(self.idf[ids] * (1 + np.log(counts)), offsets)
 
     def inputs(self, offsets: np.ndarray, ids: np.ndarray, near: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
-        """What the calibration sees of each text: the neighbours' vote, weighted by cosine, and the log-odds of its telling terms."""
+        """What the calibration sees of each text: the neighbours' vote, weighted by cosine, and the log-odds of its telling terms, all and the strongest."""
         cosine, rows = near
         share = np.where(cosine > TIE, cosine, 0) * self.mass[rows]
         vote = ((share * self.label[rows]).sum(axis=1) + 0.01 * self.prior) / (share.sum(axis=1) + 0.01)
-        telling = np.add.reduceat(np.append(self.odds[ids], 0.0), offsets[:-1]) * (np.diff(offsets) > 0)
-        return np.stack([np.ones(len(vote)), vote, np.log1p(telling)], axis=1)
+        odds, some = np.append(self.odds[ids], 0.0), np.diff(offsets) > 0
+        telling, strongest = np.add.reduceat(odds, offsets[:-1]) * some, np.maximum.reduceat(odds, offsets[:-1]) * some
+        return np.stack([np.ones(len(vote)), vote, np.log1p(telling), strongest], axis=1)
 
     def score(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(x @ self.slope, -30, 30)))
@@ -236,9 +231,9 @@ def alike_order(rows: Examples, df: np.ndarray) -> np.ndarray:
     return np.lexsort((rows.doc_id, np.diff(rows.offsets), leader))
 
 
-def build(terms: dict[str, int], rows: Examples, rates: tuple[float, float]) -> Model:
+def build(words: dict[str, int], prefixes: dict[str, int], rows: Examples, rates: tuple[float, float]) -> Model:
     """Index all ``rows`` on all their terms; ``rates`` are the shares of each label that the sample holds."""
-    size = len(terms)
+    size = len(words) + len(prefixes)
     df = np.bincount(rows.ids, minlength=size)
     rows = rows.pick(alike_order(rows, df))
     n, blocks = len(rows.label), max(1, -(-len(rows.label) // BLOCK))
@@ -259,7 +254,7 @@ def build(terms: dict[str, int], rows: Examples, rates: tuple[float, float]) ->
     pos = np.bincount(rows.ids, label[owner], minlength=size)
     n1 = int(label.sum())
     return Model(
-        terms, idf, column, tiles, tiles.reshape(blocks, BLOCK, -1).max(axis=1),
+        words, prefixes, idf, column, tiles, tiles.reshape(blocks, BLOCK, -1).max(axis=1),
         np.searchsorted(term[new], np.arange(size + 1)), (key[new] % blocks).astype(np.int32),
         np.maximum.reduceat(weight, new).astype(np.float32) if len(new) else np.zeros(0, np.float32),
         np.append(new, len(term)), place.astype(np.int32), weight.astype(np.float32),
@@ -283,17 +278,17 @@ def calibrate(xs: np.ndarray, ys: np.ndarray, ws: np.ndarray) -> np.ndarray:
     return beta
 
 
-def fitted(terms: dict[str, int], rows: Examples, fold: np.ndarray, rates: tuple[float, float]) -> Model:
+def fitted(words: dict[str, int], prefixes: dict[str, int], rows: Examples, fold: np.ndarray, rates: tuple[float, float]) -> Model:
     """The index over all rows, calibrated on rows that are scored by indexes over the other folds."""
-    final = build(terms, rows, rates)
     n1 = int(rows.label.sum())
     if n1 in (0, len(rows.label)):
-        final.slope = np.array([30.0 if n1 else -30.0, 0, 0])
+        final = build(words, prefixes, rows, rates)
+        final.slope = np.array([30.0 if n1 else -30.0, 0, 0, 0])
         return final
     xs, ys = [], []
     for held in range(FOLDS):
-        part, out = build(terms, rows.pick(np.flatnonzero(fold != held)), rates), rows.pick(np.flatnonzero(fold == held))
-        known = np.bincount(rows.pick(np.flatnonzero(fold != held)).ids, minlength=len(terms)) > 0
+        rest, out = rows.pick(np.flatnonzero(fold != held)), rows.pick(np.flatnonzero(fold == held))
+        part, known = build(words, prefixes, rest, rates), np.bincount(rest.ids, minlength=len(words) + len(prefixes)) > 0
         for at in range(0, len(out.label), TOGETHER):
             some = out.pick(np.arange(at, min(at + TOGETHER, len(out.label))))
             owner, seen = np.repeat(np.arange(len(some.label)), np.diff(some.offsets)), known[some.ids]
@@ -301,13 +296,15 @@ def fitted(terms: dict[str, int], rows: Examples, fold: np.ndarray, rates: tuple
             ids, counts = some.ids[seen], some.counts[seen]
             xs.append(part.inputs(offsets, ids, part.nearest(offsets, ids, part.vectors(offsets, ids, counts))))
             ys.append(some.label)
+        del part, rest, out
     ys = np.concatenate(ys).astype(float)
+    final = build(words, prefixes, rows, rates)
     final.slope = calibrate(np.concatenate(xs), ys, np.where(ys == 1, 1 / rates[1], 1 / rates[0]))
     return final
 
 
 def sample(docs: DataFrame, labels: DataFrame, per_label: int) -> tuple[pa.Table, dict[int, int]]:
-    """(doc_id, toxic, fold, terms, counts) of at most ``per_label`` rows of each label, by doc_id, and how many rows there are of each."""
+    """(doc_id, toxic, fold, words, counts) of at most ``per_label`` rows of each label, by doc_id, and how many rows there are of each."""
     known = labelled(labels)
     sizes = {int(r.toxic): r["count"] for r in known.groupBy("toxic").count().collect()}
     rank = F.xxhash64("doc_id", F.lit(17))
@@ -319,11 +316,35 @@ def sample(docs: DataFrame, labels: DataFrame, per_label: int) -> tuple[pa.Table
     @released
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            own = [text_terms(t.as_py()) for t in b.column("text")]
-            terms, counts = pa.array([list(c) for c in own], pa.list_(pa.string())), pa.array([list(c.values()) for c in own], pa.list_(pa.int64()))
-            yield pa.record_batch([*(b.column(c) for c in ("doc_id", "toxic", "fold")), terms, counts], names=["doc_id", "toxic", "fold", "terms", "counts"])
+            own = [word_counts(t.as_py()) for t in b.column("text")]
+            words, counts = pa.array([list(c) for c in own], pa.list_(pa.string())), pa.array([list(c.values()) for c in own], pa.list_(pa.int32()))
+            yield pa.record_batch([*(b.column(c) for c in ("doc_id", "toxic", "fold")), words, counts], names=["doc_id", "toxic", "fold", "words", "counts"])
+
+    return texts.mapInArrow(count, "doc_id long, toxic int, fold int, words array<string>, counts array<int>").toArrow().sort_by("doc_id").combine_chunks(), sizes
+
 
-    return texts.mapInArrow(count, "doc_id long, toxic int, fold int, terms array<string>, counts array<long>").toArrow().sort_by("doc_id").combine_chunks(), sizes
+def _column(found: pa.Table, name: str) -> pa.Array:
+    column = found.column(name).combine_chunks()
+    return column.chunk(0) if isinstance(column, pa.ChunkedArray) else column
+
+
+def with_prefixes(words: pa.DictionaryArray, counts: np.ndarray, owner: np.ndarray) -> tuple[dict[str, int], dict[str, int], np.ndarray, np.ndarray, np.ndarray]:
+    """(words, prefixes, offsets, ids, counts): the counts of each text's words, and of its words' prefixes."""
+    known = {w: i for i, w in enumerate(words.dictionary.to_pylist())}
+    prefixes: dict[str, int] = {}
+    of_word = np.array([prefixes.setdefault(w[:PREFIX], len(known) + len(prefixes)) if len(w) >= PREFIX else -1 for w in known], np.int64)
+    size = len(known) + len(prefixes)
+    ids = words.indices.to_numpy(zero_copy_only=False).astype(np.int64)
+    of = of_word[ids] if len(ids) else ids
+    both, more = owner * size + ids, (owner * size + of)[of >= 0]
+    # Words are distinct within a text; prefixes are not, so their counts are summed.
+    more, place = np.unique(more, return_inverse=True)
+    summed = np.bincount(place, counts[of >= 0], len(more)).astype(np.int32)
+    key = np.concatenate([both, more])
+    order = np.argsort(key, kind="stable")
+    key, total = key[order], np.concatenate([counts.astype(np.int32), summed])[order]
+    n = int(owner[-1]) + 1 if len(owner) else 0
+    return known, prefixes, np.searchsorted(key, np.arange(n + 1) * size), (key % max(size, 1)).astype(np.int32), total
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_label: int = EXAMPLES_PER_LABEL) -> Model:
@@ -332,18 +353,19 @@ def fit(docs: DataFrame, labels: DataFrame, per_label: int = EXAMPLES_PER_LABEL)
     For calibration every fold is scored by a model fitted on the other folds, weights of terms included.
     """
     found, sizes = sample(docs, labels, per_label)
-    columns = {c: found.column(c).combine_chunks() for c in found.column_names}
-    columns = {c: v.chunk(0) if isinstance(v, pa.ChunkedArray) else v for c, v in columns.items()}
-    encoded = columns["terms"].flatten().dictionary_encode()
-    terms = {t: i for i, t in enumerate(encoded.dictionary.to_pylist())}
-    lengths = np.array([len(x) for x in columns["counts"]], np.int64)
-    label = columns["toxic"].to_numpy(zero_copy_only=False).astype(np.int64)
-    rows = Examples(
-        columns["doc_id"].to_numpy(zero_copy_only=False), label, np.concatenate(([0], np.cumsum(lengths))), encoded.indices.to_numpy(zero_copy_only=False),
-        columns["counts"].flatten().to_numpy(zero_copy_only=False),
-    )
+    counts = _column(found, "counts")
+    lengths = np.array(counts.value_lengths().to_numpy(zero_copy_only=False), np.int64)
+    owner = np.repeat(np.arange(len(lengths)), lengths)
+    words, prefixes, offsets, ids, total = with_prefixes(_column(found, "words").flatten().dictionary_encode(), counts.flatten().to_numpy(zero_copy_only=False), owner)
+    # Texts without words at the end have no place in ``owner``.
+    offsets = np.concatenate([offsets, np.full(len(lengths) + 1 - len(offsets), len(ids), np.int64)])
+    rows = Examples(_column(found, "doc_id").to_numpy(zero_copy_only=False), _column(found, "toxic").to_numpy(zero_copy_only=False).astype(np.int64), offsets, ids, total)
     rates = tuple(min(1.0, min(per_label, sizes[y]) / sizes[y]) if sizes.get(y) else 1.0 for y in (0, 1))
-    return fitted(terms, rows, columns["fold"].to_numpy(zero_copy_only=False), rates)
+    fold = _column(found, "fold").to_numpy(zero_copy_only=False)
+    del found, counts, owner
+    model = fitted(words, prefixes, rows, fold, rates)
+    trim()
+    return model
 
 
 def _texts(column: pa.Array) -> Iterator[list[str]]:
@@ -376,7 +398,6 @@ def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, p
                 columns.append(pa.array([[{"doc_id": i, "cosine": v} for v, i in e] for e in found], pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64())]))))
                 names.append("evidence")
             yield pa.record_batch(columns, names=names)
-        tool.cache.clear()
 
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), F.col("text").cast("string").alias("text"))
@@ -395,7 +416,6 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
         tool = shared.value
         for b in slices(batches):
             yield b.filter(pa.array(np.concatenate([np.zeros(0, bool), *(tool.score_texts(texts)[0] < THRESHOLD for texts in _texts(b.column(at).cast(pa.string())))])))
-        tool.cache.clear()
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -366,16 +366,22 @@ def _model(seed: int, n: int, monkeypatch=None):
     offsets = np.concatenate(([0], np.cumsum([len(c) for c in own])))
     ids = np.array([terms[t] for c in own for t in c], np.int32)
     rows = toxicity.Examples(np.arange(n) * 10, label, offsets, ids, np.array([v for c in own for v in c.values()], np.int64))
-    return toxicity.fitted(terms, rows, np.arange(n) % 3, (0.5, 1.0)), texts, own, label
+    words, prefixes = ({t[1:]: i for t, i in terms.items() if t[0] == kind} for kind in "=^")
+    return toxicity.fitted(words, prefixes, rows, np.arange(n) % 3, (0.5, 1.0)), texts, own, label
+
+
+def _terms(model):
+    return {"=" + w: i for w, i in model.words.items()} | {"^" + w: i for w, i in model.prefixes.items()}
 
 
 def _dense(model, own):
     """Unit TF-IDF rows over the model's terms, from their definition."""
-    out = np.zeros((len(own), len(model.terms)))
+    terms = _terms(model)
+    out = np.zeros((len(own), len(terms)))
     for i, c in enumerate(own):
         for t, n in c.items():
-            if t in model.terms:
-                out[i, model.terms[t]] = model.idf[model.terms[t]] * (1 + np.log(n))
+            if t in terms:
+                out[i, terms[t]] = model.idf[terms[t]] * (1 + np.log(n))
     return out / np.maximum(np.sqrt((out**2).sum(axis=1, keepdims=True)), 1e-12)
 
 
@@ -389,21 +395,23 @@ def test_whole_scores_equal_a_dense_brute_force(n):
     queries = [*texts[: n // 2 : 3], "", "zzzz unknown", texts[0] * 3, *_model(99, 120)[1]]
     scores, found = model.score_texts(queries, evidence=True)
     # All labelled texts are indexed, on all their terms, each weighing by count and rarity.
-    assert sorted(model.examples[:n]) == [10 * i for i in range(n)] and len(model.terms) == len(set().union(*own))
-    for t, i in model.terms.items():
+    assert sorted(model.examples[:n]) == [10 * i for i in range(n)] and len(_terms(model)) == len(set().union(*own))
+    terms = _terms(model)
+    for t, i in terms.items():
         assert model.idf[i] == pytest.approx(np.log1p(n / sum(t in c for c in own)))
     place = {int(d) // 10: j for j, d in enumerate(model.examples[:n])}
     rows, mine = _dense(model, own), _dense(model, [toxicity.text_terms(q) for q in queries])
     prior = (label.sum() / 1.0) / (label.sum() + (n - label.sum()) / 0.5)
-    odds = toxicity.telling_odds(np.array([sum(t in c for c, y in zip(own, label) if y) for t in model.terms], float), int(label.sum()), np.array([sum(t in c for c, y in zip(own, label) if not y) for t in model.terms], float), int(n - label.sum()))
+    odds = toxicity.telling_odds(np.array([sum(t in c for c, y in zip(own, label) if y) for t in terms], float), int(label.sum()), np.array([sum(t in c for c, y in zip(own, label) if not y) for t in terms], float), int(n - label.sum()))
+    by_term = dict(zip(terms, odds))
     for q, cosines in enumerate(mine @ rows.T):
         order = sorted(range(n), key=lambda i: (-round(cosines[i] / toxicity.TIE), place[i]))[: toxicity.NEIGHBOURS]
         near = [i for i in order if cosines[i] > toxicity.TIE]
         assert [v for v, _ in found[q]] == pytest.approx([cosines[i] for i in near], abs=1e-5)
         share = {i: cosines[i] * (1 if label[i] else 2) for i in near}
         vote = (sum(s for i, s in share.items() if label[i]) + 0.01 * prior) / (sum(share.values()) + 0.01)
-        telling = sum(odds[model.terms[t]] for t in toxicity.text_terms(queries[q]) if t in model.terms)
-        want = 1 / (1 + np.exp(-np.clip(np.array([1, vote, np.log1p(telling)]) @ model.slope, -30, 30)))
+        telling = [float(by_term[t]) for t in toxicity.text_terms(queries[q]) if t in terms]
+        want = 1 / (1 + np.exp(-np.clip(np.array([1, vote, np.log1p(sum(telling)), max(telling, default=0)]) @ model.slope, -30, 30)))
         rivals = sorted(cosines, reverse=True)
         if len(rivals) <= toxicity.NEIGHBOURS or rivals[toxicity.NEIGHBOURS - 1] - rivals[toxicity.NEIGHBOURS] > 3 * toxicity.TIE:
             assert scores[q] == pytest.approx(want, abs=1e-3)
