@@ -3,21 +3,26 @@
 from __future__ import annotations
 
 import time
+from uuid import uuid4
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from profilespark import measures, queries, sizing
 from profilespark.apps import detect as apps
 from profilespark.baselines import classic
-from profilespark.models import augment, last_segment
+from profilespark.functions.correlation import unit
+from profilespark.models import NetRegistry, Registry, augment, last_segment, retrain, retrain_net
 from profilespark.net import scheme
 from profilespark.net.layers import init, quantise
 from profilespark.net.train import predict_linear, predict_net, train_linear, train_net
 from profilespark.operators import motifs, profile, tiles
+from profilespark.session import cut, shared_dir
 from profilespark.sizing import NetSpec
 from profilespark.sources import series as src
+from profilespark.streaming import stream as st
 
 QUERIES: dict = {}
 #: Networks of the stand-in workloads: small, so that a few epochs fit a laptop.
@@ -66,11 +71,11 @@ def table3_fidelity(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "series string, method string, size int, pearson double, mae double, n long")
 
 
+@query
 def table3_words(spark: SparkSession, sf: str) -> DataFrame:
     """The same on word lengths of all documents (S5, m = 32), where passages do repeat: every third document is the archive.
 
-    The oracle is the best match of each test window in all documents, which makes this the one workload of quadratic cost: a minute at
-    sf0.001, several at sf0.01. So it is not among the registered queries.
+    The oracle is the best match of each test window in all documents, which makes this the one workload of quadratic cost.
     """
     m, spec = 32, NetSpec(M=32, J=8, S=4, width=0.25)
     words = src.words(spark, sf).persist()
@@ -92,18 +97,61 @@ def table3_words(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "method string, size int, pearson double, mae double, n long")
 
 
-@query
-def fidelity_by_threshold(spark: SparkSession, sf: str) -> DataFrame:
-    """One stretch seen by several models: motifs at two diversity thresholds and several sizes, beside the exact values."""
+def curves(spark: SparkSession, sf: str) -> DataFrame:
+    """(series_id, start, model, corr): one stretch seen by several models, motifs at two diversity thresholds and several sizes, and a network, beside the
+    exact values."""
     s = src.planted(spark, sf)
     train, test = s.filter(F.col("pos") < TRAIN), s.filter(F.col("pos") >= TRAIN)
-    own, exact = profile.self_profile(train, 24), profile.cross_profile(test, train, 24)
-    out = exact.select("start", F.lit("exact").alias("model"), "corr")
+    own, exact = profile.self_profile(train, 24).persist(), profile.cross_profile(test, train, 24)
+    out = exact.select("series_id", "start", F.lit("exact").alias("model"), "corr")
     for d in (0.95, 0.85):
         model = motifs.train_motifs(train, own, 24, 100, d)
         part = motifs.predict_prefixes(test, model, 24, [4, 16, 100])
-        out = out.unionByName(part.select("start", F.format_string(f"motifs d={d} k=%d", "k").alias("model"), "corr"))
-    return out
+        out = out.unionByName(part.select("series_id", "start", F.format_string(f"motifs d={d} k=%d", "k").alias("model"), "corr"))
+    weights, _ = train_net(scheme.with_targets(train, own, NET_DAYS), NET_DAYS, epochs=40, seed=1, shards=1)
+    return out.unionByName(predict_net(test, NET_DAYS, weights, hop=1).select("series_id", "start", F.lit("network").alias("model"), "corr"))
+
+
+@query
+def fidelity_by_threshold(spark: SparkSession, sf: str) -> DataFrame:
+    """The curves of all models over one stretch."""
+    return curves(spark, sf).select("start", "model", "corr")
+
+
+@query
+def smoothness_by_model(spark: SparkSession, sf: str) -> DataFrame:
+    """How rough each model's curve is, beside the exact one, and how far it lies from it."""
+    c = cut(curves(spark, sf))
+    rough = measures.smoothness(c.select(F.col("model").alias("series_id"), "start", "corr")).select(F.col("series_id").alias("model"), "roughness")
+    exact = c.filter("model = 'exact'").select("start", F.col("corr").alias("e"))
+    far = c.join(exact, "start").groupBy("model").agg(F.round(F.avg(F.abs(F.col("corr") - F.col("e"))), 6).alias("mae"), F.count("*").alias("n"))
+    return rough.join(far, "model")
+
+
+@query
+def stride_sweep(spark: SparkSession, sf: str) -> DataFrame:
+    """The stride as a knob: with J fixed, a larger S means fewer inputs and operations a value; error against the exact values and seconds of prediction."""
+    s = src.planted(spark, sf)
+    train, test = s.filter(F.col("pos") < TRAIN), s.filter(F.col("pos") >= TRAIN)
+    own, exact = profile.self_profile(train, 24).persist(), profile.cross_profile(test, train, 24).persist()
+    out = []
+    for stride in (1, 2, 4, 8):
+        spec = NetSpec(M=24, J=8, S=stride, width=0.125)
+        weights, _ = train_net(scheme.with_targets(train, own, spec), spec, epochs=20, seed=1, shards=1)
+        pred = predict_net(test, spec, weights, hop=spec.S)
+        r = measures.correlation_to_oracle(pred, exact).first()
+        inputs = scheme.examples(test, spec, spec.n_out).count()
+        out.append((stride, inputs, sizing.net_flops(spec) // spec.n_out, round(r["mae"], 6), timed(predict_net(test, spec, weights))))
+    return rows(spark, out, "stride int, inputs long, flops_per_value long, mae double, seconds double")
+
+
+@query
+def network_offset_error(spark: SparkSession, sf: str) -> DataFrame:
+    """The network's error at each place of its output: values at the edges of an input see less around them."""
+    s = src.planted(spark, sf)
+    train, test = s.filter(F.col("pos") < TRAIN), s.filter(F.col("pos") >= TRAIN)
+    weights, _ = train_net(scheme.with_targets(train, profile.self_profile(train, 24), NET_DAYS), NET_DAYS, epochs=40, seed=1, shards=1)
+    return measures.error_by_offset(predict_net(test, NET_DAYS, weights), profile.cross_profile(test, train, 24), NET_DAYS.n_out)
 
 
 # Detection
@@ -170,6 +218,38 @@ def table4_graded(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
+@query
+def table4_network(spark: SparkSession, sf: str) -> DataFrame:
+    """Detection with the network: its targets are exact values against the known shapes, over a longer archive of which a
+    contiguous fifth, whole series in the order of their ids, is learned from.
+
+    The archive goes through all shapes five times, the strongest first, and through the first documents; so the fifth holds each shape once.
+    Events are the shapes in all strengths; documents that hold no shape tell the false share of windows."""
+    m, spec = 16, NetSpec(M=16, J=4, S=2, width=0.25)
+    shapes, stream = passage_archive(spark, sf)
+    altered, cat = graded(shapes)
+    by_round = F.concat_ws("@", F.substring_index("series_id", "@", -1), F.substring_index("series_id", "@", 1))
+    rounds = altered.withColumn("series_id", by_round)
+    data = None
+    for archive, hop in ((rounds, 1), (src.words(spark, sf).filter(F.col("series_id").cast("long") % 3 == 0), 4)):
+        part = scheme.contiguous_series(profile.cross_profile(archive, shapes, m), 0.2)
+        own = scheme.with_targets(archive, part, spec, hop=hop)
+        data = own if data is None else data.unionByName(own)
+    weights, _ = train_net(data, spec, epochs=12, seed=1, shards=2)
+    found = predict_net(altered, spec, weights).join(cat.select("series_id", "weight"), "series_id").persist()
+    busy = queries.passages(spark, sf).select("series_id").distinct()
+    clean = predict_net(stream.join(busy, "series_id", "left_anti"), spec, weights)
+    thresholds = [0.95, 0.9, 0.85, 0.8]
+    shares = lambda d: d.select(*[F.round(F.avg((F.col("corr") >= t).cast("double")), 6).alias(str(t)) for t in thresholds])
+    false = shares(clean).first()
+    at = F.explode(F.array(*[F.struct(F.lit(t).alias("threshold"), F.lit(false[str(t)]).cast("double").alias("false_share")) for t in thresholds])).alias("at")
+    fired = found.select("series_id", "weight", "corr", at).groupBy("series_id", "weight", "at").agg(F.avg((F.col("corr") >= F.col("at.threshold")).cast("double")).alias("share"))
+    hit = fired.select("weight", "at.*", (F.col("share") >= 0.5).cast("int").alias("found"))
+    return hit.groupingSets([["threshold", "false_share", "weight"], ["threshold", "false_share"]], "threshold", "false_share", "weight").agg(
+        F.count("*").alias("events"), F.sum("found").alias("found"), F.round(F.sum("found") / F.count("*"), 6).alias("rate")
+    )
+
+
 @query
 def catalogue_detector(spark: SparkSession, sf: str) -> DataFrame:
     """A network trained on the catalogue as a yes-or-no detector, beside the motif profile, on altered shapes against documents.
@@ -197,36 +277,70 @@ def grouped_detections(spark: SparkSession, sf: str) -> DataFrame:
     return apps.group_detections(keyed, leaders, 0.6).groupBy("leader").agg(F.count("*").alias("n"), F.round(F.avg("corr"), 6).alias("mean_corr"))
 
 
+def one_by_one(series: DataFrame, win_len: int, call, per: int, hop: int) -> DataFrame:
+    """(took) of single predictions over all windows at every ``hop``-th place: seconds a value, timed where the tiles are."""
+
+    def run(batches):
+        work = call()
+        for b in batches:
+            for base, vals in zip(b["base_pos"], b["vals"]):
+                x = np.asarray(vals, float)
+                took = []
+                for i in range(0, len(x) - win_len + 1):
+                    if (base + i) % hop == 0:
+                        t = time.perf_counter()
+                        work(x[i : i + win_len][None, :])
+                        took.append((time.perf_counter() - t) / per)
+                yield pd.DataFrame({"took": took})
+
+    return tiles.tile(series, win_len).mapInPandas(run, "took double")
+
+
+def exact_times(series: DataFrame, m: int, shares: list[float], steps: int) -> DataFrame:
+    """(history, took, state): seconds of each of ``steps`` values that exact upkeep takes after each share of a series.
+
+    The history of a series stands in one task, as that is what the method holds."""
+
+    def work(rows: pd.DataFrame) -> pd.DataFrame:
+        from profilespark.baselines.incremental import IncrementalExact
+
+        x = rows.sort_values("pos")["value"].to_numpy(float)
+        out = []
+        for share in shares:
+            at = max(0, min(len(x) - steps, int(share * len(x))))
+            exact = IncrementalExact(m, m // 2, x[:at])
+            for v in x[at : at + steps]:
+                t = time.perf_counter()
+                exact.add(v)
+                out.append((at, time.perf_counter() - t, exact.state_bytes))
+        return pd.DataFrame(out, columns=["history", "took", "state"])
+
+    return series.groupBy("series_id").applyInPandas(work, "history long, took double, state long")
+
+
 @query
 def latency_spread(spark: SparkSession, sf: str) -> DataFrame:
-    """Seconds per value of single predictions: median, 99th percentile and largest, for a motif model, a network and the exact baseline."""
-    from profilespark.baselines.incremental import IncrementalExact
+    """Seconds per value of single predictions over the whole tick series: median, 99th percentile and largest, for a motif model, a
+    network and the exact baseline (which holds all of the series before its last 400 values)."""
     from profilespark.net.layers import Inference
 
-    m = 100
-    values = np.array([float(r[0]) for r in src.ticks(spark, sf).filter("pos < 4000").orderBy("pos").select("value").collect()])
-    if len(values) < 1000:
-        values = np.tile(values, 4)
-    model = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(values, m)[:500])
-    spec, exact = NetSpec(M=m, J=32, S=8, width=0.25), IncrementalExact(m, m // 2)
-    net = Inference(spec, init(spec))
-    exact.load(values[:-400])
-    calls = {
-        "motifs k=500": lambda i: motifs.predict_block(values[i : i + m][None, :], model),
-        "network": lambda i: net(scheme.channels(values[i : i + spec.win_len][None, :], spec)),
-        "exact": lambda i: exact.add(values[-400 + i]),
-    }
-    out = []
-    for name, call in calls.items():
-        per = spec.n_out if name == "network" else 1
-        took = []
-        for i in range(300):
-            t = time.perf_counter()
-            call(i)
-            took.append((time.perf_counter() - t) / per)
-        took = took[20:]
-        out.append((name, float(np.percentile(took, 50)), float(np.percentile(took, 99)), float(max(took))))
-    return rows(spark, out, "model string, p50 double, p99 double, most double")
+    m, ticks = 100, src.ticks(spark, sf).persist()
+    model = motifs.model_matrix(motifs.random_motifs(ticks, m, 500)).reshape(-1, m)
+    spec = NetSpec(M=m, J=32, S=8, width=0.25)
+    weights = init(spec)
+
+    def by_motifs():
+        of = unit(model)
+        return lambda w: motifs.predict_block(w, model, of)
+
+    def by_network():
+        net = Inference(spec, weights)
+        return lambda w: net(scheme.channels(w, spec))
+
+    timed_ = one_by_one(ticks, m, by_motifs, 1, 1).withColumn("model", F.lit("motifs k=500"))
+    timed_ = timed_.unionByName(one_by_one(ticks, spec.win_len, by_network, spec.n_out, spec.n_out).withColumn("model", F.lit("network")))
+    timed_ = timed_.unionByName(exact_times(ticks, m, [1.0], 400).select("took", F.lit("exact").alias("model")))
+    return timed_.groupBy("model").agg(F.percentile("took", 0.5).alias("p50"), F.percentile("took", 0.99).alias("p99"), F.max("took").alias("most"))
 
 
 @query
@@ -279,38 +393,55 @@ def class_data(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame, Data
     return part("A"), part("B"), known.filter(~first)
 
 
-@query
-def table5_accuracy(spark: SparkSession, sf: str) -> DataFrame:
-    """Two classes by the larger of two models: exact, motifs, networks; beside a directly trained network and the majority."""
+def table5_labels(spark: SparkSession, sf: str) -> tuple[dict[str, DataFrame], DataFrame]:
+    """(series_id, start, label) by each method, and (series_id, truth): two classes by the larger of two models, and by a directly trained network."""
     m = 16
     a, b, test = class_data(spark, sf)
     stream = test.drop("truth")
-    truth = test.select("series_id", "truth").distinct()
-    exact = {"A": profile.cross_profile(stream, a, m), "B": profile.cross_profile(stream, b, m)}
-    out = []
-
-    def add(method: str, labelled: DataFrame) -> None:
-        r = measures.accuracy(labelled.join(truth, "series_id")).first()
-        out.append((method, r["accuracy"], r["balanced"], r["n"]))
-
-    add("exact", apps.classify(exact))
+    both = a.withColumn("series_id", F.concat(F.lit("A"), "series_id")).unionByName(b.withColumn("series_id", F.concat(F.lit("B"), "series_id")))
+    pooled = both.persist()
+    out = {"exact": apps.classify({"A": profile.cross_profile(stream, a, m), "B": profile.cross_profile(stream, b, m)})}
     models = {c: motifs.train_motifs(d, profile.self_profile(d, m), m, 1600, 0.95) for c, d in (("A", a), ("B", b))}
-    add("motifs k=1600", apps.classify({c: motifs.predict_motifs(stream, mod, m) for c, mod in models.items()}))
-    both = a.unionByName(b)
+    out["motifs k=1600"] = apps.classify({c: motifs.predict_motifs(stream, mod, m) for c, mod in models.items()})
     spec, hop = NET_WORDS, 32
     nets = {}
     for c, d in (("A", a), ("B", b)):
-        target = profile.cross_profile(both, d, m, exclusion=profile.exclusion_zone(m))
-        nets[c], _ = train_net(scheme.with_targets(both, target, spec, hop=hop), spec, epochs=2, seed=3, shards=4)
-    add("network pair", apps.classify({c: predict_net(stream, spec, w) for c, w in nets.items()}))
+        target = profile.cross_profile(pooled, d.withColumn("series_id", F.concat(F.lit(c), "series_id")), m, exclusion=profile.exclusion_zone(m))
+        nets[c], _ = train_net(scheme.with_targets(pooled, target, spec, hop=hop), spec, epochs=2, seed=3, shards=4)
+    out["network pair"] = apps.classify({c: predict_net(stream, spec, w) for c, w in nets.items()})
     direct, _ = train_direct(a, b, spec, (hop, 4), epochs=4)
-    add("direct network", predict_direct(stream, spec, direct))
-    counts = test.join(truth.withColumnRenamed("truth", "t"), "series_id").groupBy("t").count().collect()
+    out["direct network"] = predict_direct(stream, spec, direct)
+    return {n: d.select("series_id", "start", "label") for n, d in out.items()}, test.select("series_id", "truth").distinct()
+
+
+@query
+def table5_accuracy(spark: SparkSession, sf: str) -> DataFrame:
+    """Accuracy, plain and by class, of each method, beside the majority class."""
+    labels, truth = table5_labels(spark, sf)
+    out = []
+    for method, d in labels.items():
+        r = measures.accuracy(d.join(truth, "series_id")).first()
+        out.append((method, r["accuracy"], r["balanced"], r["n"]))
+    counts = class_data(spark, sf)[2].groupBy("truth").count().collect()
     n = sum(r["count"] for r in counts)
-    out.append(("majority", round(max(r["count"] for r in counts) / n, 6), 0.5, n))
+    out.append(("majority", round(max((r["count"] for r in counts), default=0) / max(n, 1), 6), 0.5, n))
     return rows(spark, out, "method string, accuracy double, balanced double, n long")
 
 
+@query
+def table5_mcnemar(spark: SparkSession, sf: str) -> DataFrame:
+    """Whether two methods differ on the same windows: McNemar's statistic of the network pair and of the motifs against the exact values (3.84 is the
+    5 per cent point)."""
+    labels, truth = table5_labels(spark, sf)
+    exact = cut(labels["exact"].join(truth, "series_id").withColumnRenamed("label", "a"))
+    out = None
+    for method in ("network pair", "motifs k=1600"):
+        both = exact.join(labels[method].withColumnRenamed("label", "b"), ["series_id", "start"])
+        part = measures.mcnemar(both, "truth", "a", "b").select(F.lit(method).alias("method"), F.col("only_a").alias("only_exact"), F.col("only_b").alias("only_method"), "chi2")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def train_direct(a: DataFrame, b: DataFrame, spec: NetSpec, hops: tuple[int, int] = (1, 1), epochs: int = 1, seed: int = 5, shards: int = 4) -> tuple[dict, list[float]]:
     """The same network trained on the labels themselves, with cross-entropy: output 1 means class A. Hops of the classes set their balance."""
     data = None
@@ -362,6 +493,25 @@ def anomalies_found(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "kind string, method string, start long, lowest double, hit int")
 
 
+@query
+def anomalies_in_shipments(spark: SparkSession, sf: str) -> DataFrame:
+    """The same on shipped quantities by day (S4), which have no planted wave: a stretch of eight weeks is altered in the last fifth."""
+    m, length = 56, 56
+    s = src.ship_days(spark, sf).persist()
+    n = s.agg(F.max("pos") + 1).first()[0]
+    cut_, start = int(0.8 * n), int(0.9 * n)
+    train, spec = s.filter(F.col("pos") < cut_), NetSpec(M=m, J=4, S=4, width=0.125)
+    weights, _ = train_net(scheme.with_targets(train, profile.self_profile(train, m), spec), spec, epochs=10, seed=2, shards=1)
+    donor = src.order_days(spark, sf).select(F.lit("ship").alias("series_id"), "pos", "value")
+    out = []
+    for kind in (None, "reversed", "replaced", "diminished"):
+        test = (s if kind is None else apps.inject(s, kind, start, length, donor if kind == "replaced" else None, 5)).filter(F.col("pos") >= cut_)
+        for method, p in (("exact", profile.cross_profile(test, train, m)), ("network", predict_net(test, spec, weights, hop=1))):
+            low = measures.anomaly_hit(apps.anomalies(p), start, start + length - 1, m).first()
+            out.append((kind or "none", method, low["start"], round(low["score"], 6), low["hit"] if kind else None))
+    return rows(spark, out, "kind string, method string, start long, lowest double, hit int")
+
+
 # Baselines, drift, rates
 
 
@@ -404,6 +554,38 @@ def drift_and_retrain(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "archive string, mean_corr double, low_share double")
 
 
+@query
+def drift_and_swap(spark: SparkSession, sf: str) -> DataFrame:
+    """The pattern turns round on a stream; motifs and network are retrained on the archive with the last segment, published, and swapped in
+    between two batches, while state goes on: mean value and share of low values before and after, by version."""
+    m, spec = 24, NetSpec(M=24, J=4, S=4, width=0.125)
+    s = apps.inject(src.planted(spark, sf), "reversed", 360, 360)
+    archive, seen, later = s.filter("pos < 360"), s.filter("pos >= 360 and pos < 540"), s.filter("pos >= 540")
+    base = f"{shared_dir(spark)}/swap-{uuid4().hex}"
+    registry, nets = Registry(spark, f"{base}/motifs"), NetRegistry(spark, f"{base}/nets")
+    own = profile.self_profile(archive, m).persist()
+    registry.publish(motifs.train_motifs(archive, own, m, 200, 0.95), 1)
+    nets.publish(spec, train_net(scheme.with_targets(archive, own, spec), spec, epochs=40, seed=1, shards=1)[0], 1)
+    out = None
+    for name, reg, windows, sink, again in (
+        ("motifs", registry, lambda d: st.stream_windows(d, m, begin=360), st.swap_sink, lambda: retrain(registry, archive, seen, m, 200, 0.95, 144, "recent")),
+        ("network", nets, lambda d: st.stream_windows(d, spec.win_len, spec.n_out, begin=360), st.swap_net_sink, lambda: retrain_net(nets, archive, seen, 144, "recent", epochs=40, seed=1, shards=1)),
+    ):
+        write = sink(reg)
+
+        def each(batch: DataFrame, number: int, path: str, write=write, again=again) -> None:
+            if number == 1:
+                again()
+            write(batch, number, path)
+
+        schema = "key string, corr double, best_rank int, version int" if name == "motifs" else "series_id string, start long, corr double, version int"
+        got = st.drain(windows(st.in_turn([seen, later])), each=each, schema=schema)
+        part = got.groupBy("version").agg(F.round(F.avg("corr"), 6).alias("mean_corr"), F.round(F.avg((F.col("corr") < 0.9).cast("double")), 6).alias("low_share"), F.count("*").alias("n"))
+        part = part.select(F.lit(name).alias("model"), "version", "mean_corr", "low_share", "n")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def timed(df: DataFrame) -> float:
     t = time.perf_counter()
     df.write.format("noop").mode("overwrite").save()
@@ -412,10 +594,9 @@ def timed(df: DataFrame) -> float:
 
 @query
 def table2_rates(spark: SparkSession, sf: str) -> DataFrame:
-    """Windows per second of motif models by k and of full-width networks by J, S and batch, m = 100, on the word-length series.
-
-    Large motif models and the unbatched network are slower, so they are timed on the tick series and on its first 2000 values;
-    rates do not depend on the number of values."""
+    """Windows per second of motif models by k and of full-width networks by J, S and batch, m = 100, over the whole word-length series;
+    large motif models over the whole tick series. A size for which there are not enough windows has no rate. The unbatched network is
+    timed by ``unbatched_rate``, which the bench runs."""
     m = 100
     ticks, words = src.ticks(spark, sf).persist(), src.words(spark, sf).persist()
     n = ticks.count()
@@ -425,20 +606,24 @@ def table2_rates(spark: SparkSession, sf: str) -> DataFrame:
     out = []
     for k in (100, 1000, 10000, 60000):
         model = motifs.random_motifs(ticks if k > 1000 else words, m, k).persist()
-        have = model.count()
-        if have == k:
-            count, s = (n - m + 1, ticks) if k > 1000 else (long, words)
-            out.append(("motifs", f"k={k}", sizing.motif_bytes(k, m), round(count / timed(motifs.predict_motifs(s, model, m, tile_len=1024)), 1)))
+        count, s = (n - m + 1, ticks) if k > 1000 else (long, words)
+        rate = round(count / timed(motifs.predict_motifs(s, model, m, tile_len=1024)), 1) if model.count() == k else None
+        out.append(("motifs", f"k={k}", sizing.motif_bytes(k, m), rate))
         model.unpersist()
-    for j, st, batch in ((1, 1, 1), (32, 8, 1), (32, 8, 128)):
+    for j, st, batch in ((32, 8, 1), (32, 8, 128)):
         spec = NetSpec(M=m, J=j, S=st)
-        part, count, length = (words, covered(spec), 4096) if j > 1 else (ticks.filter("pos < 2000"), min(n, 2000), 128)
-        out.append(("network", f"J={j} S={st} batch={batch}", 8 * sizing.net_parameters(spec), round(count / timed(predict_net(part, spec, init(spec), batch=batch, tile_len=length)), 1)))
+        out.append(("network", f"J={j} S={st} batch={batch}", 8 * sizing.net_parameters(spec), round(covered(spec) / timed(predict_net(words, spec, init(spec), batch=batch, tile_len=4096)), 1)))
     for d in (ticks, words, per):
         d.unpersist()
     return rows(spark, out, "method string, setting string, bytes long, windows_per_s double")
 
 
+def unbatched_rate(spark: SparkSession, sf: str, values: int = 2000) -> tuple[str, float]:
+    """Windows per second of the network with one window and one value a call, on the first ``values`` ticks: a bench, not a query."""
+    part, spec = src.ticks(spark, sf).filter(F.col("pos") < values), NetSpec(M=100, J=1, S=1)
+    return "network J=1 S=1 batch=1", round((part.count() - 99) / timed(predict_net(part, spec, init(spec), batch=1, tile_len=128)), 1)
+
+
 @query
 def rate_by_m(spark: SparkSession, sf: str) -> DataFrame:
     """Windows per second of the default network against the window length, on the tick series repeated ten times."""
@@ -466,24 +651,17 @@ def capacity_plan(spark: SparkSession, sf: str) -> DataFrame:
 
 @query
 def upkeep_cost(spark: SparkSession, sf: str) -> DataFrame:
-    """Seconds per value of exact upkeep against the length of history, beside a motif model's constant cost."""
-    from profilespark.baselines.incremental import IncrementalExact
-
-    values = [float(r[0]) for r in src.ticks(spark, sf).filter("pos < 8000").orderBy("pos").select("value").collect()]
-    exact, m, out = IncrementalExact(24, 12), 24, []
-    model = np.lib.stride_tricks.sliding_window_view(np.array(values[:500]), m)[::5]
-    for at in sorted({min(h, len(values) - 40) for h in (500, 2000, 7960)}):
-        exact.load(np.array(values[:at]))
-        t = time.perf_counter()
-        for v in values[at : at + 40]:
-            exact.add(v)
-        t1 = (time.perf_counter() - t) / 40
-        t = time.perf_counter()
-        for i in range(at - m, at - m + 40):
-            motifs.predict_block(np.array(values[i : i + m])[None, :], model)
-        t2 = (time.perf_counter() - t) / 40
-        out.append((at, t1, t2, exact.state_bytes, 8 * (m - 1)))
-    return rows(spark, out, "history int, exact_s double, model_s double, exact_state long, model_state long")
+    """Seconds per value of exact upkeep after a 16th, a quarter and all of the tick series, beside a motif model's constant cost."""
+    m, ticks = 24, src.ticks(spark, sf).persist()
+    model = motifs.model_matrix(motifs.random_motifs(ticks, m, 100)).reshape(-1, m)
+
+    def call():
+        of = unit(model)
+        return lambda w: motifs.predict_block(w, model, of)
+
+    cost = one_by_one(ticks, m, call, 1, 1).agg(F.percentile("took", 0.5).alias("model_s"))
+    per = exact_times(ticks, m, [1 / 16, 1 / 4, 1.0], 200).groupBy("history").agg(F.percentile("took", 0.5).alias("exact_s"), F.max("state").alias("exact_state"))
+    return per.crossJoin(F.broadcast(cost)).select("history", "exact_s", "model_s", "exact_state", F.lit(8 * (m - 1)).cast("long").alias("model_state"))
 
 
 @query

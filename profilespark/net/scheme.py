@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from profilespark.operators.ranking import numbered
 from profilespark.operators.tiles import TILE_LEN, tile
 from profilespark.sizing import NetSpec
 
@@ -48,6 +49,20 @@ def contiguous_sample(profile: DataFrame, share: float, length: int) -> DataFram
     return profile.filter(F.col("start") < int(share * length))
 
 
+def contiguous_series(profile: DataFrame, share: float) -> DataFrame:
+    """The first ``share`` of the places of a profile of many series, as whole series in the order of their ids: the cut is found from counts per id
+    in a range-partitioned sort, not by ordering places."""
+    sizes = profile.groupBy("series_id").agg(F.count("*").alias("n"))
+    total = sizes.agg(F.sum("n")).first()[0] or 0
+    ids, _ = numbered(sizes, F.col("series_id"), name="at")
+    edges = ids.withColumn("part", F.floor(F.col("at") / 1024))
+    w = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    before = edges.groupBy("part").agg(F.sum("n").alias("s")).withColumn("base", F.coalesce(F.sum("s").over(w), F.lit(0))).drop("s")
+    run = Window.partitionBy("part").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
+    chosen = edges.withColumn("own", F.coalesce(F.sum("n").over(run), F.lit(0))).join(before, "part").filter(F.col("base") + F.col("own") < share * total)
+    return profile.join(chosen.select("series_id"), "series_id", "left_semi")
+
+
 def downsampled(series: DataFrame, factor: int) -> DataFrame:
     """Every ``factor``-th value, numbered anew."""
     return series.filter(F.col("pos") % factor == 0).withColumn("pos", F.expr(f"pos div {factor}"))

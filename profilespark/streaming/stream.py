@@ -95,11 +95,11 @@ class Line:
 
     A missing place is given up once a place ``patience`` beyond it has come, or when the key's timeout passes; what follows the gap
     is a new stretch, and no window spans two stretches. So state is bounded by what is kept and ``patience`` values. Places that
-    have been passed, and repeated ones, are ignored. A series may begin at any place: it is a gap from 0.
+    have been passed, and repeated ones, are ignored. A series that begins after ``begin`` begins with a gap.
     """
 
-    def __init__(self, state: GroupState):
-        self.next, tail, places, waiting = state.get if state.exists else (0, b"", b"", b"")
+    def __init__(self, state: GroupState, begin: int = 0):
+        self.next, tail, places, waiting = state.get if state.exists else (begin, b"", b"", b"")
         self.tail = np.frombuffer(tail, float)
         self.ahead = dict(zip(np.frombuffer(places, np.int64).tolist(), np.frombuffer(waiting, float).tolist()))
 
@@ -130,7 +130,7 @@ class Line:
             state.setTimeoutTimestamp(max(int(seen or 0), state.getCurrentWatermarkMs()) + late)
 
 
-def keyed(stream: DataFrame, step: Callable, schema: str, patience: int, late: str | None, kept: int | None, extra: str = "") -> DataFrame:
+def keyed(stream: DataFrame, step: Callable, schema: str, patience: int, late: str | None, kept: int | None, extra: str = "", begin: int = 0) -> DataFrame:
     """``step(name, stretches, memory, flush)`` over the lines of ``stream(series_id, pos, value)``, with ``kept`` values of state.
 
     With ``late`` the stream also has ``ts``: the watermark then ends the wait for a missing value by event time. ``step``
@@ -142,7 +142,7 @@ def keyed(stream: DataFrame, step: Callable, schema: str, patience: int, late: s
     def work(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         flush, stored = state.hasTimedOut, state.get if state.exists else None
         memory = dict(zip(names, stored[4:])) if stored else dict.fromkeys(names)
-        line, frames = Line(_Short(state)), [] if flush else list(frames)
+        line, frames = Line(_Short(state), begin), [] if flush else list(frames)
         seen = max((f["ts"].max().timestamp() * 1000 for f in frames if late is not None and len(f)), default=None)
         yield from step(key[0], line, line.take(iter(frames), patience, flush), memory)
         line.keep(_Longer(state, [memory[n] for n in names]), kept, delay, seen)
@@ -183,7 +183,7 @@ def new_windows(first: int, x: np.ndarray, old: int, m: int) -> tuple[np.ndarray
     return first + at, np.lib.stride_tricks.sliding_window_view(x, m)[at]
 
 
-def stream_windows(stream: DataFrame, m: int, hop: int = 1, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
+def stream_windows(stream: DataFrame, m: int, hop: int = 1, patience: int = PATIENCE, late: str | None = None, begin: int = 0) -> DataFrame:
     """(series_id, start, w) of every window as it is completed, or of those at every ``hop``-th place. State per series is m - 1 values and
     what waits behind a gap.
 
@@ -197,7 +197,7 @@ def stream_windows(stream: DataFrame, m: int, hop: int = 1, patience: int = PATI
             if take.any():
                 yield pd.DataFrame({"series_id": name, "start": starts[take], "w": [r.tolist() for r in w[take]]})
 
-    return keyed(stream, step, "series_id string, start long, w array<double>", patience, late, m - 1)
+    return keyed(stream, step, "series_id string, start long, w array<double>", patience, late, m - 1, begin=begin)
 
 
 def stream_profile(stream: DataFrame, model: DataFrame, m: int, patience: int = PATIENCE, late: str | None = None) -> DataFrame:
