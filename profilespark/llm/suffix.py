@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import cut, small, table, written
+from profilespark.llm.common import cut, released, small, table, written
 
 LENGTH = 400
 #: Bytes of a gram; a power of two, at most LENGTH.
@@ -190,7 +190,14 @@ def ranges(marks: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.diff(np.concatenate(([0], marks.astype(np.int8), [0])))).astype(np.int64)
 
 
+def same(a: bytes, b: bytes) -> None:
+    """Contexts of one digest are compared by bytes wherever they meet. Should they ever differ, the job stops and gives no wrong rows."""
+    if a != b:
+        raise ValueError("two different contexts have one 128-bit digest")
+
+
 def _hash_counts(length: int, gram: int):
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x, ends, _ in joined_texts(batches, length):
             h, n = np.unique(anchors(x, ends, length, gram)[3], return_counts=True)
@@ -231,6 +238,7 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
     anchor's offset in place of a doc_id; and the places they stand at."""
     names = ["hash", "digest", "n", "context", "doc_id", "uid", "places"]
 
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bitmap = filter_of.value
         seen: dict[bytes, list] = {}
@@ -269,6 +277,7 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
                     seen[digest] = [a, context, 1, o]
                     size += len(context)
                 else:
+                    same(found[1], context)
                     found[2] += 1
                 doc_id, uid, at = owners[t]
                 member.setdefault((doc_id, uid, digest), []).append(s - int(starts[t]) + at)
@@ -281,6 +290,7 @@ def _contexts(filter_of, bits: int, length: int, gram: int):
 
 
 def _sorter(length: int):
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows (hash, digest, n, context) sorted by hash and digest: contexts of one hash stay together until they are sorted."""
         held: list[tuple[bytes, int, bytes]] = []
@@ -318,6 +328,7 @@ def _sorter(length: int):
                     if size >= SORT_BYTES or len(done) >= 10_000:
                         yield work()
                 if group and group[-1][0] == digest:
+                    same(group[-1][2], context)
                     group[-1] = (digest, group[-1][1] + n, context)
                 else:
                     group.append((digest, n, context))
@@ -347,6 +358,7 @@ def _split(length: int, width: int):
                     key = xxhash.xxh3_64_intdigest(context[whole + width - 1 : whole + length]) >> 1
                     name = xxhash.xxh3_128_digest(part + key.to_bytes(8, "little"))
                     found = seen.setdefault(name, [key, part, 0, offset - s])
+                    same(found[1], part)
                     found[2] += n
                     links.append((name, digest, s))
             yield pa.record_batch(

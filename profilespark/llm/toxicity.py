@@ -21,11 +21,11 @@ EXAMPLES_PER_LABEL = 2500
 PREFIX = 4
 NEIGHBOURS = 30
 #: Examples of a block, and texts scored together.
-BLOCK, TOGETHER = 32, 256
+BLOCK, TOGETHER = 128, 128
 #: A term in at least this share of the examples is stored in dense tiles, one for each block; others as postings.
-DENSE_SHARE = 1 / 20
+DENSE_SHARE = 1 / 25
 #: Blocks of highest bound that are scored before any is abandoned.
-FIRST_BLOCKS = 4
+FIRST_BLOCKS = 1
 #: The calibration counts a term as evidence if its G-squared statistic against the label is at least this.
 MIN_G2 = 18.0
 FOLDS = 3

@@ -418,6 +418,7 @@ def test_whole_scores_equal_a_dense_brute_force(n):
 
 
 def test_blocks_are_abandoned_without_loss(monkeypatch):
+    monkeypatch.setattr(toxicity, "BLOCK", 32)
     model, texts, own, _ = _model(3, 900)
     scored = []
     tiles = model.tiles
