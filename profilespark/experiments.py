@@ -25,6 +25,7 @@ from profilespark.sources import series as src
 from profilespark.streaming import stream as st
 
 QUERIES: dict = {}
+SQL: dict[str, str] = {}
 #: Networks of the stand-in workloads: small, so that a few epochs fit a laptop.
 NET_DAYS = NetSpec(M=24, J=8, S=4, width=0.125)
 NET_WORDS = NetSpec(M=16, J=8, S=4, width=0.125)
@@ -637,6 +638,13 @@ def rate_by_m(spark: SparkSession, sf: str) -> DataFrame:
     return rows(spark, out, "m int, windows_per_s double, flops_per_value long")
 
 
+# Operations of a network of J = 32 windows of 100 values at stride 8, block by block, for filters f1, f2, f2.
+SQL["capacity_plan"] = f"""WITH {queries._DEV}, r AS (SELECT unnest([1.0::DOUBLE, 20.0::DOUBLE, 100.0::DOUBLE]) AS rate), w AS (SELECT unnest([1.0::DOUBLE, 0.25::DOUBLE, 0.125::DOUBLE]) AS width),
+f AS (SELECT width, greatest(2, round(64 * width))::BIGINT AS f1, greatest(2, round(128 * width))::BIGINT AS f2 FROM w),
+o AS (SELECT width, 2 * ((CASE WHEN f1 <> 32 THEN 32 * f1 ELSE 0 END + 8 * 32 * f1 + 8 * f1 * f1 + CASE WHEN f1 <> f2 THEN f1 * f2 ELSE 0 END + 8 * f1 * f2 + 24 * f2 * f2) * 100 + f2 * 256) AS flops FROM f)
+SELECT device, rate, width, floor(c / rate / 200)::BIGINT AS motifs, (flops <= c * 256 / rate)::INT AS net_fits, 800 * floor(c / rate / 200)::BIGINT AS motif_bytes FROM dev, r, o"""
+
+
 @query
 def capacity_plan(spark: SparkSession, sf: str) -> DataFrame:
     """Which models fit which devices at which rates."""

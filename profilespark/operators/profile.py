@@ -103,7 +103,8 @@ def _by_blocks(q: Windows, r: Windows, qc: np.ndarray, rc: np.ndarray, excl: int
         for a in range(0, len(q), block):
             qs = slice(a, a + block)
             c = q.rows(qs) @ right.T
-            if excl is not None:
+            # Windows stand in order of series, so most blocks have no series in common and nothing to leave out.
+            if excl is not None and qc[qs][0] <= rc[rs][-1] and rc[rs][0] <= qc[qs][-1]:
                 gap = q.start[qs][:, None] - r.start[rs][None, :]
                 same = qc[qs][:, None] == rc[rs][None, :]
                 c[same & (gap <= excl if causal else np.abs(gap) <= excl)] = -np.inf

@@ -6,14 +6,14 @@ import os
 import duckdb
 import pytest
 
-from profilespark import queries
+from profilespark import experiments, queries
 from profilespark.operators import relational
 from profilespark.plans import inspect
 from profilespark.streaming import queries as streams
 
 SF = os.environ.get("TEST_SF_DIR", "/root/testdata/sf0.001")
-ALL = queries.QUERIES | relational.QUERIES | streams.QUERIES
-SQL = queries.SQL | relational.SQL | streams.SQL
+ALL = queries.QUERIES | relational.QUERIES | streams.QUERIES | experiments.QUERIES
+SQL = queries.SQL | relational.SQL | streams.SQL | experiments.SQL
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="tables are missing")
 
 
