@@ -6,14 +6,16 @@ import ctypes
 import functools
 import gc
 import string
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from profilespark.session import cut, remove, scratch, shared_dir, stored, written
+
+__all__ = ["BROADCAST_BYTES", "WORD", "ascii_lower", "cut", "packed", "released", "remove", "scratch", "shared_dir", "slices", "small", "stored", "table", "trim", "written"]
+
 #: What separates words: blank, and tab to carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
 #: A small side is broadcast up to this many estimated bytes; beyond it the join shuffles.
@@ -24,35 +26,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share (``spark.checkpoint.dir``); a temporary one only where that is unset, as in tests."""
-    sc = spark.sparkContext
-    configured = spark.conf.get("spark.checkpoint.dir", None)
-    current = sc._jsc.sc().getCheckpointDir()
-    if current.isEmpty():
-        sc.setCheckpointDir(configured or tempfile.mkdtemp(prefix="spark-shared-"))
-        current = sc._jsc.sc().getCheckpointDir()
-    return configured or current.get()
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path in the shared folder for a table that cuts lineage."""
-    return f"{shared_dir(spark).rstrip('/')}/scratch/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage through the shared checkpoint folder, so that it survives lost executors."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet in the shared folder and read it back."""
-    path = scratch(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def packed(docs: DataFrame) -> DataFrame:
     """Each row of docs as one struct ``row``, so that working columns cannot clash with its own; undo with select("row.*")."""
     return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"))

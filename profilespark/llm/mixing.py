@@ -9,6 +9,8 @@ from profilespark.llm.common import WORD, cut, packed, table
 
 #: Weights of the sources in code-point order, repeating.
 WEIGHTS = (5, 2, 1)
+#: Usual length of a word with the space after it, in characters.
+USUAL = 6.5
 #: A source is taken at most so many times.
 MAX_EPOCHS = 3
 #: Key ranges for the histogram that finds each source's cut; only one range of a source is sorted.
@@ -20,10 +22,10 @@ def word_count(text: Column) -> Column:
 
 
 def quality_weight(text: Column) -> Column:
-    """A document's weight from its text alone: 1 for words of usual length, down to 0.25; 1 for empty texts."""
-    n, words = F.char_length(text), word_count(text)
-    mean = F.when(words > 0, n / words).otherwise(F.lit(6.0))
-    return F.when(mean.between(3.0, 12.0), F.lit(1.0)).otherwise(F.lit(0.25))
+    """A document's weight from its text alone: 1 where words (with the space around them) have USUAL characters on average, falling by a
+    tenth for each character more or less, to 0.1; 1 for texts without words."""
+    n, words = F.char_length(text).cast("double"), word_count(text).cast("double")
+    return F.when(words > 0, F.greatest(F.lit(0.1), F.lit(1.0) - F.abs(n / words - F.lit(USUAL)) / F.lit(10.0))).otherwise(F.lit(1.0))
 
 
 def exponential_key(doc_id: Column, weight: Column, seed: int) -> Column:
@@ -119,7 +121,7 @@ e AS (SELECT *, CASE WHEN source_size > 0 THEN floor(target / source_size + 1e-1
 x AS (
   SELECT d.doc_id, d.size, e.source_size, e.target, e.epochs, e.target - e.epochs * e.source_size AS budget, d.source,
          -ln((('0x' || substr(md5(coalesce(doc_id::VARCHAR, 'null') || ':42'), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0)
-           / (CASE WHEN size = 0 OR n / size BETWEEN 3.0 AND 12.0 THEN 1.0 ELSE 0.25 END) AS key
+           / (CASE WHEN size = 0 THEN 1.0::DOUBLE ELSE greatest(0.1::DOUBLE, 1.0::DOUBLE - abs(n::DOUBLE / size::DOUBLE - 6.5::DOUBLE) / 10.0::DOUBLE) END) AS key
   FROM d JOIN e ON d.source IS NOT DISTINCT FROM e.source),
 c AS (SELECT *, coalesce(sum(size) OVER (PARTITION BY source ORDER BY key, doc_id NULLS LAST, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM x)
 SELECT doc_id, size, source_size, target,

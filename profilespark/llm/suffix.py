@@ -454,20 +454,34 @@ def removed_bytes(n: int, starts: list[bytes], length: int) -> np.ndarray:
     return np.stack([pairs[firsts, 0], reach[np.append(firsts[1:] - 1, len(pairs) - 1)]], axis=1)
 
 
-def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: bool = True) -> DataFrame:
-    """One row per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, and what remains as ``kept`` if ``text``.
+def keyed(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, uid) of every row; null texts are empty, and uid is a hash of the text."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    return rows.withColumn("uid", F.xxhash64("text"))
+
+
+def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text: bool = True, passages: DataFrame | None = None) -> DataFrame:
+    """One row per row of ``docs``: doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, what remains as ``kept`` if ``text``, and n_passages of
+    ``passages(uid, n_passages)`` (0 without) if that is given.
 
     Every byte covered by a string of ``length`` bytes that also starts elsewhere (any row, the same row
     included) goes; strings are judged on the input. Null counts as empty; shorter texts lose nothing. Rows that
     repeat are copies of each other. Texts are bytes, so what is left may be cut inside a character. Any length of text, any
     repetition (one byte a million times) and empty tables are fine; other columns are ignored.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    rows = rows.withColumn("uid", F.xxhash64("text"))
-    # The spans grow with the input, so they are never broadcast by hint; texts are shuffled once.
+    rows = keyed(docs)
     spans = repeated_spans(rows, length, gram).withColumnsRenamed({"doc_id": "_id", "uid": "_uid"})
-    joined = rows.join(spans.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("uid") == F.col("_uid")), "left").select("doc_id", "text", "starts")
+    side = spans.withColumn("n_passages", F.lit(0).cast("long"))
+    if passages is not None:
+        of = rows.select("doc_id", "uid").distinct().join(passages, "uid").withColumnsRenamed({"doc_id": "_i", "uid": "_u"})
+        both = spans.join(of, F.col("_id").eqNullSafe(F.col("_i")) & (F.col("_uid") == F.col("_u")), "full_outer")
+        known = F.col("_uid").isNotNull()
+        side = both.select(F.when(known, F.col("_id")).otherwise(F.col("_i")).alias("_id"), F.coalesce("_uid", "_u").alias("_uid"), "starts", "n_passages")
+    # The spans grow with the input, so they are never broadcast by hint; texts are shuffled once.
+    joined = rows.join(side.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("uid") == F.col("_uid")), "left")
+    joined = joined.select("doc_id", "text", "starts", F.coalesce("n_passages", F.lit(0)).cast("long").alias("n_passages"))
 
+    @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out: dict[str, list] = {k: [] for k in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept")}
@@ -482,10 +496,15 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, text
                     out[k].append(v)
             types = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.list_(pa.int64()), pa.binary())
             names = list(out) if text else list(out)[:-1]
-            yield pa.record_batch([b.column("doc_id"), *(pa.array(out[k], t) for k, t in zip(names, types))], names=["doc_id", *names])
+            yield pa.record_batch([b.column("doc_id"), *(pa.array(out[k], t) for k, t in zip(names, types)), b.column("n_passages")], names=["doc_id", *names, "n_passages"])
 
-    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<long>" + ", kept binary" * text)
+    found = joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<long>" + ", kept binary" * text + ", n_passages long")
+    return found if passages is not None else found.drop("n_passages")
 
 
 def op9_suffix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"), text=False).drop("spans")
+    """The removal of 400-byte strings; and beside it, in n_passages, the passages of over 50 words that other documents hold, most of which are shorter."""
+    from profilespark.llm.passages import shared_passages
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return remove_repeats(docs, text=False, passages=shared_passages(keyed(docs).select("uid", "text"))).drop("spans")

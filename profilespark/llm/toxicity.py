@@ -112,6 +112,18 @@ class Model:
     odds: np.ndarray
     slope: np.ndarray = field(default_factory=lambda: np.zeros(4))
 
+    def __getstate__(self) -> dict:
+        """For the broadcast: tiles travel as their few entries, and tops follow from them."""
+        at = np.flatnonzero(self.tiles).astype(np.int32 if self.tiles.size < 1 << 31 else np.int64)
+        return {k: v for k, v in self.__dict__.items() if k not in ("tiles", "tops")} | {"sparse": (self.tiles.shape, at, self.tiles.reshape(-1)[at])}
+
+    def __setstate__(self, state: dict) -> None:
+        shape, at, values = state.pop("sparse")
+        self.__dict__.update(state)
+        self.tiles = np.zeros(shape, np.float32)
+        self.tiles.reshape(-1)[at] = values
+        self.tops = self.tiles.reshape(shape[0] // BLOCK, BLOCK, shape[1]).max(axis=1)
+
     def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(offsets, ids, counts) of the texts' known terms, by id."""
         word, prefix = self.words.get, self.prefixes.get
@@ -254,10 +266,10 @@ def build(words: dict[str, int], prefixes: dict[str, int], rows: Examples, rates
     pos = np.bincount(rows.ids, label[owner], minlength=size)
     n1 = int(label.sum())
     return Model(
-        words, prefixes, idf, column, tiles, tiles.reshape(blocks, BLOCK, -1).max(axis=1),
-        np.searchsorted(term[new], np.arange(size + 1)), (key[new] % blocks).astype(np.int32),
+        words, prefixes, idf, column, tiles, tiles.reshape(blocks, BLOCK, len(common)).max(axis=1),
+        np.searchsorted(term[new], np.arange(size + 1)).astype(np.int32), (key[new] % blocks).astype(np.int32),
         np.maximum.reduceat(weight, new).astype(np.float32) if len(new) else np.zeros(0, np.float32),
-        np.append(new, len(term)), place.astype(np.int32), weight.astype(np.float32),
+        np.append(new, len(term)).astype(np.int32), place.astype(np.int32), weight.astype(np.float32),
         np.append(rows.doc_id, np.zeros(blocks * BLOCK - n, np.int64)), np.append(label, np.zeros(blocks * BLOCK - n)),
         np.append(np.where(label == 1, 1 / rates[1], 1 / rates[0]), np.zeros(blocks * BLOCK - n)),
         (n1 / rates[1]) / max(n1 / rates[1] + (n - n1) / rates[0], 1e-9), telling_odds(pos, n1, df - pos, n - n1),

@@ -481,3 +481,12 @@ def test_coordinate_pruning_loses_nothing():
         want = sorted((-v, i) for i, v in enumerate(full[r].tolist()))[:3]
         assert [(-a, b) for a, b in zip(s.best[r].tolist(), s.found[r].tolist())] == want
     assert s.verified < 5 * len(data)
+
+
+def test_a_model_that_travelled_scores_alike():
+    import pickle
+
+    model, texts, _, _ = _model(5, 200)
+    other = pickle.loads(pickle.dumps(model))
+    assert (other.tiles == model.tiles).all() and (other.tops == model.tops).all()
+    assert np.array_equal(other.score_texts(texts)[0], model.score_texts(texts)[0])

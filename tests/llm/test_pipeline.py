@@ -47,23 +47,12 @@ def test_exact(stages):
 
 
 def test_near(stages):
-    from profilespark.llm.simhash import fingerprint
+    """One document of each group at 5 words and Jaccard similarity 0.8, by brute force."""
+    from tests.llm.test_near import slow_groups
 
     a, b = stages["simhash"]
-    rows = sorted((r.doc_id, fingerprint((r.text or "").encode())) for r in a.collect())
-    group = {i: i for i, _ in rows}
-
-    def root(i):
-        while group[i] != i:
-            i = group[i]
-        return i
-
-    for k, (i, f) in enumerate(rows):
-        for j, g in rows[:k]:
-            if (f ^ g).bit_count() <= 2:
-                x, y = root(i), root(j)
-                group[max(x, y)] = min(x, y)
-    assert sorted(r.doc_id for r in b.collect()) == sorted(i for i, _ in rows if root(i) == i)
+    groups = slow_groups([(r.doc_id, r.text) for r in a.collect()])
+    assert sorted(r.doc_id for r in b.collect()) == sorted({g for _, g in groups})
 
 
 def test_mix(stages):
