@@ -66,10 +66,10 @@ def test_codec_keeps_clashing_columns(spark):
 
 def test_search_and_chat_with_clashing_columns(spark, tmp_path):
     rng = np.random.default_rng(3)
-    vectors = spark.createDataFrame([(i, [float(x) for x in rng.normal(size=8)]) for i in range(120)] + [(500, None), (550, [float("nan")] * 8)], "vec_id long, vec array<float>")
+    vectors = spark.createDataFrame([(i, [float(x) for x in rng.normal(size=8)]) for i in range(120)] + [(500, None), (550, [float("nan")] * 8)], "vec_id long, embedding array<float>")
     plain, more = str(tmp_path / "a"), str(tmp_path / "b")
     vectors.write.parquet(f"{plain}/embeddings.parquet")
-    vectors.select("*", *[F.lit("!").alias(c) for c in CLASH if c != "vec"]).write.parquet(f"{more}/embeddings.parquet")
+    vectors.select("*", *[F.lit("!").alias(c) for c in CLASH]).write.parquet(f"{more}/embeddings.parquet")
     assert sorted(topk.op10_topk(spark, plain).collect()) == sorted(topk.op10_topk(spark, more).collect())
     turns = spark.createDataFrame([(1, 0, "user", "hi"), (1, 1, "assistant", "ok"), (2, 0, None, None)], "conv_id long, turn int, role string, text string")
     assert sorted(chat.read_back(chat.format_conversations(turns)).collect()) == sorted(chat.read_back(chat.format_conversations(wide(turns))).collect())
