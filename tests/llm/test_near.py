@@ -77,11 +77,16 @@ def test_wide_fingerprints_compare_bit_sliced(monkeypatch):
         i, j = simhash.within_radius(fps, fps[:100], radius)
         want = np.bitwise_count(fps[:100, None] ^ fps[None]).sum(axis=2) <= radius
         assert sorted(zip(i.tolist(), j.tolist())) == sorted(zip(*(x.tolist() for x in np.nonzero(want))))
-    cell = {"side": rng.integers(0, 2, 300), "fp": fps, "n": rng.integers(50, 60, 300), "root": rng.integers(0, 40, 300), "node": np.arange(300)}
-    direct = near._near_pairs(cell, 80)
+    # Pairs whose first common band is this cell's own; the others are left to the bucket of an earlier one.
+    keys = rng.integers(0, 4, (300, near.BANDS)).astype(np.int32)
+    keys[:, 5] = 77
+    cell = {"side": rng.integers(0, 2, 300), "fp": fps, "n": rng.integers(50, 60, 300), "root": rng.integers(0, 40, 300), "node": np.arange(300), "keys": keys, "own_key": np.int32(77)}
+    listed = lambda: sorted(p for i, j in near._near_pairs(cell, 80) for p in zip(i.tolist(), j.tolist()))
+    direct = listed()
     monkeypatch.setattr(near, "DIRECT", 0)
-    sliced = near._near_pairs(cell, 80)
-    assert len(direct[0]) and sorted(zip(*map(np.ndarray.tolist, direct))) == sorted(zip(*map(np.ndarray.tolist, sliced)))
+    assert direct and listed() == direct
+    for i, j in direct:
+        assert cell["side"][i] == 1 and cell["side"][j] == 0 and not (keys[i, :5] == keys[j, :5]).any()
 
 
 def test_radius_holds_what_is_similar():
