@@ -15,7 +15,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from profilespark.llm.common import released, slices, table
+from profilespark.llm.common import released, slices, small_batches, table
 
 #: Fixed value: the pattern by which byte-level vocabularies of this kind split text before merging.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -237,7 +237,7 @@ def encode_documents(docs: DataFrame, path: str | None = None, ids: bool = True,
 
     rows = docs.select(*kept, docs["text"].cast("string").alias("text"))
     types = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in kept)
-    return rows.mapInArrow(run, f"{types}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", token_ids array<int>" * ids)
+    return small_batches(rows).mapInArrow(run, f"{types}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", token_ids array<int>" * ids)
 
 
 def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from profilespark.session import cut, remove, scratch, shared_dir, stored, written
 
-__all__ = ["BROADCAST_BYTES", "WORD", "ascii_lower", "cut", "packed", "released", "remove", "scratch", "shared_dir", "slices", "small", "stored", "table", "trim", "written"]
+__all__ = ["BROADCAST_BYTES", "WORD", "ascii_lower", "cut", "packed", "released", "remove", "scratch", "shared_dir", "slices", "small", "small_batches", "stored", "table", "trim", "written"]
 
 #: What separates words: blank, and tab to carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -43,7 +43,15 @@ def small(df: DataFrame, rows: int, row_bytes: int) -> DataFrame:
     return F.broadcast(df) if rows * row_bytes <= BROADCAST_BYTES else df
 
 
-def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+def small_batches(df: DataFrame, rows: int = 1024) -> DataFrame:
+    """``df``, whose session now sends at most ``rows`` rows of whole texts to a worker at once. Batches are buffers outside the heap, which the executor keeps."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= rows:
+        conf.set(name, str(rows))
+    return df
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
     """The batches in slices, so that what is derived from a batch is held for a few rows at a time."""
     for b in batches:
         for at in range(0, b.num_rows, rows):

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import released, slices, table, trim
+from profilespark.llm.common import released, slices, small_batches, table, trim
 
 #: Labelled rows that the model is fitted on, at most so many of each label, in the order of a hash of the doc_id.
 EXAMPLES_PER_LABEL = 2500
@@ -21,9 +21,9 @@ EXAMPLES_PER_LABEL = 2500
 PREFIX = 4
 NEIGHBOURS = 30
 #: Examples of a block, and texts scored together.
-BLOCK, TOGETHER = 128, 128
+BLOCK, TOGETHER = 128, 64
 #: A term in at least this share of the examples is stored in dense tiles, one for each block; others as postings.
-DENSE_SHARE = 1 / 25
+DENSE_SHARE = 1 / 20
 #: Blocks of highest bound that are scored before any is abandoned.
 FIRST_BLOCKS = 1
 #: The calibration counts a term as evidence if its G-squared statistic against the label is at least this.
@@ -413,7 +413,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, p
 
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), F.col("text").cast("string").alias("text"))
-    out = rows.mapInArrow(run, "doc_id long, held_out boolean, score double" + ", evidence array<struct<doc_id: long, cosine: double>>" * evidence)
+    out = small_batches(rows).mapInArrow(run, "doc_id long, held_out boolean, score double" + ", evidence array<struct<doc_id: long, cosine: double>>" * evidence)
     return out.withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
 
 
@@ -429,7 +429,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
         for b in slices(batches):
             yield b.filter(pa.array(np.concatenate([np.zeros(0, bool), *(tool.score_texts(texts)[0] < THRESHOLD for texts in _texts(b.column(at).cast(pa.string())))])))
 
-    return docs.mapInArrow(run, docs.schema)
+    return small_batches(docs).mapInArrow(run, docs.schema)
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
