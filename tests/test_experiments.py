@@ -280,7 +280,33 @@ def test_planted_anomalies(spark):
 
 def test_index_recall(spark):
     r = ex.lsh_recall(spark, SF).first()
-    assert 0.0 <= r["recall"] <= 1.0 and r["queries"] == 720 - queries.TRAIN - 24 + 1
+    assert 0.9 < r["recall"] <= 1.0 and r["queries"] == 720 - queries.TRAIN - 24 + 1
+
+
+def test_dictionaries(spark):
+    got = {r["method"]: r for r in ex.dictionary_fidelity(spark, SF).collect()}
+    assert got.keys() == {"dictionary", "random", "motifs", "coverage"} and len({r["n"] for r in got.values()}) == 1
+    assert got["motifs"]["mae"] < got["dictionary"]["mae"]
+
+
+def test_catalogue_detector(spark):
+    got = {r["weight"]: r for r in ex.catalogue_detector(spark, SF).collect()}
+    assert got[0]["detector"] > 0.9 and got[0]["motifs"] == 1.0
+    for w in range(4):
+        assert got[w]["motifs"] >= got[w + 1]["motifs"]
+    assert got[0]["detector"] > got[4]["detector"]
+
+
+def test_small_weights(spark):
+    got = {r["model"]: r for r in ex.quantised_network(spark, SF).collect()}
+    assert got["8 bit"]["moved"] < 0.01 and abs(got["8 bit"]["mae"] - got["network"]["mae"]) < 0.01
+
+
+def test_classes(spark):
+    got = {r["method"]: r for r in ex.table5_accuracy(spark, SF).collect()}
+    assert got["exact"]["accuracy"] > got["motifs k=1600"]["accuracy"] and got["exact"]["balanced"] > 0.5
+    only = {r["method"]: r for r in ex.table5_mcnemar(spark, SF).collect()}
+    assert all(r["only_exact"] > r["only_method"] and r["chi2"] > 3.84 for r in only.values())
 
 
 def test_costs(spark):
