@@ -155,7 +155,7 @@ class Model:
         query[text[common], self.column[ids[common]]] = weights[common]
         rare, owner, weight = ids[~common], text[~common], weights[~common]
         sizes = self.entries[rare + 1] - self.entries[rare]
-        entry, owner, weight = ragged(self.entries[rare], sizes), np.repeat(owner, sizes), np.repeat(weight, sizes)
+        entry, owner, weight = ragged(self.entries[rare], sizes).astype(np.int32), np.repeat(owner.astype(np.int32), sizes), np.repeat(weight.astype(np.float32), sizes)
         bound = query @ self.tops.T + np.bincount(owner * blocks + self.block[entry], weight * self.peak[entry], n * blocks).reshape(n, blocks)
         score = np.zeros((n, blocks * BLOCK), np.float32)
         done = np.zeros((n, blocks), bool)
@@ -398,6 +398,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, evidence: bool = True, p
     @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = shared.value
+        trim()  # what the model came in
         for b in slices(batches):
             scores, found = [np.zeros(0)], []
             for texts in _texts(b.column("text")):
@@ -426,6 +427,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
     @released
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = shared.value
+        trim()  # what the model came in
         for b in slices(batches):
             yield b.filter(pa.array(np.concatenate([np.zeros(0, bool), *(tool.score_texts(texts)[0] < THRESHOLD for texts in _texts(b.column(at).cast(pa.string())))])))
 
