@@ -109,12 +109,14 @@ def join_cross(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("SELECT e.event_id, f.event_id AS last_error FROM events e ASOF LEFT JOIN (SELECT event_id, ts FROM events WHERE event_type = 'error') f ON e.ts >= f.ts")
 def join_asof(spark: SparkSession, sf: str) -> DataFrame:
-    """The last error at or before each event, in two passes: within hours, and the last of earlier hours carried over a table of hours."""
-    e = read(spark, sf, "events").select("event_id", "ts", F.when(F.col("event_type") == "error", F.col("event_id")).alias("err")).withColumn("hour", F.date_trunc("hour", "ts"))
-    by_hour = e.groupBy("hour").agg(F.max_by("err", F.when(F.col("err").isNotNull(), F.col("ts"))).alias("err"))
-    carried = by_hour.select("hour", F.last("err", ignorenulls=True).over(Window.orderBy("hour").rowsBetween(GROWING, -1)).alias("before"))
-    inside = F.last("err", ignorenulls=True).over(Window.partitionBy("hour").orderBy("ts", "event_id").rowsBetween(GROWING, 0))
-    return e.withColumn("inside", inside).join(carried, "hour").select("event_id", F.coalesce("inside", "before").alias("last_error"))
+    """The last error at or before each event, in two passes: within hours, and the last of earlier hours carried over a table of hours.
+
+    An error at the very time of an event counts, whatever its id. Of errors at one time the SQL leaves open which is meant; here it is the largest event_id."""
+    e = read(spark, sf, "events").select("event_id", "ts", F.when((F.col("event_type") == "error") & F.col("ts").isNotNull(), F.struct("ts", "event_id")).alias("err")).withColumn("hour", F.date_trunc("hour", "ts"))
+    by_hour = e.groupBy("hour").agg(F.max("err").alias("err"))
+    carried = by_hour.select(F.col("hour").alias("h"), F.last("err", ignorenulls=True).over(Window.orderBy("hour").rowsBetween(GROWING, -1)).alias("before"))
+    inside = F.max("err").over(Window.partitionBy("hour").orderBy("ts").rangeBetween(GROWING, 0))
+    return e.withColumn("inside", inside).join(carried, F.col("hour").eqNullSafe(F.col("h"))).select("event_id", F.coalesce("inside", "before")["event_id"].alias("last_error"))
 
 
 @query("SELECT a.event_id, b.first FROM events a JOIN (SELECT event_id AS first, event_id + 7 AS last FROM events WHERE event_type = 'error') b ON a.event_id BETWEEN b.first AND b.last WHERE a.value >= 50")

@@ -59,3 +59,15 @@ def test_prediction_shuffles_only_for_tiles(spark):
 
     model = spark.createDataFrame([(0, "s", 0, [1.0, 2.0, 3.0], 1.0)], "rank int, series_id string, start long, w array<double>, score double")
     assert inspect.exchanges(motifs.predict_motifs(series.ticks(spark, SF), model, 3)) == 1
+
+
+def test_asof_takes_errors_of_the_same_time(spark, tmp_path):
+    """Events at one time, as in a table repeated with shifted keys, before and after the error in the order of ids; and events without a time."""
+    at = lambda h, m: f"TIMESTAMP '2024-01-01 {h:02d}:{m:02d}:00'"
+    events = [(1, at(0, 5), "view"), (2, at(0, 5), "error"), (3, at(0, 5), "view"), (4, at(0, 1), "error"), (5, at(3, 0), "view"), (6, at(3, 0), "error"), (7, at(5, 9), "view"), (8, at(0, 0), "view"), (9, "NULL::TIMESTAMP", "error"), (10, "NULL::TIMESTAMP", "view")]
+    c = duckdb.connect()
+    c.sql("CREATE TABLE events AS SELECT * FROM (VALUES " + ", ".join(f"({i}::BIGINT, {t}, '{k}')" for i, t, k in events) + ") v(event_id, ts, event_type)")
+    c.sql(f"COPY events TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    want = dict(c.sql(SQL["join_asof"]).fetchall())
+    assert dict(map(tuple, relational.join_asof(spark, str(tmp_path)).collect())) == want
+    assert want[1] == want[3] == 2 and want[7] == 6 and want[10] is None
