@@ -12,6 +12,7 @@ from profilespark.llm.common import table, written
 from profilespark.llm.exact_dedup import drop_exact_duplicates
 from profilespark.llm.mixing import mixed_rows
 from profilespark.llm.near import drop_near_copies
+from profilespark.llm.simhash import RADIUS
 from profilespark.llm.toxicity import drop_toxic
 
 
@@ -26,8 +27,9 @@ def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def simhash(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group (5-word shingles, Jaccard 0.8 or more): the smallest doc_id."""
-    return drop_near_copies(docs)
+    """One document of each near-duplicate group: the smallest doc_id. SimHash fingerprints link as in ``op1_simhash``, and so do pairs of a Jaccard
+    similarity of 0.8 or more on 5-word shingles, most of which are further apart than the fingerprints' radius."""
+    return drop_near_copies(docs, radius=RADIUS)
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

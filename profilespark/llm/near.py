@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from profilespark.llm.common import cut, packed, released, remove, scratch, slices, small, small_batches, stored, written
 from profilespark.llm.components import connected_components
-from profilespark.llm.simhash import SEED, spans, within_radius
+from profilespark.llm.simhash import SEED, fingerprint, fingerprint_groups, spans, within_radius
 
 WIDTH = 5
 #: Least Jaccard similarity of two near copies, in hundredths.
@@ -68,19 +68,22 @@ def set_fingerprint(low: np.ndarray) -> bytes:
     return np.packbits(bits.astype(np.uint8)).tobytes().ljust(8 * FP_WORDS, b"\0")
 
 
-def _sketcher(width: int):
+def _sketcher(width: int, radius: int | None):
     @released
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            rows = []
+            rows, sims = [], []
             for t in b.column("text").cast(pa.binary()):
                 own = shingles(t.as_py(), width)
                 low = least_hashes(own)
                 rows.append((node_of(own), len(own), set_fingerprint(low), bands(low)))
+                if radius is not None:
+                    sims.append(fingerprint(t.as_py()))
             columns = [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] + r[3].astype(np.int32).tobytes() for r in rows], pa.binary())]
             keys = np.concatenate([r[3] for r in rows]) if rows else np.zeros(0, np.int64)
             keys = pa.ListArray.from_arrays(pa.array(np.arange(len(rows) + 1, dtype=np.int32) * BANDS), pa.array(keys))
-            yield pa.record_batch([b.column("doc_id"), *columns, keys], names=["doc_id", "node", "n", "fp", "bands"])
+            sims = pa.nulls(len(rows), pa.int64()) if radius is None else pa.array(np.array(sims, np.uint64).view(np.int64))
+            yield pa.record_batch([b.column("doc_id"), *columns, keys, sims], names=["doc_id", "node", "n", "fp", "bands", "sim"])
 
     return sketch
 
@@ -266,11 +269,20 @@ def links_between(members: DataFrame, base: DataFrame, ids: DataFrame, width: in
     return found
 
 
-def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARITY) -> DataFrame:
-    """(doc_id, component_id) of every row: the smallest doc_id reachable by pairs of at least ``similarity`` hundredths.
+def simhash_links(rows: DataFrame, radius: int) -> DataFrame:
+    """(a, b): nodes of ``rows(doc_id, node, sim)`` whose SimHash fingerprints are in one group, each linked to the least node of its group."""
+    groups = fingerprint_groups(cut(rows.groupBy(F.col("sim").alias("fp")).agg(F.min("doc_id").alias("id"))), radius)
+    member = cut(rows.select("node", "sim").distinct().join(groups.select(F.col("fp").alias("sim"), F.col("root").alias("group")), "sim").select("group", "node").distinct())
+    least = member.groupBy("group").agg(F.min("node").alias("a"), F.max("node").alias("most")).filter("a <> most").select("group", "a")
+    return member.join(least, "group").filter("node <> a").select("a", F.col("node").alias("b"))
+
+
+def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARITY, radius: int | None = None) -> DataFrame:
+    """(doc_id, component_id) of every row: the smallest doc_id reachable by pairs of at least ``similarity`` hundredths, and, with ``radius``,
+    by SimHash fingerprints (as in ``op1_simhash``) that differ in so many bits or fewer.
 
     Similarity is the Jaccard similarity of the sets of shingles of ``width`` words; null and empty texts are alike. Sets are
-    equal, or share a band and are compared themselves, so no pair below the similarity links. The bands and the radius suit
+    equal, or share a band and are compared themselves, so without ``radius`` no pair below the similarity links. The bands and the radius suit
     similarities from 0.8 up. An empty table gives an empty result; other columns are ignored.
 
     Equal sets are one node. The nodes of a band's bucket are checked against its centre first, the node that meets most others in all its
@@ -278,7 +290,7 @@ def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARIT
     step emits the pairs of a bucket.
     """
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = written(small_batches(base).mapInArrow(_sketcher(width), "doc_id long, node long, n long, fp binary, bands array<long>"), "sketches")
+    rows = written(small_batches(base).mapInArrow(_sketcher(width, radius), "doc_id long, node long, n long, fp binary, bands array<long>, sim long"), "sketches")
     ids = cut(rows.groupBy("node").agg(F.min("doc_id").alias("id")))
     keyed = rows.select("node", F.explode("bands").alias("bucket"))
     shared = cut(keyed.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("size")).filter("low <> high").select("bucket", "size"))
@@ -290,7 +302,7 @@ def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARIT
     pairs = pairs.join(facts.select(F.col("node").alias("a"), F.col("n").alias("na"), words_of("fp").alias("fa")), "a").join(facts.select(F.col("node").alias("b"), F.col("n").alias("nb"), words_of("fp").alias("fb")), "b")
     alike = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * similarity) & (distance("fa", "fb") <= RADIUS)
     links = verified(pairs.filter(alike).select("a", "b"), base, ids, width, similarity)
-    first = connected_components(links)
+    first = connected_components(links if radius is None else links.unionByName(simhash_links(rows, radius)))
     grouped = linked.join(first, "node", "left").select("bucket", "node", F.coalesce("root", "node").alias("root"))
     more = links_between(grouped.join(facts, "node"), base, ids, width, similarity)
     known = ids.join(first, "node", "left").select("node", "id", F.coalesce("root", "node").alias("root"))
@@ -303,7 +315,7 @@ def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARIT
     return rows.select("doc_id", "node").join(named, "node").select("doc_id", "component_id")
 
 
-def drop_near_copies(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARITY) -> DataFrame:
+def drop_near_copies(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARITY, radius: int | None = None) -> DataFrame:
     """The rows of ``docs`` that stand for their group: the smallest doc_id of each, with all columns."""
-    keep = near_groups(docs, width, similarity).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
+    keep = near_groups(docs, width, similarity, radius).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
     return packed(docs).join(keep, F.col("row.doc_id").eqNullSafe(F.col("doc_id")), "left_semi").select("row.*")

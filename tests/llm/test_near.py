@@ -99,3 +99,18 @@ def test_radius_holds_what_is_similar():
             x, y = (np.frombuffer(near.set_fingerprint(near.least_hashes(s)), np.uint64) for s in (a, b))
             far.append(int(np.bitwise_count(x ^ y).sum()))
     assert max(far) <= near.RADIUS and 30 < np.mean(far) < 42
+
+
+def test_pipeline_links_by_simhash(spark):
+    """Texts within 2 bits are one group although their sets of shingles are unlike; and what is near to either joins it."""
+    import corpus_pipeline
+
+    passage = " ".join(f"w{k}" for k in range(31))
+    ends = [" ".join(f"{c}{k}" for k in range(40)) for c in "xyz"]
+    texts = [f"{passage} " * 40 + e for e in ends] + [f"{passage} " * 40 + ends[1] + " z", " ".join(f"other{k}" for k in range(50)), None]
+    rows = list(enumerate(texts, 10))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert len({g for _, g in slow_groups(rows[:3])}) == 3
+    assert len({r.component_id for r in simhash.simhash_components(docs.filter("doc_id < 13")).collect()}) == 1
+    assert sorted(r.doc_id for r in corpus_pipeline.simhash(spark, docs, "").collect()) == [10, 14, 15]
+    assert sorted(r.doc_id for r in near.drop_near_copies(docs).collect()) == [10, 11, 12, 14, 15]
