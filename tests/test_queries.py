@@ -71,3 +71,8 @@ def test_asof_takes_errors_of_the_same_time(spark, tmp_path):
     want = dict(c.sql(SQL["join_asof"]).fetchall())
     assert dict(map(tuple, relational.join_asof(spark, str(tmp_path)).collect())) == want
     assert want[1] == want[3] == 2 and want[7] == 6 and want[10] is None
+
+
+@pytest.mark.parametrize("name", ["flop_budget"])
+def test_reads_events(spark, name):
+    assert any(f.endswith("/events.parquet") for f in ALL[name](spark, SF).inputFiles())
