@@ -92,7 +92,8 @@ def test_capacity_plan(spark):
         flops[width] = 2 * (total * 100 + c * 256)
     devices = dict(queries.DEVICES)
     got = ex.capacity_plan(spark, SF).collect()
-    assert len(got) == 36
+    rates = {r["user_id"]: r["count"] for r in src.read(spark, SF, "events").groupBy("user_id").count().collect()}
+    assert len(got) == 12 * len(rates) and all(r["rate"] == rates[r["user_id"]] for r in got)
     for r in got:
         budget = devices[r["device"]] / r["rate"]
         assert r["motifs"] == int(budget // 200) and r["motif_bytes"] == 800 * r["motifs"] and r["net_fits"] == int(flops[r["width"]] <= 256 * budget)
