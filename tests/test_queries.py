@@ -73,6 +73,6 @@ def test_asof_takes_errors_of_the_same_time(spark, tmp_path):
     assert want[1] == want[3] == 2 and want[7] == 6 and want[10] is None
 
 
-@pytest.mark.parametrize("name", ["capacity_plan", "flop_budget", "real_time_horizon"])
+@pytest.mark.parametrize("name", ["capacity_plan", "flop_budget", "motifs_empty_model", "real_time_horizon"])
 def test_reads_events(spark, name):
     assert any(f.endswith("/events.parquet") for f in ALL[name](spark, SF).inputFiles())
