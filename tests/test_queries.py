@@ -76,3 +76,16 @@ def test_asof_takes_errors_of_the_same_time(spark, tmp_path):
 @pytest.mark.parametrize("name", ["capacity_plan", "flop_budget", "motifs_empty_model", "real_time_horizon"])
 def test_reads_events(spark, name):
     assert any(f.endswith("/events.parquet") for f in ALL[name](spark, SF).inputFiles())
+
+
+def test_filled_places_are_not_broadcast(spark):
+    from profilespark.sources import series
+
+    for df in (series.stations(spark, SF).filter("value >= 60"), queries.coincidence_regions(spark, SF)):
+        df.collect()
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        for part in plan.split("BroadcastExchange")[1:]:
+            depth = part.split("\n")[1].index("+-")
+            below = [x for x in part.split("\n")[1:]]
+            end = next((i for i, x in enumerate(below[1:], 1) if x.find("+-") != -1 and x.find("+-") < depth), len(below))
+            assert "explode(sequence" not in "\n".join(below[:end])
