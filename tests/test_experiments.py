@@ -239,6 +239,33 @@ def test_detection_with_the_network(spark):
     assert got[0.9][0] > got[0.9][4] and got[0.8][0] > 0.8 and false[0.95] < 0.1
 
 
+def test_targets_are_made_for_the_learned_fifth_alone(spark, monkeypatch):
+    """The profile of the other four fifths is not made, and the targets are those that the whole profile's fifth would give."""
+    asked = []
+
+    class Enough(Exception):
+        pass
+
+    def cross_profile(stream, archive, m):
+        asked.append(stream.count())
+        if len(asked) == 2:
+            raise Enough
+        return whole(stream, archive, m)
+
+    whole = ex.profile.cross_profile
+    monkeypatch.setattr(ex.profile, "cross_profile", cross_profile)
+    with pytest.raises(Enough):
+        ex.table4_network(spark, SF)
+    monkeypatch.undo()
+    shapes, _ = ex.passage_archive(spark, SF)
+    archive = src.words(spark, SF).filter(F.col("series_id").cast("long") % 3 == 0)
+    assert asked[1] < 0.4 * archive.count()
+    some = archive.filter(F.col("series_id").cast("long") % 4 == 0)
+    a = ex.scheme.contiguous_series(ex.profile.cross_profile(some, shapes, 16), 0.2)
+    learned = ex.scheme.contiguous_series(some, 0.2, 16)
+    assert sorted(a.collect()) == sorted(ex.profile.cross_profile(learned, shapes, 16).collect())
+
+
 def test_curves_and_smoothness(spark):
     got = {r["model"]: r for r in ex.smoothness_by_model(spark, SF).collect()}
     assert got["exact"]["mae"] == 0 and len({r["n"] for r in got.values()}) == 1
