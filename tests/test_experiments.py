@@ -266,6 +266,45 @@ def test_targets_are_made_for_the_learned_fifth_alone(spark, monkeypatch):
     assert sorted(a.collect()) == sorted(ex.profile.cross_profile(learned, shapes, 16).collect())
 
 
+def test_blocks_screened_in_single_precision_are_exact():
+    """Values and places of best matches are those of double precision, ties to the first included, and most products are made in single precision."""
+    from profilespark.operators import profile
+
+    rng = np.random.default_rng(3)
+    m = 16
+    series = {"a": rng.integers(1, 9, 900).astype(float), "b": rng.integers(1, 3, 900) * 1.0, "c": rng.normal(size=900).round(2)}
+    series["d"] = np.concatenate([series["a"][100:700], np.full(40, 2.0)])
+    import pandas as pd
+
+    w = profile.Windows(pd.DataFrame([(k, 0, 0, v) for k, v in series.items()], columns=["series_id", "chunk", "base_pos", "vals"]), m)
+    keys, raw = windows(series, m)
+    c = correlate(raw, raw, None)
+    for i, (name, at) in enumerate(keys):
+        for j in range(max(0, i - 8), min(len(keys), i + 9)):
+            if keys[j][0] == name and abs(keys[j][1] - at) <= 8:
+                c[i, j] = -9
+    value = np.round(c.max(axis=1), 6)
+    place = (c >= (value - 0.5e-6)[:, None]).argmax(axis=1)
+    kinds = []
+    products, profile.np = profile.np, type("Np", (), {"__getattr__": lambda self, n: getattr(np, n), "matmul": lambda self, a, b, out: (kinds.append(a.dtype), np.matmul(a, b, out=out))[1]})()
+    try:
+        got = profile.best_matches(w, w, 8)
+    finally:
+        profile.np = products
+    assert kinds and set(kinds) == {np.dtype("float32")}
+    assert np.array_equal(got["corr"], value + 0.0)
+    assert [(a, b) for a, b in zip(got["nn_series"], got["nn_start"])] == [keys[j] for j in place]
+
+
+def test_tasks_use_one_thread_for_products(spark):
+    """Workers of profiles, models and networks are started with one thread for matrix products."""
+    from profilespark.session import one_thread
+
+    one_thread(spark)
+    named = spark.range(1).mapInPandas(lambda bs: (b.assign(n=__import__("os").environ.get("OPENBLAS_NUM_THREADS", "")) for b in bs), "id long, n string")
+    assert named.first()["n"] == "1"
+
+
 def test_curves_and_smoothness(spark):
     got = {r["model"]: r for r in ex.smoothness_by_model(spark, SF).collect()}
     assert got["exact"]["mae"] == 0 and len({r["n"] for r in got.values()}) == 1
