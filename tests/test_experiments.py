@@ -369,6 +369,22 @@ def test_small_weights(spark):
     assert got["8 bit"]["moved"] < 0.01 and abs(got["8 bit"]["mae"] - got["network"]["mae"]) < 0.01
 
 
+def test_classes_compare_archives_once(spark, monkeypatch):
+    """Each archive meets itself once, the other archive and the stream once; McNemar's table trains no network that it does not report."""
+    asked, trained = [], []
+    self_, cross = ex.profile.self_profile, ex.profile.cross_profile
+    monkeypatch.setattr(ex.profile, "self_profile", lambda s, m: (asked.append(s.count() ** 2), self_(s, m))[1])
+    monkeypatch.setattr(ex.profile, "cross_profile", lambda s, a, m, exclusion=None, **k: (asked.append(0 if k else s.count() * a.count()), cross(s, a, m, exclusion=exclusion, **k))[1])
+    monkeypatch.setattr(ex, "train_net", lambda *a, **k: (trained.append(1), ({}, []))[1])
+    monkeypatch.setattr(ex, "predict_net", lambda stream, *a: stream.select("series_id", F.col("pos").alias("start"), F.lit(0.0).alias("corr")))
+    monkeypatch.setattr(ex.motifs, "train_motifs", lambda *a: None)
+    monkeypatch.setattr(ex.motifs, "predict_motifs", lambda stream, *a: stream.select("series_id", F.col("pos").alias("start"), F.lit(0.0).alias("corr")))
+    labels, _ = ex.table5_labels(spark, SF, with_direct=False)
+    a, b, stream = (d.count() for d in ex.class_data(spark, SF))
+    assert sum(asked) == stream * (a + b) + a * a + b * b + 2 * a * b
+    assert len(trained) == 2 and "direct network" not in labels
+
+
 def test_classes(spark):
     got = {r["method"]: r for r in ex.table5_accuracy(spark, SF).collect()}
     assert got["exact"]["accuracy"] > got["motifs k=1600"]["accuracy"] and got["exact"]["balanced"] > 0.5
