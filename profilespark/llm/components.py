@@ -18,21 +18,23 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     ones. Smallest neighbours are pre-aggregated before the shuffle and joined back, so that a hub
     with a third of all links is split by adaptive skew handling and never gathered in one task.
     An empty input gives an empty result; self links and nulls are ignored. Rounds keep about PART_LINKS links to a partition, so that
-    few links are not spread over many small files.
+    few links are not spread over many small files. Links of one partition are not shuffled at all: they are grouped and made distinct where
+    they are, by one task of PART_LINKS links at most, and joined with the broadcast smallest neighbours (2 MB at most).
     """
     e = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct()
     e, before = cut(e), None
     parts = max(1, -(-e.count() // PART_LINKS))
     e = e.coalesce(parts)
+    together, small = (lambda d: d.coalesce(1), F.broadcast) if parts == 1 else (lambda d: d, lambda d: d)
     for _ in range(max_rounds):
-        both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        both = together(e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v"))))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.filter("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        large = cut(large.coalesce(parts))
+        large = both.filter("v > u").join(small(low), "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        large = cut(large.coalesce(parts)).coalesce(parts)
         low = large.groupBy("u").agg(F.min("v").alias("m"))
-        fan = large.join(low, "u")
-        e = fan.select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").unionByName(low.select("u", F.col("m").alias("v"))).distinct()
-        e = cut(e.coalesce(parts))
+        fan = large.join(small(low), "u")
+        e = together(fan.select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").unionByName(low.select("u", F.col("m").alias("v")))).distinct()
+        e = cut(e.coalesce(parts)).coalesce(parts)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from profilespark.llm.common import cut, packed, released, remove, scratch, slices, small, small_batches, stored, written
+from profilespark.llm.common import cut, forget, gathered, packed, released, remove, scratch, slices, small, small_batches, stored, written
 from profilespark.llm.components import connected_components
 from profilespark.llm.simhash import SEED, fingerprint, fingerprint_groups, spans, within_radius
 
@@ -120,8 +120,7 @@ def sets_of(nodes: DataFrame, n: int, base: DataFrame, ids: DataFrame, width: in
 
 def verified(pairs: DataFrame, base: DataFrame, ids: DataFrame, width: int, similarity: int) -> DataFrame:
     """The pairs (a, b) whose shingles have at least the similarity. Shingles are computed again, for the nodes of ``pairs`` alone."""
-    pairs = cut(pairs.distinct())
-    n = pairs.count()
+    pairs, n = gathered(pairs.distinct())
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
     path = scratch(base.sparkSession, "sets")
     sets = stored(sets_of(wanted, 2 * n, base, ids, width), path)
@@ -253,15 +252,16 @@ def links_between(members: DataFrame, base: DataFrame, ids: DataFrame, width: in
     spark = base.sparkSession
     paths = scratch(spark, "open"), scratch(spark, "sets")
     open_ = stored(members.join(mixed, "bucket"), paths[0])
+    forget(spark)
     query = F.col("root") != F.col("main")
     columns = ["bucket", "node", "n", "fp", "root"]
     flagged = in_order(in_cells(open_.select(*columns), open_.filter(query).select(*columns))).mapInArrow(_cell_worker(similarity, False), "a long, b long")
-    flagged = cut(flagged.select(F.col("a").alias("bucket"), F.col("b").alias("node")).distinct())
-    nodes = cut(flagged.select("node").distinct())
-    n = nodes.count()
+    flagged, _ = gathered(flagged.select(F.col("a").alias("bucket"), F.col("b").alias("node")).distinct())
+    nodes, n = gathered(flagged.select("node").distinct())
     if not n:
         return nodes.select(F.col("node").alias("a"), F.col("node").alias("b"))
     sets = stored(sets_of(nodes, n, base, ids, width), paths[1])
+    forget(spark)
     rest = open_.join(flagged, ["bucket", "node"], "left_semi").join(sets, "node")
     found = cut(in_order(in_cells(rest.select(*columns, "own"), rest.filter(query).select(*columns, "own"))).mapInArrow(_cell_worker(similarity, True), "a long, b long"))
     for path in paths:
@@ -271,8 +271,8 @@ def links_between(members: DataFrame, base: DataFrame, ids: DataFrame, width: in
 
 def simhash_links(rows: DataFrame, radius: int) -> DataFrame:
     """(a, b): nodes of ``rows(doc_id, node, sim)`` whose SimHash fingerprints are in one group, each linked to the least node of its group."""
-    groups = fingerprint_groups(cut(rows.groupBy(F.col("sim").alias("fp")).agg(F.min("doc_id").alias("id"))), radius)
-    member = cut(rows.select("node", "sim").distinct().join(groups.select(F.col("fp").alias("sim"), F.col("root").alias("group")), "sim").select("group", "node").distinct())
+    groups = fingerprint_groups(gathered(rows.groupBy(F.col("sim").alias("fp")).agg(F.min("doc_id").alias("id")))[0], radius)
+    member, _ = gathered(rows.select("node", "sim").distinct().join(groups.select(F.col("fp").alias("sim"), F.col("root").alias("group")), "sim").select("group", "node").distinct())
     least = member.groupBy("group").agg(F.min("node").alias("a"), F.max("node").alias("most")).filter("a <> most").select("group", "a")
     return member.join(least, "group").filter("node <> a").select("a", F.col("node").alias("b"))
 
@@ -291,26 +291,30 @@ def near_groups(docs: DataFrame, width: int = WIDTH, similarity: int = SIMILARIT
     """
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = written(small_batches(base).mapInArrow(_sketcher(width, radius), "doc_id long, node long, n long, fp binary, bands array<long>, sim long"), "sketches")
-    ids = cut(rows.groupBy("node").agg(F.min("doc_id").alias("id")))
+    ids, _ = gathered(rows.groupBy("node").agg(F.min("doc_id").alias("id")))
     keyed = rows.select("node", F.explode("bands").alias("bucket"))
-    shared = cut(keyed.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("size")).filter("low <> high").select("bucket", "size"))
-    linked = cut(keyed.join(small(shared, shared.count(), 32), "bucket").distinct())
+    shared, n_shared = gathered(keyed.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high"), F.count("*").alias("size")).filter("low <> high").select("bucket", "size"))
+    linked, _ = gathered(keyed.join(small(shared, n_shared, 32), "bucket").distinct())
     popular = linked.groupBy("node").agg(F.sum("size").alias("popular"))
     centres = linked.join(popular, "node").groupBy("bucket").agg(F.max_by("node", F.struct("popular", "node")).alias("centre"))
-    facts = cut(rows.join(popular.select("node"), "node", "left_semi").select("node", "n", "fp").dropDuplicates(["node"]))
+    forget(base.sparkSession)
+    facts, _ = gathered(rows.join(popular.select("node"), "node", "left_semi").select("node", "n", "fp").dropDuplicates(["node"]))
     pairs = linked.join(centres, "bucket").filter("node <> centre").select(F.col("centre").alias("a"), F.col("node").alias("b")).distinct()
     pairs = pairs.join(facts.select(F.col("node").alias("a"), F.col("n").alias("na"), words_of("fp").alias("fa")), "a").join(facts.select(F.col("node").alias("b"), F.col("n").alias("nb"), words_of("fp").alias("fb")), "b")
     alike = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * similarity) & (distance("fa", "fb") <= RADIUS)
+    forget(base.sparkSession)
     links = verified(pairs.filter(alike).select("a", "b"), base, ids, width, similarity)
     first = connected_components(links if radius is None else links.unionByName(simhash_links(rows, radius)))
+    forget(base.sparkSession)
     grouped = linked.join(first, "node", "left").select("bucket", "node", F.coalesce("root", "node").alias("root"))
     more = links_between(grouped.join(facts, "node"), base, ids, width, similarity)
+    forget(base.sparkSession)
     known = ids.join(first, "node", "left").select("node", "id", F.coalesce("root", "node").alias("root"))
     # What the second links join are the groups of the first.
     of = lambda c: first.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
     joins = more.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))
     again = connected_components(joins).select(F.col("node").alias("root"), F.col("root").alias("top"))
-    groups = cut(known.join(again, "root", "left").select("node", "id", F.coalesce("top", "root").alias("root")))
+    groups, _ = gathered(known.join(again, "root", "left").select("node", "id", F.coalesce("top", "root").alias("root")))
     named = groups.join(groups.groupBy("root").agg(F.min("id").alias("component_id")), "root").select("node", "component_id")
     return rows.select("doc_id", "node").join(named, "node").select("doc_id", "component_id")
 

@@ -114,3 +114,26 @@ def test_pipeline_links_by_simhash(spark):
     assert len({r.component_id for r in simhash.simhash_components(docs.filter("doc_id < 13")).collect()}) == 1
     assert sorted(r.doc_id for r in corpus_pipeline.simhash(spark, docs, "").collect()) == [10, 14, 15]
     assert sorted(r.doc_id for r in near.drop_near_copies(docs).collect()) == [10, 11, 12, 14, 15]
+
+
+def test_few_links_are_not_shuffled(spark):
+    """Shuffles of components of a chain: those of its first grouping, and none for each round, each of which left files for every partition on disk."""
+    from profilespark.llm.components import connected_components
+
+    edges = spark.createDataFrame([(k, k + 1) for k in range(100)], "a long, b long")
+    made = spark.sparkContext._jsc.sc().newShuffleId
+    first = made()
+    got = connected_components(edges).collect()
+    assert sorted(map(tuple, got)) == [(k, 0) for k in range(101)]
+    last = made()
+    assert last - first < 15
+
+
+def test_gathered_rows_are_in_few_partitions(spark):
+    from profilespark.llm.common import gathered
+
+    cores = spark.sparkContext.defaultParallelism
+    rows, n = gathered(spark.range(1000).repartition(10 * cores))
+    assert n == rows.count() == 1000 and rows.rdd.getNumPartitions() == cores
+    none, n = gathered(spark.range(0))
+    assert n == none.count() == 0
