@@ -210,6 +210,17 @@ def test_station_and_superset(spark, passages):
     assert (got["superset_only"], got["found"] or 0) == (only, found)
 
 
+def test_superset_is_sought_in_all_archive_documents(spark, tmp_path):
+    """A passage of two copies that stands in an archive document which is no copy itself is found there."""
+    rng = np.random.default_rng(2)
+    prose = lambda n: " ".join("x" * int(k) for k in rng.integers(1, 13, n))
+    held, lone = prose(40), prose(40)
+    texts = {1: held, 2: held, 3: prose(20) + " " + held, 4: lone, 5: lone}
+    spark.createDataFrame(list(texts.items()), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, prose(40))], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    assert tuple(ex.station_and_superset(spark, str(tmp_path)).first()) == (4, 2)
+
+
 def test_accuracy_by_k(spark):
     m, sizes = 16, [1, 10, 100, 400, 1600]
     a, b, test = ex.class_data(spark, SF)
